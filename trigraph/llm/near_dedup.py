@@ -7,12 +7,13 @@ confirmed on their full shingle sets, and linked documents form groups. What kee
 * A class can have a partner only if enough of its postings are shared at all; all others leave after one count.
 * Prefix: two classes that agree on `least` of their shared postings agree on one of the rarest n - least + 1, so only these
   are posted, and frequent postings (common passages) drop out of the candidate search.
-* Skip: each posting list first sends every member to one or two heads; confirmed links make components, and
+* Skip: each posting list first sends every member to a few heads; confirmed links make components, and
   only members of different components are compared further. A group of g near copies costs about g comparisons.
 * The rest is exact: members of different components that share a list are compared, all of them, in blocks."""
 
 from __future__ import annotations
 
+import hashlib
 from collections.abc import Iterator
 from math import comb
 
@@ -25,7 +26,9 @@ from trigraph.functions.components import connected_components
 from trigraph.llm import common
 
 #: Coordinates of a signature, bins of a sketch, members of a block of a posting list.
-COORDINATES, BINS, BLOCK = 32, 512, 512
+COORDINATES, BINS, BLOCK = 32, 1024, 512
+#: Heads that each posting list offers in each round of stars.
+HEADS = (3,)
 #: Chance that a pair at the very threshold agrees on fewer coordinates than asked for, at most.
 MISSED = 1e-6
 _SEEDS = common.mixed(np.arange(101, 101 + 2 * COORDINATES, dtype=np.uint64)) | np.uint64(1)
@@ -41,19 +44,20 @@ def least_matches(similarity: float, coordinates: int = COORDINATES, missed: flo
         k += 1
 
 
+def set_digest(shingles: np.ndarray) -> bytes | None:
+    return hashlib.blake2b(shingles.tobytes(), digest_size=16).digest() if len(shingles) else None
+
+
 def signatures(docs: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, digest of the shingle set, signature (32-bit minima), sketch (a byte for each bin) of whole texts.
+    """doc_id, n_shingles, digest of the shingle set, signature (32-bit minima) of whole texts.
 
     One narrow pass. A text without words has no digest, so that it is linked with nothing."""
 
     def work(batch: pa.RecordBatch) -> dict:
-        import hashlib
-
         sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in batch["text"].to_pylist()]
         sizes = np.array([len(s) for s in sets], np.int64)
         full = np.flatnonzero(sizes)
-        out = {"doc_id": batch["doc_id"], "n_shingles": sizes, "digest": [hashlib.blake2b(s.tobytes(), digest_size=16).digest() if len(s) else None for s in sets]}
-        signature, sketch = np.zeros((len(sets), COORDINATES), np.uint32), np.zeros((len(sets), BINS), np.uint8)
+        signature = np.zeros((len(sets), COORDINATES), np.uint32)
         if len(full):
             every = np.concatenate([sets[k] for k in full])
             begins = np.append(0, np.cumsum(sizes[full])[:-1])
@@ -62,19 +66,38 @@ def signatures(docs: DataFrame, width: int) -> DataFrame:
                 scrambled ^= scrambled >> np.uint64(32)
                 scrambled *= _SEEDS[2 * k + 1]
                 signature[full, k] = np.minimum.reduceat(scrambled >> np.uint64(32), begins).astype(np.uint32)
-            for k in full:  # one-permutation sketch: the smallest value of each bin, by the sorted order of the hashes
-                values = sets[k]
-                at = np.searchsorted(values, np.arange(BINS, dtype=np.uint64) << np.uint64(55))
-                held = np.append(at[1:], len(values)) > at
-                low = values[at[held]]
-                sketch[k, held] = (low >> np.uint64(8)).astype(np.uint8) | np.uint8(1)
-        out["signature"] = [s.tobytes() for s in signature]
-        out["sketch"] = [s.tobytes() for s in sketch]
-        return out
+        return {"doc_id": batch["doc_id"], "n_shingles": sizes, "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in signature]}
+
+    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary())])
+    return _texts(docs).mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, n_shingles long, digest binary, signature binary")
+
+
+def _texts(docs: DataFrame) -> DataFrame:
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"))
+
+
+def sketch(shingles: np.ndarray) -> bytes:
+    """One-permutation sketch: a byte, never 0, of the smallest hash of each bin that has any, by the sorted order of the hashes."""
+    out = np.zeros(BINS, np.uint8)
+    at = np.searchsorted(shingles, np.arange(BINS, dtype=np.uint64) << np.uint64(64 - BINS.bit_length() + 1))
+    held = np.append(at[1:], len(shingles)) > at
+    out[held] = (shingles[at[held]] >> np.uint64(8)).astype(np.uint8) | np.uint8(1)
+    return out.tobytes()
+
+
+def full_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
+    """doc_id, n_shingles, shingles (sorted 64-bit hashes), sketch of the documents in wanted (doc_id, digest)."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for at in range(0, batch.num_rows, common.CHUNK):
+                part = batch.slice(at, common.CHUNK)
+                sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in part["text"].to_pylist()]
+                same = pa.array([set_digest(s) == d for s, d in zip(sets, part["digest"].to_pylist(), strict=True)])
+                columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array([sketch(s) for s in sets], pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "shingles", "sketch"]).filter(same)
 
-    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary()), ("sketch", pa.binary())])
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"))
-    return rows.mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, n_shingles long, digest binary, signature binary, sketch binary")
+    return _texts(docs).join(wanted, "doc_id").select("doc_id", "text", "digest").mapInArrow(run, "doc_id long, n_shingles long, shingles binary, sketch binary").dropDuplicates(["doc_id"])
 
 
 def postings(classes: DataFrame) -> DataFrame:
@@ -123,39 +146,74 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def likely(x: np.ndarray, y: np.ndarray, percent: int) -> np.ndarray:
-    """Which pairs of rows (sketches) can reach the similarity: agreeing bins against bins that either has, less five deviations."""
+def likely(x: np.ndarray, y: np.ndarray, sizes_x: np.ndarray, sizes_y: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs of rows (sketches) can reach the similarity: agreeing bins against bins that either has, less five deviations.
+
+    The bins are a sample without return of the union's shingles, so small sets, which have few bins in common use, are
+    judged almost exactly."""
     agree = ((x == y) & (x > 0)).sum(-1, dtype=np.int32)
     either = ((x > 0) | (y > 0)).sum(-1, dtype=np.int32)
     s = percent / 100
-    return agree >= s * either - 5 * np.sqrt(s * (1 - s) * either) - 1
+    union = (sizes_x + sizes_y) / (1 + s)
+    spread = either * s * (1 - s) * np.clip(1 - either / union, 0.02, 1)
+    return agree >= s * either - 5 * np.sqrt(spread) - 1
+
+
+def hopeful(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
+    """The pairs a, b whose sizes and sketches allow the similarity: a cheap test before full sets are moved."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            if batch.num_rows:
+                n, m = batch["n"].to_numpy(), batch["m"].to_numpy()
+                x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), np.uint8).reshape(-1, BINS) for c in "xy")
+                fits = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & likely(x, y, n, m, percent)
+                yield pa.RecordBatch.from_arrays([batch["a"], batch["b"]], names=["a", "b"]).filter(pa.array(fits))
+
+    left, right = (classes.select(F.col("doc_id").alias(e), F.col("n_shingles").alias(n), F.col("sketch").alias(v)) for e, n, v in (("a", "n", "x"), ("b", "m", "y")))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "n", "x", "m", "y").mapInArrow(run, "a long, b long")
+
+
+def stars(members: DataFrame, heads: int, turn: int) -> DataFrame:
+    """a < b: every member of a list with up to `heads` of its members of other components, drawn by a hash that the turn changes.
+
+    Heads come one from each of `heads` hash classes of the list, by aggregates that combine before the shuffle."""
+    draw = F.xxhash64(F.lit(turn), "doc_id")
+    one = members.groupBy("key").agg(*[F.min_by(F.struct("doc_id", "component"), F.when(F.pmod(draw, F.lit(heads)) == k, draw)).alias(f"h{k}") for k in range(heads)])
+    met = members.join(one, "key").select("doc_id", "component", F.explode(F.array(*[f"h{k}" for k in range(heads)])).alias("h"))
+    met = met.where((F.col("component") != F.col("h.component")) & F.col("h").isNotNull())
+    return met.select(F.least("doc_id", "h.doc_id").alias("a"), F.greatest("doc_id", "h.doc_id").alias("b")).distinct()
 
 
 def across(members: DataFrame, percent: int) -> DataFrame:
-    """a, b: the pairs of one list and different components that size and sketch allow, from members (key, doc_id, component, n_shingles, sketch).
+    """a, b: the pairs of one list and different components that size and sketch allow, from members (key, doc_id, component, keys, n_shingles, sketch).
 
-    A long list is cut into blocks by a hash; each block meets each other block of its list in a task of its own."""
+    A long list is cut into blocks by a hash; each block meets each other block of its list in a task of its own. A pair
+    comes from the first list that its documents share only (keys: a document's lists)."""
     sizes = members.groupBy("key").agg(F.count("*").alias("long"), F.count_distinct("component").alias("kinds")).where("kinds > 1")
     blocks = F.ceil(F.col("long") / BLOCK).cast("int")
     own = F.pmod(F.hash("doc_id"), blocks)
     cut = members.join(sizes, "key").withColumn("blocks", blocks).withColumn("own", own)
-    met = cut.select("key", "doc_id", "component", "n_shingles", "sketch", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    met = met.select(F.col("key"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "component", "n_shingles", "sketch", "own")
+    met = cut.select("key", "doc_id", "component", "keys", "n_shingles", "sketch", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    met = met.select(F.col("key"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "component", "keys", "n_shingles", "sketch", "own")
 
     def compare(group: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         held = pa.Table.from_batches(list(batches))
-        i, j = group[1].as_py(), group[2].as_py()
+        key, i, j = (x.as_py() for x in group)
         ids, parts, sizes, owns = (held[c].to_numpy() for c in ("doc_id", "component", "n_shingles", "own"))
         if (parts == parts[0]).all():
             return
         sketches = np.frombuffer(b"".join(held["sketch"].to_pylist()), np.uint8).reshape(-1, BINS)
+        lists = held["keys"].to_pylist()
+        earlier = [frozenset(k for k in x if k < key) for x in lists]
         out: list[np.ndarray] = []
         for k in np.flatnonzero(owns == i):
             near = np.flatnonzero((owns == j) & (parts != parts[k]) & (100 * np.minimum(sizes, sizes[k]) >= percent * np.maximum(sizes, sizes[k])))
             if i == j:
                 near = near[near > k]
             if len(near):
-                near = near[likely(sketches[near], sketches[k], percent)]
+                near = near[likely(sketches[near], sketches[k], sizes[near], sizes[k], percent)]
+                near = np.array([n for n in near if earlier[k].isdisjoint(earlier[n])], np.int64)
                 out.append(np.stack([np.minimum(ids[near], ids[k]), np.maximum(ids[near], ids[k])]))
         if out:
             pairs = np.concatenate(out, axis=1)
@@ -164,7 +222,7 @@ def across(members: DataFrame, percent: int) -> DataFrame:
     return met.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long").distinct()
 
 
-def groups(docs: DataFrame, width: int = 5, percent: int = 80, heads: int = 2) -> DataFrame:
+def groups(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every document.
 
     Texts with A-Z lower-cased are sets of their distinct width-word shingles (all words as one if fewer). Sets are linked
@@ -175,31 +233,30 @@ def groups(docs: DataFrame, width: int = 5, percent: int = 80, heads: int = 2) -
     rows = common.cut(signatures(docs, width))
     least = least_matches(percent / 100)
     heads_of = rows.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"))
-    classes = rows.join(heads_of, (rows["digest"] == heads_of["digest"]) & (rows["doc_id"] == heads_of["rep"])).select(rows["doc_id"], "n_shingles", "signature", "sketch").dropDuplicates(["doc_id"])
+    first = rows.join(heads_of.select(F.col("digest").alias("of"), "rep"), (F.col("digest") == F.col("of")) & (F.col("doc_id") == F.col("rep"))).select("doc_id", "digest", "signature")
+    classes = first.groupBy("doc_id").agg(F.min(F.struct("digest", "signature")).alias("own")).select("doc_id", "own.digest", "own.signature")
     posted = common.cut(prefix_postings(classes, least))
     involved = posted.select("doc_id").distinct()
-    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"))
-
-    def shingles(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for at in range(0, batch.num_rows, common.CHUNK):
-                part = batch.slice(at, common.CHUNK)
-                yield pa.RecordBatch.from_arrays([part["doc_id"], pa.array([common.shingle_hashes(t.encode("utf-8"), width).tobytes() for t in part["text"].to_pylist()], pa.binary())], names=["doc_id", "shingles"])
-
-    sets = common.cut(texts.join(involved, "doc_id").mapInArrow(shingles, "doc_id long, shingles binary").dropDuplicates(["doc_id"]))
-    # Round one: every member of a list against its heads.
-    first = posted.groupBy("key").agg(*[F.min_by("doc_id", F.xxhash64(F.lit(k), "doc_id")).alias(f"head{k}") for k in range(heads)])
-    stars = posted.join(first, "key").select("doc_id", F.explode(F.array(*[f"head{k}" for k in range(heads)])).alias("head")).where("doc_id <> head")
-    stars = stars.select(F.least("doc_id", "head").alias("a"), F.greatest("doc_id", "head").alias("b")).distinct()
-    links = common.cut(confirmed(stars, sets, percent))
-    parts = connected_components(links, "a", "b")
-    # Round two: what is left between components that share a list.
-    labelled = posted.join(parts, posted["doc_id"] == parts["node"], "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
-    mixed_lists = labelled.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
-    members = labelled.join(mixed_lists, "key").join(classes.select("doc_id", "n_shingles", "sketch"), "doc_id")
-    crossing = common.cut(confirmed(across(members, percent).join(stars, ["a", "b"], "left_anti"), sets, percent))
-    joined = parts.select(F.col("node").alias("a"), F.col("component").alias("b")).union(crossing.select("a", "b"))
-    labels = connected_components(joined, "a", "b")
+    sets = common.cut(full_sets(docs, classes.select("doc_id", "digest").join(involved, "doc_id", "left_semi"), width))
+    tested = sets.select("doc_id", "n_shingles", "sketch")
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        return common.cut(confirmed(hopeful(pairs, tested, percent), sets, percent))
+
+    # Every member of a list against a few heads, in rounds: each takes up only lists whose members aren't all linked yet.
+    members, labels = posted.withColumn("component", F.col("doc_id")), None
+    for turn, heads in enumerate(HEADS):
+        found = linked(stars(members, heads, turn))
+        known = found if labels is None else found.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b")))
+        labels = connected_components(known, "a", "b")
+        named = posted.join(labels, posted["doc_id"] == labels["node"], "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        lists = named.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
+        members = common.cut(named.join(lists, "key", "left_semi"))
+    # What is left between components that share a list, all of it.
+    own = posted.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
+    full = members.join(tested.join(own, "doc_id"), "doc_id")
+    crossing = common.cut(confirmed(across(full, percent), sets, percent))
+    labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
     reps = heads_of.join(labels, heads_of["rep"] == labels["node"], "left").select(F.col("digest").alias("of"), F.coalesce("component", "rep").alias("component_id"))
     named = rows.select("doc_id", "n_shingles", "digest").join(reps, F.col("digest") == F.col("of"), "left").select("doc_id", "n_shingles", F.when(F.col("digest").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
     return named.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"), F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
