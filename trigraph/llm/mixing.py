@@ -16,6 +16,8 @@ from trigraph.llm import common
 
 #: Rows, and words, of a source that are rounded together on average at most.
 BLOCK_ROWS, BLOCK_WORDS = 2_000, 2_000_000
+#: Tables of up to so many sources, whose rows the driver has counted, are broadcast to the documents; larger ones are joined.
+FEW_SOURCES = 50_000
 
 
 def targets(sizes: Sequence[float], weights: Sequence[float], most: float, total: float) -> np.ndarray:
@@ -61,7 +63,7 @@ def tilts(counts: DataFrame, aims: pd.DataFrame, most: float, rounds: int = 60,
         inside = raw < most
         words = F.col("size") * F.col("n")
         found = (
-            counts.join(F.broadcast(now), "number")
+            counts.join(F.broadcast(now) if len(state) <= FEW_SOURCES else now, "number")
             .groupBy("number")
             .agg(F.sum(F.least(raw, F.lit(float(most))) * words).alias("got"), F.sum(F.when(inside, raw * words * x).otherwise(0.0)).alias("curve"))
             .toPandas()
@@ -114,6 +116,7 @@ def mixed(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float =
     solved = tilts(compact.join(known, F.col("source").eqNullSafe(F.col("__key"))).select("number", "size", "n"), per, most) if len(per) else per
     tilted = spark.createDataFrame([(int(k), float(min(t, 1e6))) for k, t in (solved[["number", "tilt"]].itertuples(index=False) if len(per) else [])], "number int, tilt double")
     full = known.join(tilted, "number")
+    full = F.broadcast(full) if len(per) <= FEW_SOURCES else full
     rate = F.when(F.col("__size") == 0, 1.0).when(F.col("target") <= 0, 0.0).otherwise(F.least(F.exp(F.least(F.col("tilt") * F.col("__size") / F.col("mean"), F.lit(50.0))), F.lit(float(most))))
     where = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id"), F.crc32(common.whole_text().cast("binary"))), F.col("blocks"))
     return sized.join(full, F.col("source").eqNullSafe(F.col("__key"))).select(
