@@ -59,7 +59,7 @@ def membership(docs: DataFrame, salts: int = 64, digest: Callable[[Column], Colu
     names = single.select(F.concat(F.lit("="), "name").alias("name"), "keep_id", size.alias("group_size"))  # a new key: the join deals both sides itself, so a hot one can be split
     rows = _keyed(docs, digest).select("doc_id", F.concat(F.lit("="), key()).alias("name"), F.sha2("content", 256).alias("text_sha256"))
     joined = rows.join(names, "name")
-    return joined.select("doc_id", "keep_id", "group_size", F.coalesce(F.col("doc_id") == F.col("keep_id"), F.lit(False)).alias("kept"), "text_sha256")
+    return joined.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
 
 
 def op8_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
