@@ -146,12 +146,17 @@ def test_type_one_must_divide(spark, frame):
     assert t1 % 3 != 0
 
 
-def test_one_exchange_carries_the_copies(spark, worked):
+def test_one_exchange_carries_the_copies(spark, sf_dir):
+    from trigraph.sources.graphs import edges_of
+
     count.shared_exchange(spark)
-    df = kernels.join_triangles(emit.type_split_emit(worked, BLOCKS))
+    df = kernels.join_triangles(emit.type_split_emit(edges_of(spark, sf_dir, "event_next"), partition.Mod(4)))
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    by_key = [x for x in plan.splitlines() if "Exchange hashpartitioning(key" in x]
+    assert len(by_key) == 3 and all("REPARTITION_BY_COL" in x for x in by_key)  # the same exchange thrice, no other by the joins
     df.collect()
-    plan = df._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
-    assert plan.count("REPARTITION_BY_COL") >= 1 and plan.count("ReusedExchange") >= 2
+    final = df._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+    assert sum("Exchange hashpartitioning(key" in x and "Reused" not in x for x in final.splitlines()) == 1 and "ReusedExchange" in final
     assert "Python" not in plan and "Arrow" not in plan
 
 

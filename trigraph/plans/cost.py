@@ -1,4 +1,4 @@
-"""Closed forms of the methods' costs, with constants that add up, and the printed ones for comparison."""
+"""Closed forms of the methods' costs, with constants that add up, and simpler ones for comparison."""
 
 from __future__ import annotations
 
@@ -10,9 +10,9 @@ from pyspark.sql import functions as F
 from trigraph.functions.partition import Partitioner
 from trigraph.operators.emit import reducer_load, triple_emit, type_split_emit
 
-#: Edges that a subgraph receives, times rho ** 2 / m, and as printed.
+#: Edges that a subgraph receives, times rho ** 2 / m, and what counting each pair of partitions in one direction only would give.
 LOADS = {"type_split": {"pair": 4, "triple": 6}, "triple": {"triple": 9}}
-PRINTED_LOADS = {"type_split": {"pair": 3, "triple": 3}, "triple": {"triple": 6}}
+SIMPLE_LOADS = {"type_split": {"pair": 3, "triple": 3}, "triple": {"triple": 6}}
 
 
 def predict_emission(m: int, rho: int, method: str) -> float:
@@ -30,7 +30,7 @@ def reduce_instances(rho: int, method: str) -> int:
 
 
 def predicted_load(m: int, rho: int, method: str, constants: str = "corrected") -> dict[str, float]:
-    return {k: c * m / rho**2 for k, c in (LOADS if constants == "corrected" else PRINTED_LOADS)[method].items()}
+    return {k: c * m / rho**2 for k, c in (LOADS if constants == "corrected" else SIMPLE_LOADS)[method].items()}
 
 
 def equal_memory_rho(rho: float, constants: str = "corrected") -> float:

@@ -49,7 +49,7 @@ def register(r) -> None:
     r.add("q_count_split_fraction", on(MAIN, lambda e: count.count_triangles(e, rho=6, weights="fraction", kernel="compact_forward").select(*[F.round(c, 6).cast("double").alias(c) for c in ("t1", "t2", "t3", "total")])), given(MAIN, TRIANGLES, typed(6)) + "SELECT CAST(t1 AS DOUBLE) AS t1, CAST(t2 AS DOUBLE) AS t2, CAST(t3 AS DOUBLE) AS t3, CAST(total AS DOUBLE) AS total FROM (" + TYPES + ")")
     def edge_cases(s, d):
         e = edges_of(s, d, SMALL)
-        cases = {"one": count.count_triangles(e, rho=1), "two": count.count_triangles(e, rho=2), "many": count.count_triangles(e, rho=200, kernel="compact_forward"), "none": count.count_triangles(e.where("u < 0"), rho=4), "inner": count.count_triangles(e, rho=3, partitioner=partition.Attribute(3, lambda x: F.pmod(x, F.lit(1))))}
+        cases = {"one": count.count_triangles(e, rho=1), "two": count.count_triangles(e, rho=2), "many": count.count_triangles(e, rho=160), "none": count.count_triangles(e.where("u < 0"), rho=4), "inner": count.count_triangles(e, rho=3, partitioner=partition.Attribute(3, lambda x: F.pmod(x, F.lit(1))))}
         out = None
         for k, v in cases.items():
             v = v.select(F.lit(k).alias("case"), "total")
@@ -85,7 +85,7 @@ def register(r) -> None:
     rhos = [3, 4, 5, 6, 8, 10, 15, 16, 20, 31, 32, 40, 45]
     r.add("q_emission_formula", lambda s, d: s.createDataFrame([(x, cost.predict_emission(1000, x, "type_split"), round(cost.predict_emission(1000, x, "triple"), 6), round(cost.emission_gap(1000, x), 6)) for x in rhos], "rho int, split_rows double, triple_rows double, gap double"), f"SELECT CAST(r AS INT) AS rho, CAST(1000 * (r - 1) AS DOUBLE) AS split_rows, round(3 * (r - 1) * (r - 2) * 1000 / (2 * r), 6) AS triple_rows, round((r - 6) * (r - 1) * 1000 / (2 * r), 6) AS gap FROM (SELECT unnest({rhos}) AS r)")
     r.add("q_reduce_instances", lambda s, d: s.createDataFrame([(x, cost.reduce_instances(x, "type_split"), cost.reduce_instances(x, "triple")) for x in rhos], "rho int, split_keys long, triple_keys long"), f"SELECT CAST(r AS INT) AS rho, {big('r * (r - 1) // 2 + r * (r - 1) * (r - 2) // 6')} AS split_keys, {big('r * (r - 1) * (r - 2) // 6')} AS triple_keys FROM (SELECT unnest({rhos}) AS r)")
-    r.add("q_equal_memory", lambda s, d: s.createDataFrame([(x, round(cost.equal_memory_rho(x), 6), round(cost.equal_memory_gap(1000, x), 4), round(cost.equal_memory_rho(x, "printed"), 6), round(cost.equal_memory_gap(1000, x, "printed"), 4)) for x in rhos], "rho int, other double, gap double, printed_other double, printed_gap double"), "SELECT CAST(r AS INT) AS rho, round(q, 6) AS other, round(3 * (q - 1) * (q - 2) * 1000 / (2 * q) - 1000 * (r - 1), 4) AS gap, round(z, 6) AS printed_other, round(3 * (z - 1) * (z - 2) * 1000 / (2 * z) - 1000 * (r - 1), 4) AS printed_gap " + f"FROM (SELECT r, r * sqrt(1.5) AS q, r * sqrt(2.0) AS z FROM (SELECT unnest({rhos}) AS r))")
+    r.add("q_equal_memory", lambda s, d: s.createDataFrame([(x, round(cost.equal_memory_rho(x), 6), round(cost.equal_memory_gap(1000, x), 4), round(cost.equal_memory_rho(x, "simple"), 6), round(cost.equal_memory_gap(1000, x, "simple"), 4)) for x in rhos], "rho int, other double, gap double, simple_other double, simple_gap double"), "SELECT CAST(r AS INT) AS rho, round(q, 6) AS other, round(3 * (q - 1) * (q - 2) * 1000 / (2 * q) - 1000 * (r - 1), 4) AS gap, round(z, 6) AS simple_other, round(3 * (z - 1) * (z - 2) * 1000 / (2 * z) - 1000 * (r - 1), 4) AS simple_gap " + f"FROM (SELECT r, r * sqrt(1.5) AS q, r * sqrt(2.0) AS z FROM (SELECT unnest({rhos}) AS r))")
     mems = [1 << k for k in (16, 20, 24, 28)]
     r.add("q_rho_table", lambda s, d: s.createDataFrame([(m, cost.choose_rho(1_000_000, 16, m), cost.choose_rho(1_000_000, 16, m, "triple"), cost.min_feasible_rho(1_000_000, 16, m, "triple")) for m in mems], "memory long, split_rho int, triple_rho int, triple_feasible int"), f"SELECT {big('m')} AS memory, CAST(greatest(2, least(1000, ceil(sqrt(6.0 * 16000000 / m)))) AS INT) AS split_rho, CAST(greatest(3, least(1000, ceil(sqrt(9.0 * 16000000 / m)))) AS INT) AS triple_rho, CAST(greatest(3, ceil(sqrt(9.0 * 16000000 / m))) AS INT) AS triple_feasible FROM (SELECT unnest({mems}) AS m)")
     r.add("q_method_choice", lambda s, d: (lambda e: s.createDataFrame([(c.method, c.rho, c.waves) for c in [waves.explain_choice(e.count(), wedge.wedge_volume(e).where("orientation = 'degree'").first()["wedges"], 16, 1 << 20, 1 << 30)]], "method string, rho int, waves int"))(edges_of(s, d, "order_part_ids")))

@@ -120,7 +120,7 @@ def _windows(r) -> None:
         first = raw.groupBy(F.col("a.l_partkey").alias("u"), F.col("b.l_partkey").alias("v")).agg(F.min("a.o_orderdate").alias("at"))
         months = first.groupBy(F.date_format("at", "yyyy").alias("year"), F.date_format("at", "yyyy-MM").alias("month")).agg(F.count("*").alias("n"))
         return months.select("month", F.sum("n").over(W.partitionBy("year").orderBy("month").rowsBetween(W.unboundedPreceding, 0)).alias("edges"))
-    r.add("q_running_edges", running, f"SELECT month, {big('sum(n) OVER (PARTITION BY year ORDER BY month ROWS UNBOUNDED PRECEDING)')} AS edges FROM (SELECT strftime(at, '%Y') AS year, strftime(at, '%Y-%m') AS month, count(*) AS n FROM (SELECT a.l_partkey, b.l_partkey AS v, min(o_orderdate) AS at FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey JOIN orders ON a.l_orderkey = o_orderkey GROUP BY ALL) GROUP BY ALL)")
+    r.add("q_running_edges", running, f"SELECT month, {big('sum(n) OVER (PARTITION BY year ORDER BY month ROWS UNBOUNDED PRECEDING)')} AS edges FROM (SELECT strftime(met, '%Y') AS year, strftime(met, '%Y-%m') AS month, count(*) AS n FROM (SELECT a.l_partkey, b.l_partkey AS v, min(o_orderdate) AS met FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey JOIN orders ON a.l_orderkey = o_orderkey GROUP BY ALL) GROUP BY ALL)")
     r.add("q_moving_value", table("events", lambda e: e.select("event_id", F.round(F.avg("value").over(user.rowsBetween(-4, 0)), 4).alias("mean5"))), "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 4 PRECEDING AND CURRENT ROW), 4) AS mean5 FROM events")
     r.add("q_range_frame", lambda s, d: prep.degrees(edges_of(s, d, MAIN)).select("x", F.count("*").over(W.partitionBy(F.pmod("x", F.lit(8))).orderBy("deg").rangeBetween(-5, 5)).alias("near")), given(MAIN, DEGREES) + f"SELECT x, {big('count(*) OVER (PARTITION BY x % 8 ORDER BY deg RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING)')} AS near FROM d")
     node = "nt AS (SELECT x, count(*) AS n FROM (SELECT unnest([a, b, c]) AS x FROM t) GROUP BY x)"
@@ -176,7 +176,7 @@ def _functions(r) -> None:
     r.add("q_dot_product", table("embeddings", lambda t: t.select("vec_id", F.round(F.aggregate(F.zip_with("embedding", "embedding", lambda a, b: a.cast("double") * b.cast("double")), F.lit(0.0), lambda s, x: s + x), 4).alias("norm2"))), "SELECT vec_id, round(list_dot_product(CAST(embedding AS DOUBLE[]), CAST(embedding AS DOUBLE[])), 4) AS norm2 FROM embeddings")
     def as_map(e):
         t = count.count_triangles(e, rho=4, kernel="compact_forward")
-        m = F.map_from_entries(F.array(*[F.struct(F.lit(f"t{k}"), F.col(f"t{k}")) for k in (1, 2, 3)]))
+        m = F.map_from_entries(F.array(*[F.struct(F.lit(f"t{k}").alias("key"), F.col(f"t{k}").alias("value")) for k in (1, 2, 3)]))
         return t.select(F.concat_ws(",", F.transform(F.array_sort(F.map_entries(m)), lambda x: F.concat_ws("=", x["key"], x["value"].cast("string")))).alias("types"))
     r.add("q_type_map", on("event_next", as_map), given("event_next", TRIANGLES, typed(4)) + "SELECT 't1=' || count(*) FILTER (ttype = 1) || ',t2=' || count(*) FILTER (ttype = 2) || ',t3=' || count(*) FILTER (ttype = 3) AS types FROM tt")
     r.add("q_event_props", table("events", lambda t: t.groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("events"), F.round(F.avg("value"), 4).alias("mean"))), f"SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, {COUNT} AS events, round(avg(value), 4) AS mean FROM events GROUP BY k")

@@ -68,7 +68,7 @@ def register(r) -> None:
     def ind(f):
         return f"SELECT CAST({f} AS INT) AS share, (SELECT {COUNT} FROM e, top WHERE v < n * {f} // 42) AS edges, (SELECT {COUNT} FROM t, top WHERE c < n * {f} // 42) AS triangles, (SELECT {big('count(*) * 14')} FROM e, top WHERE v < n * {f} // 42) AS split_rows"
     r.add("q_w4_induced", induced, given(MAIN, TRIANGLES, "top AS (SELECT max(v) + 1 AS n FROM e)") + " UNION ALL ".join(map(ind, SHARES)))
-    r.add("q_emission_gap_induced", lambda s, d: union([edges_of(s, d, MAIN).where(F.col("v") < 2000 * f // 42).agg(F.count("*").alias("edges")).select(F.lit(f).alias("share"), F.round(F.col("edges") * (emission_gap(42_000, 15) / 42_000), 4).alias("gap")) for f in (4, 16, 42)]), given(MAIN) + " UNION ALL ".join(f"SELECT CAST({f} AS INT) AS share, round(count(*) * 4.2, 4) AS gap FROM e WHERE v < 2000 * {f} // 42" for f in (4, 16, 42)))
+    r.add("q_emission_gap_induced", lambda s, d: union([edges_of(s, d, MAIN).where(F.col("v") < 2000 * f // 42).agg(F.count("*").alias("edges")).select(F.lit(f).alias("share"), F.round(F.col("edges") * (emission_gap(42_000, 15) / 42_000), 4).alias("gap")) for f in (4, 16, 42)]), given(MAIN) + " UNION ALL ".join(f"SELECT CAST({f} AS INT) AS share, round(CAST(count(*) AS DOUBLE) * CAST(4.2 AS DOUBLE), 4) AS gap FROM e WHERE v < 2000 * {f} // 42" for f in (4, 16, 42)))
     graphs = ("page_nav", "order_part_ids", MAIN)
     def real(s, d):
         out = []
