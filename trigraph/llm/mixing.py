@@ -140,6 +140,12 @@ def round_block(sizes: np.ndarray, rates: np.ndarray, most: int, start: float) -
         low = int(rates[k])
         copies[k] = min(most, max(low, min(low + 1, round(owed / size)))) if rates[k] > low else low
         owed -= copies[k] * size
+    for _ in range(most):  # what is still owed, which few rows may leave, moves single copies, from long rows to short
+        for k in range(len(sizes)):
+            step = 1 if owed > 0 and copies[k] < most else -1 if owed < 0 and copies[k] > 0 else 0
+            if sizes[k] > 0 and step and abs(owed - step * float(sizes[k])) < abs(owed):
+                copies[k] += step
+                owed -= step * float(sizes[k])
     return copies
 
 
