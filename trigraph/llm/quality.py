@@ -15,7 +15,7 @@ from trigraph.llm import common
 #: Bounds of the samples that the classifiers are fitted on: labelled rows, unlabelled rows; rounds of exchange.
 LABELLED, UNLABELLED, ROUNDS = 4_000, 4_000, 3
 #: Dimensions of the hashed byte pairs, of the hashed source and language.
-PAIRS, NAMES = 1024, 64
+PAIRS, NAMES = 512, 64
 _PAIR_SLOT = (common.mixed(np.arange(1 << 16, dtype=np.uint64)) % np.uint64(PAIRS)).astype(np.uint16)
 
 
@@ -88,10 +88,15 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
 def fit(x: np.ndarray, y: np.ndarray, steps: int = 150, ridge: float = 1e-3) -> Linear:
     """Accelerated gradient descent on the regularised log-loss, classes weighed alike."""
     mean, scale = x.mean(0), x.std(0) + 1e-3
-    z = ((x - mean) / scale).astype(np.float64)
+    z = ((x - mean) / scale).astype(np.float32)
     share = np.clip(y.mean(), 1e-3, 1 - 1e-3)
-    cost = np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / len(y)
-    rate = 4.0 / max(1.0, np.linalg.norm(z * np.sqrt(cost)[:, None], 2) ** 2)
+    cost = (np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / len(y)).astype(np.float32)
+    probe = np.ones(z.shape[1], np.float32)
+    for _ in range(20):  # the largest curvature, by power iteration
+        probe = z.T @ (cost * (z @ probe)) + 1e-12
+        top = float(np.linalg.norm(probe))
+        probe /= top
+    rate = 4.0 / max(1.0, 1.2 * top)
     w, before, bias, bias_before = np.zeros(z.shape[1]), np.zeros(z.shape[1]), 0.0, 0.0
     for k in range(steps):
         ahead, ahead_bias = w + k / (k + 3) * (w - before), bias + k / (k + 3) * (bias - bias_before)
@@ -144,16 +149,16 @@ def co_train(views: list[np.ndarray], labels: np.ndarray, pools: list[np.ndarray
     return [calibrated(m, v[held], labels[held]) for m, v in zip(models, views, strict=True)]
 
 
-_VIEWS = "content array<float>, metadata array<float>"
+_VIEWS = "content binary, metadata binary"
 
 
 def _with_views(rows: DataFrame, extra: list[tuple[str, pa.DataType]], ddl: str) -> DataFrame:
-    schema = pa.schema([*extra, ("content", pa.list_(pa.float32())), ("metadata", pa.list_(pa.float32()))])
+    schema = pa.schema([*extra, ("content", pa.binary()), ("metadata", pa.binary())])
 
     def work(batch: pa.RecordBatch) -> dict:
         raw = [t.encode("utf-8") for t in batch["text"].to_pylist()]
         tags = zip(raw, batch["lang"].to_pylist(), batch["source"].to_pylist(), strict=True)
-        return {name: batch[name] for name, _ in extra} | {"content": [content_view(t) for t in raw], "metadata": [metadata_view(*x) for x in tags]}
+        return {name: batch[name] for name, _ in extra} | {"content": [content_view(t).tobytes() for t in raw], "metadata": [metadata_view(*x).tobytes() for x in tags]}
 
     return rows.mapInArrow(common.by_chunks(lambda: work, schema), f"{ddl}, {_VIEWS}")
 
@@ -178,7 +183,7 @@ def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabell
     pool = _with_views(rows.join(F.broadcast(ids), "doc_id"), [("doc_id", pa.int64())], "doc_id long").toPandas().drop_duplicates("doc_id")
     pool = pool[~pool["doc_id"].isin(known["doc_id"])].sort_values("doc_id")
     width = {"content": PAIRS + 3, "metadata": 2 * NAMES + 9}
-    stack = lambda frame, name: np.stack(frame[name].to_list()) if len(frame) else np.empty((0, width[name]), np.float32)
+    stack = lambda frame, name: np.frombuffer(b"".join(map(bytes, frame[name])), np.float32).reshape(-1, width[name])
     return co_train([stack(known, v) for v in width], known["label"].to_numpy(float), [stack(pool, v) for v in width], rounds)
 
 

@@ -98,12 +98,17 @@ class Crf:
         return both[:, 1] / both.sum(1)
 
     def raw(self, runs: list[str]) -> tuple[float, list[int], np.ndarray]:
-        """Log-odds that any marked token is toxic, and the marked tokens with their marginals."""
+        """Log-odds that any marked word is toxic, each word by its largest marginal, and the marked tokens with their marginals.
+
+        A word that comes again adds nothing, so that length and repetition alone make no text toxic."""
         marked = self.emissions(runs)
         if not marked:
             return -12.0, [], np.empty(0)
         p = self.marginals(marked, len(runs))
-        none = np.log1p(-np.clip(p, 0, 1 - 1e-6)).sum()
+        most: dict[str, float] = {}
+        for (k, _), x in zip(marked, p, strict=True):
+            most[runs[k]] = max(x, most.get(runs[k], 0.0))
+        none = np.log1p(-np.clip([*most.values()], 0, 1 - 1e-6)).sum()
         return float(np.clip(np.log(-np.expm1(min(none, -1e-9))) - none, -12, 12)), [k for k, _ in marked], p
 
     def score(self, log_odds: float) -> float:
