@@ -138,6 +138,17 @@ def test_kernels_agree():
         assert sorted(got) == true
 
 
+def test_blocks_of_keys(spark, sf_dir):
+    from trigraph.sources.graphs import edges_of
+
+    edges = edges_of(spark, sf_dir, "event_next")
+    emitted = emit.type_split_emit(edges, partition.Mod(5)).cache()
+    true = rows(kernels.join_triangles(emitted))
+    for block in (1, 7, 50, 1000):
+        assert rows(kernels.kernel_triangles(emitted, block=block)) == true
+        assert kernels.kernel_counts(emitted, block=block).agg(F.sum("n")).first()[0] == len(true)
+
+
 def test_type_one_must_divide(spark, frame):
     edges = frame(INNER + OUTER)
     lost = emit.type_split_emit(edges, BLOCKS).where("not (u = 1 and v = 2 and key = 1)")

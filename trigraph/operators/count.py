@@ -45,7 +45,7 @@ def type_counts(edges: DataFrame, method: str, part: Partitioner, kernel: str =
         seen = found(edges, method, part, kernel, type1).groupBy("inner", "owned", (F.col("key") < 0).alias("solo")).agg(F.count("*").alias("n"))
     else:
         emitted = type_split_emit(edges, part, type1) if method == "type_split" else triple_emit(edges, part)
-        seen = kernel_counts(emitted, kernel).select("inner", "owned", (F.col("key") < 0).alias("solo"), "n")
+        seen = kernel_counts(emitted, kernel)
     return seen.groupBy(ttype().alias("ttype"), "owned", "solo").agg(F.sum("n").alias("seen"))
 
 

@@ -11,6 +11,8 @@ from pyspark.sql import functions as F
 
 #: Candidate pairs that a kernel holds at a time.
 CHUNK = 1 << 20
+#: Rows of keyed edges that small subgraphs are put together to.
+BLOCK = 1 << 18
 
 
 def oriented(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
@@ -102,38 +104,73 @@ def join_triangles(emitted: DataFrame) -> DataFrame:
     return closed.select(F.col("k1").alias("key"), F.col("u1").alias("a"), F.col("v1").alias("b"), F.col("v2").alias("c"), inner.alias("inner"), F.least("m1", "m2", "m3").alias("owned"))
 
 
-def _groups(batches: Iterator[pa.RecordBatch]) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    held = pa.Table.from_batches(list(batches))
-    return tuple(held[c].to_numpy() for c in ("u", "v", "mark"))
+def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
+    """key, u, v, mark of whole keys together, from rows sorted by key: blocks of about `least` rows, or of one larger key.
 
+    Many small subgraphs so share one call of a kernel."""
+    held: list[pa.RecordBatch] = []
+    rows = 0
 
-def kernel_triangles(emitted: DataFrame, kernel: str = "compact_forward") -> DataFrame:
+    def columns(parts: list[pa.RecordBatch]) -> tuple[np.ndarray, ...]:
+        whole = pa.Table.from_batches(parts)
+        return tuple(whole[c].to_numpy() for c in ("key", "u", "v", "mark"))
+
+    for batch in batches:
+        if not batch.num_rows:
+            continue
+        held.append(batch)
+        rows += batch.num_rows
+        if rows >= least:
+            keys = batch["key"].to_numpy()
+            first = int(np.searchsorted(keys, keys[-1]))  # where the last key begins, which may go on in the next batch
+            if first or len(held) > 1 and held[-2]["key"][-1] != batch["key"][0]:
+                yield columns([*held[:-1], batch.slice(0, first)])
+                held, rows = [batch.slice(first)], batch.num_rows - first
+    if held:
+        yield columns(held)
+
+
+def _apart(key: np.ndarray, u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The ends of the edges renumbered so that each key's subgraph has nodes of its own."""
+    ends, keys = np.concatenate([u, v]), np.concatenate([key, key])
+    order = np.lexsort((ends, keys))
+    new = np.append(False, (ends[order][1:] != ends[order][:-1]) | (keys[order][1:] != keys[order][:-1]))
+    numbers = np.empty(len(ends), np.int64)
+    numbers[order] = np.cumsum(new)
+    return numbers[: len(u)], numbers[len(u) :]
+
+
+def _sorted(emitted: DataFrame) -> DataFrame:
+    return emitted.select("key", "u", "v", "mark").repartition(F.col("key")).sortWithinPartitions("key")
+
+
+def kernel_triangles(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK) -> DataFrame:
     """As join_triangles(), each key's subgraph in one task's memory: choose rho so that it fits (see plans.choose_rho)."""
     find = KERNELS[kernel]
 
-    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        u, v, mark = _groups(batches)
-        for edges in find(u, v):
-            ends = np.sort(np.concatenate([np.stack([u[e], v[e]]) for e in edges]), axis=0)
-            a, b, c = ends[0], ends[2], ends[4]
-            marks = np.stack([mark[e] for e in edges])
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(a), key[0].as_py())), pa.array(a), pa.array(b), pa.array(c), pa.array((marks > 0).sum(0).astype(np.int32)), pa.array(marks.min(0).astype(np.int8))], names=["key", "a", "b", "c", "inner", "owned"])
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, u, v, mark in _blocks(batches, block):
+            for edges in find(*_apart(key, u, v)):
+                ends = np.sort(np.concatenate([np.stack([u[e], v[e]]) for e in edges]), axis=0)
+                marks = np.stack([mark[e] for e in edges])
+                yield pa.RecordBatch.from_arrays([pa.array(key[edges[0]]), *[pa.array(ends[k]) for k in (0, 2, 4)], pa.array((marks > 0).sum(0).astype(np.int32)), pa.array(marks.min(0).astype(np.int8))], names=["key", "a", "b", "c", "inner", "owned"])
 
-    return emitted.groupBy("key").applyInArrow(run, "key long, a long, b long, c long, inner int, owned byte")
+    return _sorted(emitted).mapInArrow(run, "key long, a long, b long, c long, inner int, owned byte")
 
 
-def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward") -> DataFrame:
-    """inner, owned, n per key: only counts leave the kernel."""
+def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK) -> DataFrame:
+    """solo, inner, owned, n: counts of each block of keys, apart for keys of one partition; only they leave the kernel."""
     find = KERNELS[kernel]
 
-    def run(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        u, v, mark = _groups(batches)
-        n = np.zeros((4, 3), np.int64)
-        for edges in find(u, v):
-            marks = np.stack([mark[e] for e in edges])
-            np.add.at(n, ((marks > 0).sum(0), marks.min(0)), 1)
-        i, o = np.nonzero(n)
-        if len(i):
-            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(i), key[0].as_py())), pa.array(i.astype(np.int32)), pa.array(o.astype(np.int8)), pa.array(n[i, o])], names=["key", "inner", "owned", "n"])
-
-    return emitted.groupBy("key").applyInArrow(run, "key long, inner int, owned byte, n long")
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, u, v, mark in _blocks(batches, block):
+            n = np.zeros((2, 4, 3), np.int64)
+            for edges in find(*_apart(key, u, v)):
+                marks = np.stack([mark[e] for e in edges])
+                kinds = ((key[edges[0]] < 0) * 4 + (marks > 0).sum(0)) * 3 + marks.min(0)
+                n += np.bincount(kinds, minlength=24).reshape(2, 4, 3)
+            s, i, o = np.nonzero(n)
+            if len(i):
+                yield pa.RecordBatch.from_arrays([pa.array(s > 0), pa.array(i.astype(np.int32)), pa.array(o.astype(np.int8)), pa.array(n[s, i, o])], names=["solo", "inner", "owned", "n"])
+
+    return _sorted(emitted).mapInArrow(run, "solo boolean, inner int, owned byte, n long")
