@@ -26,6 +26,8 @@ TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*(?:>
 NAMED = re.compile(r"\b(class|id|role)\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s\"'>]+))", re.I)
 HIDDEN = re.compile(r"\bhidden\b(?!\s*=\s*[\"']?until)|display\s*:\s*none|aria-hidden\s*=\s*[\"']?true", re.I)
 _QUOTED = re.compile(r"=\s*(?:\"[^\"]*\"|'[^']*')")
+#: Parts that a host's pages are dealt in.
+SALTS = 32
 SCHEMA = "page_id long, url string, text string, n_chars long"
 
 
@@ -193,9 +195,11 @@ def extract(pages: DataFrame) -> DataFrame:
     """page_id, url, text, n_chars of every page, re-extracted by the winning path of its host.
 
     A page without that path falls back on its own best container. Null and empty pages give empty texts; repeated rows
-    come out repeated; a null url has the host "". An empty table gives no rows."""
-    won = vote(pages)
-    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", host_of(F.col("url")).alias("host"), common.whole_text("html").alias("html"))
+    come out repeated; a null url has the host "". An empty table gives no rows. A host's pages meet its path in SALTS
+    parts, so that a host of very many pages is no single task's work."""
+    won = vote(pages).withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    salt = F.pmod(F.xxhash64("page_id", "url"), F.lit(SALTS)).cast("int").alias("salt")
+    rows = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", salt, host_of(F.col("url")).alias("host"), common.whole_text("html").alias("html"))
 
     def work(batch: pa.RecordBatch) -> dict:
         texts = []
@@ -206,7 +210,7 @@ def extract(pages: DataFrame) -> DataFrame:
         return {"page_id": batch["page_id"], "url": batch["url"], "text": texts, "n_chars": [len(t) for t in texts]}
 
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64())])
-    return rows.join(won, "host", "left").select("page_id", "url", "html", "path").mapInArrow(common.by_chunks(lambda: work, schema), SCHEMA)
+    return rows.join(won, ["host", "salt"], "left").select("page_id", "url", "html", "path").mapInArrow(common.by_chunks(lambda: work, schema), SCHEMA)
 
 
 def op5_host_path_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
