@@ -13,25 +13,26 @@ from pyspark.sql import types as T
 
 from trigraph.llm import common
 
-#: Bytes of text that a bucket holds on average; a bucket is shuffled in one task's memory.
-BUCKET_BYTES = 16 << 20
+#: Least and most bytes of text that a bucket holds on average, and how many buckets there are between: a bucket is shuffled in one task's memory.
+BUCKET_BYTES, BUCKETS = (1 << 20, 64 << 20), 4096
 
 
-def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: int = BUCKET_BYTES) -> DataFrame:
+def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: int | None = None) -> DataFrame:
     """All columns of docs, and size, shard, slot: a uniform random order of all rows, dealt to the shards in turn.
 
     Pass one scatters rows into buckets by a seeded hash of doc_id and text, enough of them that a bucket fits in memory
     and so that a source or a group of copies spreads over all. Pass two orders each bucket by content, so that a retry
     gives the same, shuffles it (Fisher-Yates), and numbers its rows from where the buckets before it end. Row g of the
     whole order is slot g div shards of shard g mod shards: the shards' counts differ by one at most and slots have no
-    gaps. The driver holds one count for each bucket (16 MB of text), nothing of the rows. Null texts have size 1; rows
+    gaps. The driver holds one count for each bucket (1 to 64 MB of text), nothing of the rows. Null texts have size 1; rows
     that repeat in doc_id and text share a bucket; an empty table gives no rows. Columns already named __size, __bucket are
     not allowed; size, shard and slot replace columns of these names."""
     spark = docs.sparkSession
     kept = [c for c in docs.columns if c.lower() not in ("size", "shard", "slot")]
     rows = docs.select(*kept).withColumn("__size", F.octet_length(common.whole_text()).cast("long") + 1)
     total = rows.agg(F.sum("__size")).first()[0] or 0
-    buckets = max(1, -(-total // bucket_bytes))
+    each = bucket_bytes or min(BUCKET_BYTES[1], max(BUCKET_BYTES[0], total // BUCKETS))
+    buckets = max(1, -(-total // each))
     key = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id"), F.crc32(common.whole_text().cast("binary"))), F.lit(buckets)).cast("int")
     dealt = rows.withColumn("__bucket", key)
     counts = np.zeros(buckets + 1, np.int64)
