@@ -111,9 +111,14 @@ def _windows(r) -> None:
         return n.select("s_nationkey", "s_suppkey", F.row_number().over(w).alias("rn"), F.rank().over(W.partitionBy("s_nationkey").orderBy(F.desc("deg"))).alias("rk"), F.dense_rank().over(W.partitionBy("s_nationkey").orderBy(F.desc("deg"))).alias("dr"), F.round(F.percent_rank().over(w), 6).alias("pr"), F.round(F.cume_dist().over(w), 6).alias("cd"), F.ntile(4).over(w).alias("nt"))
     r.add("q_rank_degree", ranked, given("supp_basket", DEGREES) + "SELECT s_nationkey, s_suppkey, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER v AS INT) AS rk, CAST(dense_rank() OVER v AS INT) AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, CAST(ntile(4) OVER w AS INT) AS nt FROM supplier JOIN d ON x = s_suppkey WINDOW w AS (PARTITION BY s_nationkey ORDER BY deg DESC, s_suppkey), v AS (PARTITION BY s_nationkey ORDER BY deg DESC)")
     r.add("q_event_next", lambda s, d: graphs.event_next(s, d), RAW["event_next"])
-    user = W.partitionBy("user_id").orderBy("ts", "event_id")
-    gap = (F.unix_micros(F.col("ts").cast("timestamp")) - F.lag(F.unix_micros(F.col("ts").cast("timestamp"))).over(user))
-    r.add("q_event_gap", table("events", lambda e: e.select("event_id", gap.alias("gap_us"), F.first_value("event_type").over(user).alias("first_type"), F.nth_value("event_type", 2).over(user.rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second_type"))), "SELECT event_id, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap_us, first_value(event_type) OVER w AS first_type, nth_value(event_type, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_type FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
+    def user():
+        return W.partitionBy("user_id").orderBy("ts", "event_id")
+
+    def gap():
+        micros = F.unix_micros(F.col("ts").cast("timestamp"))
+        return micros - F.lag(micros).over(user())
+
+    r.add("q_event_gap", table("events", lambda e: e.select("event_id", gap().alias("gap_us"), F.first_value("event_type").over(user()).alias("first_type"), F.nth_value("event_type", 2).over(user().rowsBetween(W.unboundedPreceding, W.unboundedFollowing)).alias("second_type"))), "SELECT event_id, epoch_us(ts) - lag(epoch_us(ts)) OVER w AS gap_us, first_value(event_type) OVER w AS first_type, nth_value(event_type, 2) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS second_type FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
     def running(s, d):
         lines = load(s, d, "lineitem", ["l_orderkey", "l_partkey"]).join(load(s, d, "orders", ["o_orderkey", "o_orderdate"]), F.col("l_orderkey") == F.col("o_orderkey"))
         raw = lines.alias("a").join(lines.alias("b"), (F.col("a.l_orderkey") == F.col("b.l_orderkey")) & (F.col("a.l_partkey") < F.col("b.l_partkey")))
@@ -121,7 +126,7 @@ def _windows(r) -> None:
         months = first.groupBy(F.date_format("at", "yyyy").alias("year"), F.date_format("at", "yyyy-MM").alias("month")).agg(F.count("*").alias("n"))
         return months.select("month", F.sum("n").over(W.partitionBy("year").orderBy("month").rowsBetween(W.unboundedPreceding, 0)).alias("edges"))
     r.add("q_running_edges", running, f"SELECT month, {big('sum(n) OVER (PARTITION BY year ORDER BY month ROWS UNBOUNDED PRECEDING)')} AS edges FROM (SELECT strftime(met, '%Y') AS year, strftime(met, '%Y-%m') AS month, count(*) AS n FROM (SELECT a.l_partkey, b.l_partkey AS v, min(o_orderdate) AS met FROM lineitem a JOIN lineitem b ON a.l_orderkey = b.l_orderkey AND a.l_partkey < b.l_partkey JOIN orders ON a.l_orderkey = o_orderkey GROUP BY ALL) GROUP BY ALL)")
-    r.add("q_moving_value", table("events", lambda e: e.select("event_id", F.round(F.avg("value").over(user.rowsBetween(-4, 0)), 4).alias("mean5"))), "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 4 PRECEDING AND CURRENT ROW), 4) AS mean5 FROM events")
+    r.add("q_moving_value", table("events", lambda e: e.select("event_id", F.round(F.avg("value").over(user().rowsBetween(-4, 0)), 4).alias("mean5"))), "SELECT event_id, round(avg(value) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN 4 PRECEDING AND CURRENT ROW), 4) AS mean5 FROM events")
     r.add("q_range_frame", lambda s, d: prep.degrees(edges_of(s, d, MAIN)).select("x", F.count("*").over(W.partitionBy(F.pmod("x", F.lit(8))).orderBy("deg").rangeBetween(-5, 5)).alias("near")), given(MAIN, DEGREES) + f"SELECT x, {big('count(*) OVER (PARTITION BY x % 8 ORDER BY deg RANGE BETWEEN 5 PRECEDING AND 5 FOLLOWING)')} AS near FROM d")
     node = "nt AS (SELECT x, count(*) AS n FROM (SELECT unnest([a, b, c]) AS x FROM t) GROUP BY x)"
     r.add("q_share_of_triangles", lambda s, d: analytics.triangles_per_node(edges_of(s, d, MAIN)).join(load(s, d, "part", ["p_partkey", "p_brand"]), F.col("x") == F.col("p_partkey")).select("x", F.round(F.col("triangles") / F.sum("triangles").over(W.partitionBy("p_brand")), 9).alias("share")), given(MAIN, TRIANGLES, DEGREES, node) + "SELECT d.x, round(coalesce(n, 0) / sum(coalesce(n, 0)) OVER (PARTITION BY p_brand), 9) AS share FROM d LEFT JOIN nt USING (x) JOIN part ON p_partkey = d.x")
@@ -180,8 +185,7 @@ def _functions(r) -> None:
         return t.select(F.concat_ws(",", F.transform(F.array_sort(F.map_entries(m)), lambda x: F.concat_ws("=", x["key"], x["value"].cast("string")))).alias("types"))
     r.add("q_type_map", on("event_next", as_map), given("event_next", TRIANGLES, typed(4)) + "SELECT 't1=' || count(*) FILTER (ttype = 1) || ',t2=' || count(*) FILTER (ttype = 2) || ',t3=' || count(*) FILTER (ttype = 3) AS types FROM tt")
     r.add("q_event_props", table("events", lambda t: t.groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("events"), F.round(F.avg("value"), 4).alias("mean"))), f"SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, {COUNT} AS events, round(avg(value), 4) AS mean FROM events GROUP BY k")
-    turn = W.partitionBy("conv_id").orderBy("turn")
-    r.add("q_turn_pairs", table("conversations", lambda t: t.select("role", F.lead("role").over(turn).alias("next_role")).groupBy("role", "next_role").agg(F.count("*").alias("n"))), f"SELECT role, next_role, {COUNT} AS n FROM (SELECT role, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS next_role FROM conversations) GROUP BY ALL")
+    r.add("q_turn_pairs", table("conversations", lambda t: t.select("role", F.lead("role").over(W.partitionBy("conv_id").orderBy("turn")).alias("next_role")).groupBy("role", "next_role").agg(F.count("*").alias("n"))), f"SELECT role, next_role, {COUNT} AS n FROM (SELECT role, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS next_role FROM conversations) GROUP BY ALL")
     r.add("q_exact_weights", on("event_next", lambda e: count.type_counts(e, "type_split", partition.Mod(5)).agg((F.sum(F.when(F.col("ttype") == 1, F.col("seen")).otherwise(F.col("seen") * 4)).cast("decimal(38,0)")).cast("string").alias("quarters"))), given("event_next", TRIANGLES) + "SELECT CAST(count(*) * 4 AS VARCHAR) AS quarters FROM t")
 
 
