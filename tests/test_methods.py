@@ -236,3 +236,13 @@ def test_dictionary(spark):
     assert rows(names, "name", "id") == [("a", 0), ("b", 1), ("c", 2), ("d", 3)]
     assert rows(pairs) == [(0, 2), (1, 0), (2, 1)]
     assert count.count_triangles(canonical.canonical_edges(pairs), "brute").first()["total"] == 1
+
+
+def test_gap_of_induced_subgraphs_follows_the_ids(spark, sf_dir):
+    from trigraph.queries import workloads
+    from trigraph.sources.graphs import edges_of
+
+    found = {r.share: r.gap for r in workloads.gap_induced(spark, sf_dir).collect()}
+    ends = [r.v for r in edges_of(spark, sf_dir, workloads.MAIN).collect()]
+    assert found == {f: round(4.2 * sum(v < (max(ends) + 1) * f // 42 for v in ends), 4) for f in workloads.GAP_SHARES}
+    assert found[42] == round(4.2 * len(ends), 4) > 4 * found[4]

@@ -13,6 +13,7 @@ from trigraph.sources.graphs import GRAPHS, edges_of
 
 RHOS = (3, 4, 5, 6, 8, 10, 15, 16, 20, 31, 32, 40, 45)
 SHARES = (1, 2, 4, 8, 16, 24, 32, 42)
+GAP_SHARES = (4, 16, 42)
 DENSITIES = (2, 4, 8, 16, 32)
 MAIN = "part_basket"
 
@@ -44,6 +45,15 @@ def induced(spark, d, graph=MAIN):
     return union(out)
 
 
+def gap_induced(spark, d, graph=MAIN):
+    """share, gap: how many rows more the baseline emits at rho 15 on the subgraphs of the first f / 42 of the ids."""
+    e = canonical.checkpointed(edges_of(spark, d, graph))
+    top = e.agg((F.max("v") + 1).alias("n"))
+    one = e.crossJoin(F.broadcast(top)).agg(*[F.count_if(F.expr(f"v < n * {f} div 42")).alias(f"e{f}") for f in GAP_SHARES])
+    rows = F.array(*[F.struct(F.lit(f).alias("share"), F.round(F.col(f"e{f}") * (emission_gap(42_000, 15) / 42_000), 4).alias("gap")) for f in GAP_SHARES])
+    return one.select(F.inline(rows))
+
+
 def density(spark, d, slots=20_000):
     """d, edges, largest degree, wedges by orientation, triangles, rows of the type-split method at rho 15."""
     out = []
@@ -68,7 +78,7 @@ def register(r) -> None:
     def ind(f):
         return f"SELECT CAST({f} AS INT) AS share, (SELECT {COUNT} FROM e, top WHERE v < n * {f} // 42) AS edges, (SELECT {COUNT} FROM t, top WHERE c < n * {f} // 42) AS triangles, (SELECT {big('count(*) * 14')} FROM e, top WHERE v < n * {f} // 42) AS split_rows"
     r.add("q_w4_induced", induced, given(MAIN, TRIANGLES, "top AS (SELECT max(v) + 1 AS n FROM e)") + " UNION ALL ".join(map(ind, SHARES)))
-    r.add("q_emission_gap_induced", lambda s, d: union([edges_of(s, d, MAIN).where(F.col("v") < 2000 * f // 42).agg(F.count("*").alias("edges")).select(F.lit(f).alias("share"), F.round(F.col("edges") * (emission_gap(42_000, 15) / 42_000), 4).alias("gap")) for f in (4, 16, 42)]), given(MAIN) + " UNION ALL ".join(f"SELECT CAST({f} AS INT) AS share, round(CAST(count(*) AS DOUBLE) * CAST(4.2 AS DOUBLE), 4) AS gap FROM e WHERE v < 2000 * {f} // 42" for f in (4, 16, 42)))
+    r.add("q_emission_gap_induced", gap_induced, given(MAIN) + " UNION ALL ".join(f"SELECT CAST({f} AS INT) AS share, round(CAST(count(*) AS DOUBLE) * CAST(4.2 AS DOUBLE), 4) AS gap FROM e WHERE v < 2000 * {f} // 42" for f in (4, 16, 42)))
     graphs = ("page_nav", "order_part_ids", MAIN)
     def real(s, d):
         out = []
