@@ -280,6 +280,22 @@ def test_quality(spark, docs, empty):
     assert len(quality.classify(docs, spark.createDataFrame([(6, 1, 0), (3, 1, None), (None, 0, 0), (4, None, 0)], "doc_id long, quality int, toxic int")).collect()) == docs.count()
 
 
+def test_quality_exchange_covers_all_rows(spark):
+    rng = np.random.default_rng(8)
+    good, bad = [f"clear{k}" for k in range(40)], ["ZZZ9", "$$$", "!!!", "77"]
+    write = lambda words: " ".join(rng.choice(words, 40))
+    rows = [(k, write(good if k % 2 else bad), "en", "seen") for k in range(5000)]
+    rows += [(5000 + k, write(bad), "xx", "rare") for k in range(60)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").repartition(4).cache()
+    labels = spark.createDataFrame([(k, k % 2) for k in range(100)], "doc_id long, quality int")
+    models = quality.train(frame, labels)
+    name = quality.NAMES + zlib.crc32(b"rare") % quality.NAMES
+    assert models[1].weights[name] < 0  # all rows of the source that no labelled row has were examples
+    assert abs(quality.train(frame, labels, unlabelled=0)[1].weights[name]) < 1e-9
+    again = quality.train(frame, labels)
+    assert all((a.weights == b.weights).all() for a, b in zip(models, again, strict=True))
+
+
 def test_toxicity(spark, docs, empty):
     documents, labels = (common.table(spark, "/root/testdata/sf0.1", n) for n in ("documents", "labels"))
     model = toxicity.fit_sample(documents, labels)

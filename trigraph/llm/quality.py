@@ -2,18 +2,22 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+from collections.abc import Callable, Iterator
+from dataclasses import dataclass, replace
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from trigraph.llm import common
 
-#: Bounds of the samples that the classifiers are fitted on: labelled rows, unlabelled rows; rounds of exchange.
-LABELLED, UNLABELLED, ROUNDS = 4_000, 4_000, 3
+#: Bound of the labelled rows that the classifiers are fitted on; rounds of exchange, passes over the unlabelled rows in each.
+LABELLED, ROUNDS, PASSES = 4_000, 3, 6
+#: How sure a teacher is of the rows that it labels.
+SURE = 0.95
 #: Dimensions of the hashed byte pairs, of the hashed source and language.
 PAIRS, NAMES = 512, 64
 _PAIR_SLOT = (common.mixed(np.arange(1 << 16, dtype=np.uint64)) % np.uint64(PAIRS)).astype(np.uint16)
@@ -63,6 +67,10 @@ _KIND[[ord(c) for c in common.SPACES]] = 3
 _KIND[[ord(c) for c in ".,;:'-"]] = 4
 
 
+#: Weight of the squared norm in the loss.
+RIDGE = 1e-3
+
+
 @dataclass
 class Linear:
     """A logistic classifier on standardised features, with Platt's two calibration numbers."""
@@ -85,9 +93,8 @@ def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -40, 40)))
 
 
-def fit(x: np.ndarray, y: np.ndarray, steps: int = 150, ridge: float = 1e-3) -> Linear:
+def fit(x: np.ndarray, y: np.ndarray, mean: np.ndarray, scale: np.ndarray, steps: int = 150, ridge: float = RIDGE) -> Linear:
     """Accelerated gradient descent on the regularised log-loss, classes weighed alike."""
-    mean, scale = x.mean(0), x.std(0) + 1e-3
     z = ((x - mean) / scale).astype(np.float32)
     share = np.clip(y.mean(), 1e-3, 1 - 1e-3)
     cost = (np.where(y > 0, 0.5 / share, 0.5 / (1 - share)) / len(y)).astype(np.float32)
@@ -124,27 +131,129 @@ def calibrated(model: Linear, x: np.ndarray, y: np.ndarray) -> Linear:
     return model
 
 
-def co_train(views: list[np.ndarray], labels: np.ndarray, pools: list[np.ndarray], rounds: int = ROUNDS, sure: float = 0.95) -> list[Linear]:
-    """Both views' classifiers: each round, what one is sure of in the unlabelled pool is added to the other's examples.
+@dataclass
+class Sums:
+    """Of rows with (pseudo-)labels, by class: their number, log-loss, its gradient by the standardised features and the bias."""
+
+    number: np.ndarray
+    loss: np.ndarray
+    gradient: np.ndarray
+
+    @classmethod
+    def of(cls, model: Linear, x: np.ndarray, y: np.ndarray) -> Sums:
+        out = cls(np.zeros(2), np.zeros(2), np.zeros((2, x.shape[1] + 1)))
+        z = (x - model.mean) / model.scale
+        margin = z @ model.weights + model.bias
+        for label in (0, 1):
+            of = y == label
+            gap = sigmoid(margin[of]) - label
+            out.number[label] = of.sum()
+            out.loss[label] = np.logaddexp(0, margin[of] * (1 - 2 * label)).sum()
+            out.gradient[label] = np.append(gap @ z[of], gap.sum())
+        return out
+
+    def packed(self) -> np.ndarray:
+        return np.concatenate([self.number, self.loss, self.gradient.ravel()])
+
+    @classmethod
+    def unpacked(cls, flat: np.ndarray) -> Sums:
+        return cls(flat[:2], flat[2:4], flat[4:].reshape(2, -1))
+
+    def balanced(self) -> tuple[float, np.ndarray]:
+        """Loss and gradient a row, classes weighed alike."""
+        share = 0.5 / np.maximum(self.number, 1)
+        return float(share @ self.loss), share @ self.gradient
+
+
+def descend(value: Callable[[np.ndarray], tuple[float, np.ndarray]], w: np.ndarray, passes: int) -> np.ndarray:
+    """Quasi-Newton descent with limited memory; each call of value is one pass, steps that don't help are shortened."""
+    loss, slope = value(w)
+    steps: list[tuple[np.ndarray, np.ndarray]] = []
+    size = 0.1
+    for _ in range(passes - 1):
+        way, found = slope.copy(), []
+        for s, y in reversed(steps):
+            found.append(s @ way / (s @ y))
+            way -= found[-1] * y
+        if steps:
+            way *= steps[-1][0] @ steps[-1][1] / (steps[-1][1] @ steps[-1][1])
+        for (s, y), a in zip(steps, reversed(found), strict=True):
+            way += s * (a - y @ way / (s @ y))
+        ahead = w - size * way
+        new_loss, new_slope = value(ahead)
+        if new_loss > loss - 1e-4 * size * (slope @ way):
+            size *= 0.25
+            continue
+        if (ahead - w) @ (new_slope - slope) > 1e-12:
+            steps.append((ahead - w, new_slope - slope))
+            size = 1.0
+        w, loss, slope = ahead, new_loss, new_slope
+    return w
+
+
+def _summed(pool: DataFrame, work: Callable[[list[np.ndarray]], np.ndarray]) -> np.ndarray | None:
+    """The sum over all rows of pool of what work makes of a batch's views; None without rows.
+
+    Each task adds up its own rows, then Spark the tasks' sums, in decimals: the order does not matter."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        total = 0.0
+        for batch in batches:
+            for at in range(0, batch.num_rows, 2048):
+                part = batch.slice(at, 2048)
+                total = total + work([np.frombuffer(b"".join(part[v].to_pylist()), np.float16).reshape(-1, n).astype(np.float32) for v, n in WIDTH.items()])
+        if isinstance(total, np.ndarray):
+            yield pa.RecordBatch.from_arrays([pa.array(np.arange(len(total), dtype=np.int32)), pa.array(total)], names=["slot", "value"])
+
+    parts = pool.select(*WIDTH).mapInArrow(run, "slot int, value double")
+    found = parts.groupBy("slot").agg(F.sum(F.col("value").cast("decimal(38,12)")).cast("double").alias("value")).toPandas()
+    return found.sort_values("slot")["value"].to_numpy(float) if len(found) else None
+
+
+def taught(models: list[Linear], pupils: list[Linear], views: list[np.ndarray]) -> list[Sums]:
+    """For each pupil, the sums of the rows that the other view's model is sure of, under that model's labels."""
+    out = []
+    for pupil, view in enumerate(views):
+        margin = models[1 - pupil].margin(views[1 - pupil])
+        sure = np.maximum(sigmoid(margin), sigmoid(-margin)) >= SURE
+        out.append(Sums.of(pupils[pupil], view[sure], (margin[sure] > 0).astype(int)))
+    return out
+
+
+def co_train(views: list[np.ndarray], labels: np.ndarray, pool: DataFrame, rounds: int = ROUNDS) -> list[Linear]:
+    """Both views' classifiers: each round, all rows of the pool that one is sure of are examples for the other, under its labels.
 
-    Every fifth labelled row is held out for the calibration. With one class only, scores are that class's."""
+    The examples with a label and those of the pool weigh alike in sum. Every fifth labelled row is held out for the
+    calibration. With one class only, scores are that class's."""
     fold = np.arange(len(labels)) % 5 == 4 if len(labels) >= 20 else np.zeros(len(labels), bool)
     known = [(v[~fold], labels[~fold]) for v in views]
-    models = [fit(*k) for k in known]
-    taken = [np.zeros(len(pools[0]), bool) for _ in views]
-    for r in range(rounds):
-        most = 200 * (r + 1)
-        for teacher in (0, 1):
-            pupil = 1 - teacher
-            if not len(pools[0]):
-                continue
-            p = sigmoid(models[teacher].margin(pools[teacher]))
-            for label, certain in ((1, p), (0, 1 - p)):
-                order = np.argsort(-certain, kind="stable")
-                new = [i for i in order[: 2 * most] if certain[i] >= sure and not taken[pupil][i]][:most]
-                taken[pupil][new] = True
-                known[pupil] = (np.concatenate([known[pupil][0], pools[pupil][new]]), np.append(known[pupil][1], np.full(len(new), label)))
-        models = [fit(*k) for k in known]
+    ends = np.cumsum([v.shape[1] for v in views])
+    moments = lambda parts: np.concatenate([[len(parts[0])], *[v.sum(0, dtype=float) for v in parts], *[np.square(v, dtype=float).sum(0) for v in parts]])
+    every = _summed(pool, moments)
+    total = moments([v for v, _ in known]) + (0 if every is None else every)
+    mean, square = np.split(total[1:] / total[0], 2)
+    scale = np.sqrt(np.maximum(square - mean**2, 0)) + 1e-3
+    models = [fit(*k, *m) for k, *m in zip(known, np.split(mean, ends[:1]), np.split(scale, ends[:1]), strict=True)]
+    cuts = [ends[0] + 1]
+
+    def at(flat: np.ndarray) -> list[Linear]:
+        return [replace(m, weights=w[:-1], bias=float(w[-1])) for m, w in zip(models, np.split(flat, cuts), strict=True)]
+
+    for _ in range(rounds if every is not None else 0):
+        teachers = models
+
+        def value(flat: np.ndarray) -> tuple[float, np.ndarray]:
+            pupils = at(flat)
+            flown = _summed(pool, lambda parts: np.concatenate([t.packed() for t in taught(teachers, pupils, parts)]))
+            loss, slope = 0.0, []
+            for pupil, (x, y), sums in zip(pupils, known, np.split(flown, [2 * ends[0] + 6]), strict=True):
+                pseudo = Sums.unpacked(sums)
+                shares = [(1.0, Sums.of(pupil, x, y))] if not pseudo.number.any() else [(0.5, Sums.of(pupil, x, y)), (0.5, pseudo)]
+                loss += sum(s * b.balanced()[0] for s, b in shares) + RIDGE / 2 * (pupil.weights @ pupil.weights)
+                slope.append(sum(s * b.balanced()[1] for s, b in shares) + RIDGE * np.append(pupil.weights, 0.0))
+            return loss, np.concatenate(slope)
+
+        models = at(descend(value, np.concatenate([np.append(m.weights, m.bias) for m in models]), PASSES))
     held = fold if fold.any() and len(set(labels[fold])) == 2 else np.ones(len(labels), bool)
     return [calibrated(m, v[held], labels[held]) for m, v in zip(models, views, strict=True)]
 
@@ -152,25 +261,31 @@ def co_train(views: list[np.ndarray], labels: np.ndarray, pools: list[np.ndarray
 _VIEWS = "content binary, metadata binary"
 
 
+#: Numbers of each view.
+WIDTH = {"content": PAIRS + 3, "metadata": 2 * NAMES + 9}
+
+
 def _with_views(rows: DataFrame, extra: list[tuple[str, pa.DataType]], ddl: str) -> DataFrame:
+    """The extra columns and both views as bytes, in half precision."""
     schema = pa.schema([*extra, ("content", pa.binary()), ("metadata", pa.binary())])
 
     def work(batch: pa.RecordBatch) -> dict:
         raw = [t.encode("utf-8") for t in batch["text"].to_pylist()]
         tags = zip(raw, batch["lang"].to_pylist(), batch["source"].to_pylist(), strict=True)
-        return {name: batch[name] for name, _ in extra} | {"content": [content_view(t).tobytes() for t in raw], "metadata": [metadata_view(*x).tobytes() for x in tags]}
+        return {name: batch[name] for name, _ in extra} | {"content": [content_view(t).astype(np.float16).tobytes() for t in raw], "metadata": [metadata_view(*x).astype(np.float16).tobytes() for x in tags]}
 
-    return rows.mapInArrow(common.by_chunks(lambda: work, schema), f"{ddl}, {_VIEWS}")
+    return rows.mapInArrow(common.by_chunks(lambda: work, schema), ", ".join(filter(None, (ddl, _VIEWS))))
 
 
 def _rows(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"), F.col("lang").cast("string").alias("lang"), F.col("source").cast("string").alias("source"))
 
 
-def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabelled: int = UNLABELLED, rounds: int = ROUNDS) -> list[Linear] | None:
-    """The two classifiers, fitted on at most `labelled` rows with a label and `unlabelled` others, chosen by a hash of doc_id.
+def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabelled: int | None = None, rounds: int = ROUNDS) -> list[Linear] | None:
+    """The two classifiers, fitted on at most `labelled` rows with a label, chosen by a hash of doc_id, and on all other rows.
 
-    Only the samples' feature vectors reach the driver. None if no document has a label."""
+    With `unlabelled`, only so many other doc_ids are used. The labelled sample's feature vectors reach the driver; the other
+    rows' stay on the executors' disks and come back as sums. None if no document has a label."""
     draw = F.xxhash64(F.lit(7), "doc_id")
     given = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("quality").cast("int").alias("label"))
     rows = _rows(docs)
@@ -179,12 +294,16 @@ def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabell
     known = known.drop_duplicates("doc_id").sort_values("doc_id").reset_index(drop=True)
     if not len(known):
         return None
-    ids = rows.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64(F.lit(8), "doc_id"), "doc_id").limit(unlabelled)
-    pool = _with_views(rows.join(F.broadcast(ids), "doc_id"), [("doc_id", pa.int64())], "doc_id long").toPandas().drop_duplicates("doc_id")
-    pool = pool[~pool["doc_id"].isin(known["doc_id"])].sort_values("doc_id")
-    width = {"content": PAIRS + 3, "metadata": 2 * NAMES + 9}
-    stack = lambda frame, name: np.frombuffer(b"".join(map(bytes, frame[name])), np.float32).reshape(-1, width[name])
-    return co_train([stack(known, v) for v in width], known["label"].to_numpy(float), [stack(pool, v) for v in width], rounds)
+    others = rows.join(F.broadcast(some.select("doc_id")), "doc_id", "left_anti")
+    if unlabelled is not None:
+        ids = others.select("doc_id").where("doc_id is not null").distinct().orderBy(F.xxhash64(F.lit(8), "doc_id"), "doc_id").limit(unlabelled)
+        others = others.join(F.broadcast(ids), "doc_id", "left_semi")
+    views = [np.frombuffer(b"".join(map(bytes, known[v])), np.float16).reshape(-1, n).astype(np.float32) for v, n in WIDTH.items()]
+    pool = _with_views(others, [], "").persist(StorageLevel.DISK_ONLY)
+    try:
+        return co_train(views, known["label"].to_numpy(float), pool, rounds)
+    finally:
+        pool.unpersist(blocking=True)
 
 
 def scorer(models: list[Linear] | None):
