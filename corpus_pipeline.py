@@ -20,13 +20,15 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The row that stays of each group of equal texts; of rows that repeat in doc_id and text, one. Rows without doc_id stay."""
-    return _kept(docs, exact_dedup.membership(docs))
+    """The row that stays of each group of equal texts, one also where rows repeat or have no doc_id."""
+    return exact_dedup.survivors(docs)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """The document with the smallest doc_id of each near-duplicate group (five words, similarity 0.8)."""
-    return _kept(docs, near_dedup.groups(docs, width=5, percent=80))
+    """The document with the smallest doc_id of each near-duplicate group (five words, similarity 0.8), in one row.
+
+    Rows without doc_id stay."""
+    return _kept(docs, common.cut(near_dedup.members_of(docs, width=5, percent=80)))
 
 
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -40,9 +42,20 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def _kept(docs: DataFrame, members: DataFrame) -> DataFrame:
-    """The rows of docs that members keeps, one for each kept doc_id; the dropped ids are the smaller side of the join."""
-    dropped = members.where("not kept").select(F.col("doc_id").alias("__dropped")).distinct()
-    return docs.join(dropped, docs["doc_id"] == F.col("__dropped"), "left_anti")
+    """The rows of docs that members keeps, by row_key; where several rows of one group carry its doc_id, the smallest of them.
+
+    Dropped and doubled rows are the smaller side of the join."""
+    # Texts without words are no group; their rows meet only where they repeat.
+    group = F.coalesce(F.col("cluster").cast("string"), F.concat(F.lit("="), "row_key")).alias("__group")
+    staying = members.where("kept and row_key <> ''").select("row_key", group)
+    doubled = staying.groupBy("__group").agg(F.count("*").alias("n")).where("n > 1").select("__group")
+    doubled = staying.join(doubled, "__group").select("row_key", "__group").distinct()
+    dropped = members.where("not kept").select("row_key", F.lit(None).cast("string").alias("__group")).distinct()
+    marked = common.cut(dropped.union(doubled).withColumnRenamed("row_key", "__key"))
+    rows = docs.withColumn("__key", near_dedup.row_key())
+    whole = rows.join(marked.select("__key"), "__key", "left_anti").select(*docs.columns)
+    one = rows.join(marked.where("__group is not null"), "__key").groupBy("__group").agg(F.min(F.struct(*docs.columns)).alias("__row")).select("__row.*")
+    return whole.union(one)
 
 
 STAGES = [("quality", keep_quality), ("exact_dedup", drop_exact_copies), ("near_dedup", drop_near_copies), ("mix", mix_sources), ("encode", encode)]

@@ -338,3 +338,32 @@ def test_pipeline(spark, sf_dir):
             assert 0 < docs.count() <= before
             before = docs.count()
     assert corpus_pipeline.run(spark, sf_dir).count() > 0
+
+
+def test_pipeline_drops_rows_not_ids(spark):
+    import corpus_pipeline
+
+    rng = np.random.default_rng(9)
+    a, b, c, d = (" ".join(f"w{x}" for x in rng.integers(0, 5000, 60)) for _ in range(4))
+    near = "other " + a.split(" ", 1)[1]
+    rows = [(1, a), (2, a), (2, b), (3, c), (3, c), (3, c), (4, d), (None, d), (None, "no id"), (None, "no id"), (5, near), (5, "all of its own"), (6, "."), (7, None), (8, "")]
+    docs = spark.createDataFrame([(i, t, "en", "s", 1) for i, t in rows], "doc_id long, text string, lang string, source string, n_chars long").repartition(3)
+    key = lambda df: sorted(((r.doc_id, r.text) for r in df.collect()), key=repr)
+    exact = corpus_pipeline.drop_exact_copies(spark, docs, "")
+    assert exact.columns == docs.columns
+    stay = [(1, a), (2, b), (3, c), (4, d), (None, "no id"), (5, near), (5, "all of its own"), (6, "."), (7, None)]
+    assert key(exact) == sorted(stay, key=repr)
+    assert key(corpus_pipeline.drop_near_copies(spark, exact, "")) == sorted((x for x in stay if x != (5, near)), key=repr)
+    # Near deduplication alone: repeats of a kept row, and of a text without words, become one; rows without doc_id stay.
+    direct = [(1, a), (2, b), (3, c), (4, d), (None, d), (None, "no id"), (None, "no id"), (5, "all of its own"), (6, "."), (7, None), (8, "")]
+    assert key(corpus_pipeline.drop_near_copies(spark, docs, "")) == sorted(direct, key=repr)
+    twice = spark.createDataFrame([(1, a), (1, near), (1, b), (1, " "), (1, " ")], "doc_id long, text string")
+    assert Counter(t for _, t in key(corpus_pipeline.drop_near_copies(spark, twice, ""))) == Counter([min(a, near), b, " "])
+
+
+def test_near_dedup_of_a_doc_id_with_two_texts(spark):
+    rng = np.random.default_rng(10)
+    a, b, c = (" ".join(f"w{x}" for x in rng.integers(0, 5000, 60)) for _ in range(3))
+    rows = [(4, a), (4, b), (4, c)] + [(10 + k, f"x{k} " + t.split(" ", 1)[1]) for k, t in enumerate((a, b, c))] + [(2, b)]
+    found = {r.doc_id: r.component_id for r in near_dedup.groups(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.doc_id != 4}
+    assert found == {10: 4, 11: 2, 12: 4, 2: 2}

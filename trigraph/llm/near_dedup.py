@@ -49,7 +49,7 @@ def set_digest(shingles: np.ndarray) -> bytes | None:
 
 
 def signatures(docs: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, digest of the shingle set, signature (32-bit minima) of whole texts.
+    """doc_id, row_key, n_shingles, digest of the shingle set, signature (32-bit minima) of whole texts.
 
     One narrow pass. A text without words has no digest, so that it is linked with nothing."""
 
@@ -66,10 +66,16 @@ def signatures(docs: DataFrame, width: int) -> DataFrame:
                 scrambled ^= scrambled >> np.uint64(32)
                 scrambled *= _SEEDS[2 * k + 1]
                 signature[full, k] = np.minimum.reduceat(scrambled >> np.uint64(32), begins).astype(np.uint32)
-        return {"doc_id": batch["doc_id"], "n_shingles": sizes, "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in signature]}
+        return {"doc_id": batch["doc_id"], "row_key": batch["row_key"], "n_shingles": sizes, "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in signature]}
 
-    schema = pa.schema([("doc_id", pa.int64()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary())])
-    return _texts(docs).mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, n_shingles long, digest binary, signature binary")
+    schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.string()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary())])
+    return _texts(docs).withColumn("row_key", row_key()).mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, row_key string, n_shingles long, digest binary, signature binary")
+
+
+def row_key():
+    """One key for the rows that repeat in doc_id and text; empty for rows without doc_id."""
+    one = F.sha2(F.concat_ws("/", F.col("doc_id").cast("long").cast("string"), common.whole_text()), 256)
+    return F.coalesce(F.when(F.col("doc_id").isNotNull(), one), F.lit(""))
 
 
 def _texts(docs: DataFrame) -> DataFrame:
@@ -86,7 +92,8 @@ def sketch(shingles: np.ndarray) -> bytes:
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, shingles (sorted 64-bit hashes), sketch of the documents in wanted (doc_id, digest)."""
+    """doc_id, n_shingles, shingles (sorted 64-bit hashes), sketch of the classes in wanted (doc_id, rep, digest): the texts of
+    the document rep that have that digest."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -97,7 +104,8 @@ def full_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
                 columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array([sketch(s) for s in sets], pa.binary())]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "shingles", "sketch"]).filter(same)
 
-    return _texts(docs).join(wanted, "doc_id").select("doc_id", "text", "digest").mapInArrow(run, "doc_id long, n_shingles long, shingles binary, sketch binary").dropDuplicates(["doc_id"])
+    texts = _texts(docs).withColumnRenamed("doc_id", "rep")
+    return texts.join(wanted, "rep").select("doc_id", "text", "digest").mapInArrow(run, "doc_id long, n_shingles long, shingles binary, sketch binary").dropDuplicates(["doc_id"])
 
 
 def postings(classes: DataFrame) -> DataFrame:
@@ -228,16 +236,24 @@ def groups(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     Texts with A-Z lower-cased are sets of their distinct width-word shingles (all words as one if fewer). Sets are linked
     when 100 * common >= percent * union, confirmed on the full sets; component_id is the smallest doc_id reachable, kept
     marks it. Null and empty texts and those without words have an empty set and stand alone. Rows that repeat in doc_id
-    share its component. Rows without doc_id stand alone with a null component and are kept. Other columns are ignored; an
-    empty table gives no rows."""
+    and text share a component, a doc_id's different texts each have their own. Rows without doc_id stand alone with a null
+    component and are kept. Other columns are ignored; an empty table gives no rows."""
+    return members_of(docs, width, percent).select("doc_id", "n_shingles", "component_id", "kept")
+
+
+def members_of(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+    """groups() with each row's row_key and cluster, a number of its group; null for rows that stand alone by contract.
+
+    Classes are numbered by 64 bits of their set's digest, as shingles are."""
     rows = common.cut(signatures(docs, width))
     least = least_matches(percent / 100)
-    heads_of = rows.where("digest is not null and doc_id is not null").groupBy("digest").agg(F.min("doc_id").alias("rep"))
-    first = rows.join(heads_of.select(F.col("digest").alias("of"), "rep"), (F.col("digest") == F.col("of")) & (F.col("doc_id") == F.col("rep"))).select("doc_id", "digest", "signature")
-    classes = first.groupBy("doc_id").agg(F.min(F.struct("digest", "signature")).alias("own")).select("doc_id", "own.digest", "own.signature")
+    node = F.conv(F.substring(F.hex("digest"), 1, 16), 16, -10).cast("long")
+    with_id = rows.where("digest is not null and doc_id is not null")
+    heads_of = with_id.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature")).withColumn("doc_id", node)
+    classes = heads_of.select("doc_id", "rep", "digest", "signature")
     posted = common.cut(prefix_postings(classes, least))
     involved = posted.select("doc_id").distinct()
-    sets = common.cut(full_sets(docs, classes.select("doc_id", "digest").join(involved, "doc_id", "left_semi"), width))
+    sets = common.cut(full_sets(docs, classes.select("doc_id", "rep", "digest").join(involved, "doc_id", "left_semi"), width))
     tested = sets.select("doc_id", "n_shingles", "sketch")
 
     def linked(pairs: DataFrame) -> DataFrame:
@@ -257,9 +273,12 @@ def groups(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     full = members.join(tested.join(own, "doc_id"), "doc_id")
     crossing = common.cut(confirmed(across(full, percent), sets, percent))
     labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
-    reps = heads_of.join(labels, heads_of["rep"] == labels["node"], "left").select(F.col("digest").alias("of"), F.coalesce("component", "rep").alias("component_id"))
-    named = rows.select("doc_id", "n_shingles", "digest").join(reps, F.col("digest") == F.col("of"), "left").select("doc_id", "n_shingles", F.when(F.col("digest").isNull(), F.col("doc_id")).otherwise(F.col("component_id")).alias("component_id"))
-    return named.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.col("component_id")).alias("component_id"), F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True)).alias("kept"))
+    named = heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster"))
+    least_of = named.groupBy("cluster").agg(F.min("rep").alias("component_id"))
+    reps = named.select(F.col("digest").alias("of"), "cluster").join(least_of, "cluster")
+    found = rows.select("doc_id", "row_key", "n_shingles", "digest").join(reps, (F.col("digest") == F.col("of")) & F.col("doc_id").isNotNull(), "left")
+    component = F.when(F.col("digest").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
+    return found.select("doc_id", "row_key", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"), "cluster")
 
 
 def op7_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
