@@ -123,6 +123,22 @@ def test_html(spark):
     assert html_extract.extract(spark.createDataFrame([], "page_id long, url string, html string")).collect() == []
 
 
+@pytest.mark.parametrize("outer", ["article", "div class=post", "main"])
+def test_article_with_inner_containers(outer):
+    t = lambda word, n: (word + " ") * n
+    inner = {
+        "div": f"<div class=body><p>{t('body', 200)}</p></div>",
+        "sections": f"<section class=s><p>{t('one', 75)}</p></section><section class=s><p>{t('two', 75)}</p></section>",
+        "table": "<table>" + f"<tr><td>{t('cell', 20)}</td><td>{t('next', 20)}</td></tr>" * 9 + "</table>",
+    }
+    for name, part in inner.items():
+        source = f"<html><body><div class=wrap><nav>menu</nav><{outer}><h1>Title</h1><p>{t('lead', 20)}</p>{part}<p>last words</p></{outer.split()[0]}><div class=other>{t('else', 8)}</div></div></body></html>"
+        page = html_extract.Page(source)
+        text = page.text(page.best()[0])
+        assert text.startswith("Title\nlead") and text.endswith("last words") and "else" not in text, name
+        assert html_extract.Page(source, measure=True).best()[0] == page.best()[0]
+
+
 def test_given_pages(spark, sf_dir):
     import html
 

@@ -76,6 +76,7 @@ class Page:
         self.blocks: list[tuple[str, int, int]] = []  # text, number of the container, characters within links
         self.paths: list[str] = [""]
         self.parents: list[int] = [-1]
+        self.tags: list[str] = [""]
         self._words: list[str] = []
         self._links = 0
         self._read(source)
@@ -137,6 +138,7 @@ class Page:
             if tag in CONTAINERS:
                 self.paths.append(path)
                 self.parents.append(container)
+                self.tags.append(tag)
                 container = len(self.paths) - 1
             links += tag == "a"
             stack.append((tag, path, container, dropped))
@@ -144,19 +146,21 @@ class Page:
             self._words.append(source[at:])
         self._flush(container, dropped)
 
-    def scores(self) -> dict[str, float]:
-        """For each container path: its own text, and half of what the containers just within hold, links subtracted."""
-        own = [0.0] * len(self.paths)
+    def _sums(self, share: float) -> dict[str, float]:
+        """For each container path: its own text, and that share of what the containers just within hold, links subtracted."""
+        total = [0.0] * len(self.paths)
         for text, container, linked in self.blocks:
-            own[container] += max(0, len(text) - 2 * linked)
-        total = own[:]
-        for k in range(len(own) - 1, 0, -1):
-            total[self.parents[k]] += 0.5 * total[k]
+            total[container] += max(0, len(text) - 2 * linked)
+        for k in range(len(total) - 1, 0, -1):
+            total[self.parents[k]] += share * total[k]
         out: dict[str, float] = {}
         for path, score in zip(self.paths, total, strict=True):
             out[path] = out.get(path, 0.0) + score
         return out
 
+    def scores(self) -> dict[str, float]:
+        return self._sums(0.5)
+
     def text(self, path: str | None) -> str | None:
         """The blocks within all containers of that path, joined by line feeds; None if the page has no such container."""
         inside = [False] * len(self.paths)
@@ -167,7 +171,19 @@ class Page:
         return "\n".join(text for text, container, _ in self.blocks if inside[container])
 
     def best(self) -> tuple[str, float]:
-        return max(((p, s) for p, s in self.scores().items()), key=lambda x: (x[1], x[0]))
+        """The path of the main text, and how much it holds.
+
+        The densest path by scores() may be a part of the article only (its sections, its table). So the outermost container
+        around it wins that is an article or holds text of its own, a fiftieth of what is within at least; the body never does."""
+        won = max(((p, s) for p, s in self.scores().items()), key=lambda x: (x[1], x[0]))[0]
+        own, held = self._sums(0.0), self._sums(1.0)
+        k = self.parents[self.paths.index(won)]
+        while k > 0 and self.tags[k] != "body":
+            path = self.paths[k]
+            if self.tags[k] == "article" or own[path] > 0 and 50 * own[path] >= held[won]:
+                won = path
+            k = self.parents[k]
+        return won, held[won]
 
 
 def host_of(url):
