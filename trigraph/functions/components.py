@@ -4,32 +4,64 @@ from __future__ import annotations
 
 import tempfile
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: A key with more than one row in so many is hot: there are fewer than that many of them, whatever the input.
+HOT = 500
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Cuts the lineage with a reliable checkpoint; uses the session's folder, a temporary one only where none is set."""
-    context = df.sparkSession.sparkContext
+
+def checkpoint_folder(spark: SparkSession) -> str:
+    """The session's shared folder for checkpoints. A temporary one is made only for a local master, where one machine is all."""
+    context = spark.sparkContext
     if not context.getCheckpointDir():
-        context.setCheckpointDir(df.sparkSession.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="trigraph-"))
+        given = spark.conf.get("spark.checkpoint.dir", None)
+        if not given and not context.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        context.setCheckpointDir(given or tempfile.mkdtemp(prefix="trigraph-"))
+    return context.getCheckpointDir()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Cuts the lineage with a reliable checkpoint in checkpoint_folder()."""
+    checkpoint_folder(df.sparkSession)
     return df.checkpoint()
 
 
+def hot_keys(rows: DataFrame, key: str, least: int = 256) -> list:
+    """The values of the key that more than `least` rows, and more than one in HOT of all, carry: fewer than HOT values."""
+    most = max(least, rows.count() // HOT)
+    counts = rows.where(F.col(key).isNotNull()).groupBy(key).agg(F.count("*").alias("n")).where(F.col("n") > most)
+    return [r[0] for r in counts.select(key).collect()]
+
+
+def look_up(rows: DataFrame, key: str, table: DataFrame, at: str, hot: list, how: str = "inner") -> DataFrame:
+    """rows joined to table, which has one row for each value of `at`, where rows' key may be hot.
+
+    The table's rows of the hot values (see hot_keys()) are broadcast, fewer than HOT; the others are joined as usual, so that
+    no task gets the rows of a hot key together."""
+    if not hot:
+        return rows.join(table, F.col(key) == F.col(at), how)
+    often, rest = F.col(key).isin(hot), F.coalesce(~F.col(key).isin(hot), F.lit(True))
+    few = F.broadcast(table.where(F.col(at).isin(hot)))
+    return rows.where(often).join(few, F.col(key) == F.col(at), how).unionByName(rows.where(rest).join(table.where(~F.col(at).isin(hot)), F.col(key) == F.col(at), how))
+
+
 def connected_components(edges: DataFrame, left: str = "u", right: str = "v") -> DataFrame:
     """node, component (its smallest node) for every node with an edge to another one.
 
     Each round a node takes the smallest label among itself and its neighbours, then the label of its label; labels of a
-    star settle in one round, of a path in a logarithmic number. Hubs are harmless: minima combine before the shuffle.
-    Null ends and loops are ignored."""
+    star settle in one round, of a path in a logarithmic number. Hubs are harmless: minima combine before the shuffle, and
+    labels that many rows ask for are broadcast (look_up()). Null ends and loops are ignored."""
     both = edges.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a <> b")
     both = checkpointed(both.union(both.select("b", "a")).distinct())
+    hubs = hot_keys(both, "b")
     labels = checkpointed(both.groupBy("a").agg(F.min("b").alias("least")).select(F.col("a").alias("node"), F.least("a", "least").alias("component")))
     while True:
-        heard = both.join(labels, both["b"] == labels["node"]).groupBy("a").agg(F.min("component").alias("heard"))
-        nearer = labels.join(heard, labels["node"] == heard["a"]).select("node", F.col("component").alias("was"), F.least("component", "heard").alias("now"))
+        heard = look_up(both, "b", labels, "node", hubs).groupBy("a").agg(F.min("component").alias("heard"))
+        nearer = checkpointed(labels.join(heard, labels["node"] == heard["a"]).select("node", F.col("component").alias("was"), F.least("component", "heard").alias("now")))
         jump = nearer.select(F.col("node").alias("at"), F.col("now").alias("further"))
-        new = checkpointed(nearer.join(jump, nearer["now"] == jump["at"], "left").select("node", "was", F.least("now", F.coalesce("further", "now")).alias("component")))
+        new = checkpointed(look_up(nearer, "now", jump, "at", hot_keys(nearer, "now"), "left").select("node", "was", F.least("now", F.coalesce("further", "now")).alias("component")))
         labels = new.select("node", "component")
         if new.where("was <> component").isEmpty():
             return labels
