@@ -70,7 +70,8 @@ def test_trie_against_the_library(library):
 
 
 def test_caches_may_be_forgotten(monkeypatch, library):
-    monkeypatch.setattr(bpe_codec, "REMEMBERED", 60)
+    monkeypatch.setattr(common, "MEMO_BYTES", 9_000)
+    monkeypatch.setattr(common, "MEMO_WORD", 5)
     monkeypatch.setattr(bpe_codec, "PAIRS", 50)
     own = bpe_codec.Codec(wordbpe.default_path())
     for k in range(40):
@@ -79,6 +80,15 @@ def test_caches_may_be_forgotten(monkeypatch, library):
         assert own.encode([text])[0] == struct.pack(f"<{len(ids)}I", *ids)
 
 
+def flat_likeness(one, other):
+    """The likeness from the multisets of all pieces, or words, without a look at the tree."""
+    if one == other:
+        return 1.0
+    a, b = merkle.Tree.of(one), merkle.Tree.of(other)
+    x, y = (Counter(t[0].tolist()) for t in ((a.words, b.words) if a.words and b.words else (a.pieces, b.pieces)))
+    return (x & y).total() / (x | y).total() if x and y else 0.0
+
+
 def test_merkle(spark, docs, empty):
     order = sorted(((i, t) for i, t in texts(docs) if i is not None), key=lambda x: (-x[0], x[1])) + [(None, "no id")]
     found = defaultdict(list)
@@ -88,8 +98,8 @@ def test_merkle(spark, docs, empty):
         following = order[(k + 1) % len(order)][1]
         changed = merkle.edited(t, following)
         r = next(x for x in found[i] if x.edited_sha256 == hashlib.sha256(changed.encode()).hexdigest())
-        assert r.n_chars == len(t) and r.fingerprint == str(merkle.Tree(t)) and r.edited_fingerprint == str(merkle.Tree(changed))
-        assert r.near_edited == pytest.approx(merkle.likeness(r.fingerprint, r.edited_fingerprint)) and 0 <= r.near_next <= 1
+        assert r.n_chars == len(t) and r.fingerprint == str(merkle.Tree.of(t)) and r.edited_fingerprint == str(merkle.Tree.of(changed)) and str(merkle.Tree.parse(r.fingerprint)) == r.fingerprint
+        assert r.near_edited == pytest.approx(flat_likeness(t, changed)) and r.near_next == pytest.approx(flat_likeness(t, following))
     assert sum(map(len, found.values())) == len(order) and merkle.compare_with_next(empty).collect() == []
     small, n = merkle.with_next(docs, rows_each=3)
     assert n > 2 and small.where("not ahead").count() == len(order) and small.where("ahead").count() >= n
@@ -97,12 +107,12 @@ def test_merkle(spark, docs, empty):
 
 def test_merkle_locates_edits():
     lines = [f"paragraph {k} has some words of its own {k * k}\n" for k in range(60)]
-    one = merkle.Tree("".join(lines))
+    one = merkle.Tree.of("".join(lines))
     lines[17] = "something else\n"
-    other = merkle.Tree("".join(lines))
+    other = merkle.Tree.of("".join(lines))
     assert [n for _, n in merkle.edits(str(one), str(other))] == [17] and merkle.edits(str(one), str(one)) == []
     assert 0.9 < merkle.likeness(str(one), str(other)) < 1 and merkle.likeness(str(one), str(one)) == 1
-    assert len({str(merkle.Tree(x)) for x in ("a", "a\n", "\na", "a\n\n", "", "\n", "a\r\n", "a\r")}) == 8
+    assert len({str(merkle.Tree.of(x)) for x in ("a", "a\n", "\na", "a\n\n", "", "\n", "a\r\n", "a\r")}) == 8
 
 
 PAGE = """<!DOCTYPE html><html><head><title>T</title><script>var a="<p>no</p>";</script></head><body>
@@ -151,21 +161,25 @@ def test_given_pages(spark, sf_dir):
 
 def test_sharding(spark, docs, empty, sf_dir, tmp_path):
     for df, size in ((docs, 1 << 10), (common.table(spark, sf_dir, "documents"), 1 << 16)):
-        rows = sharding.shuffled(df, 16, bucket_bytes=size).collect()
+        done = sharding.shuffled(df, 16, bucket_bytes=size)
+        assert done.columns[: len(df.columns)] == df.columns
+        shard, slot = done.columns[-2:]
+        rows = done.collect()
         slots = defaultdict(list)
         for r in rows:
-            slots[r.shard].append(r.slot)
+            slots[r[shard]].append(r[slot])
         assert len(rows) == df.count() and max(map(len, slots.values())) - min([len(x) for x in slots.values()] + [0] * (len(slots) < 16)) <= 1
         assert all(sorted(x) == list(range(len(x))) for x in slots.values())
         again = sharding.shuffled(df.repartition(5), 16, bucket_bytes=size).collect()
-        key = lambda r: (r.doc_id is None, r.doc_id, r.text or "", r.shard, r.slot)
+        key = lambda r: (r.doc_id is None, r.doc_id, r.text or "", r[shard], r[slot])
         assert [key(r) for r in sorted(rows, key=key)] == [key(r) for r in sorted(again, key=key)]
     got = {r.doc_id: r for r in sharding.op6_external_shuffle(spark, sf_dir).collect()}
     for i, t in texts(common.table(spark, sf_dir, "documents")):
         assert (got[i].size, got[i].text_crc32, got[i].law, got[i].grown_shard) == (len(t.encode()) + 1, zlib.crc32(t.encode()), "rows", None)
     assert sharding.shuffled(empty).collect() == []
     sharding.write_shards(common.table(spark, sf_dir, "documents"), str(tmp_path / "shards"), 4)
-    assert spark.read.parquet(str(tmp_path / "shards")).groupBy("shard").count().count() == 4
+    written = sorted((r.shard, r.slot, r.doc_id) for r in spark.read.parquet(str(tmp_path / "shards")).collect())
+    assert written == sorted((r.shard, r.slot, r.doc_id) for r in sharding.shuffled(common.table(spark, sf_dir, "documents"), 4).collect())
 
 
 def components(rows, width, percent):
@@ -245,11 +259,51 @@ def test_exact_dedup_oracle(spark, sf_dir):
     assert sorted(map(tuple, ours.select(*names).collect())) == sorted(found.fetchall())
 
 
-def test_targets():
-    assert mixing.targets([100, 100, 100], [5, 2, 1], 3, 300) == pytest.approx([187.5, 75, 37.5])
-    assert mixing.targets([10, 1000, 1000], [5, 2, 1], 3, 2010) == pytest.approx([30, 1320, 660])
-    assert mixing.targets([10, 20], [5, 2], 3, 300) == pytest.approx([30, 60])
-    assert mixing.targets([], [], 3, 0).tolist() == []
+def shared_out(sizes, weights, most, total):
+    """Targets by bisection on the level of the water."""
+    low, high = 0.0, 1e18
+    for _ in range(300):
+        level = (low + high) / 2
+        low, high = (level, high) if sum(min(most * z, level * w) for z, w in zip(sizes, weights, strict=True)) < total else (low, level)
+    return [min(most * z, high * w) for z, w in zip(sizes, weights, strict=True)]
+
+
+@pytest.mark.parametrize("sizes", [[100, 100, 100], [10, 1000, 1000], [10, 20, 0, 7, 900, 3, 3, 3, 5000], [5], [0, 0], []])
+def test_targets(spark, sizes):
+    names = [None if k == len(sizes) - 1 else chr(0x61 + 7 * k) + "é" * (k % 2) for k in range(len(sizes))]
+    compact = spark.createDataFrame([(n, z, 1) for n, z in zip(names, sizes, strict=True)], "source string, size long, n long")
+    found, many = mixing.sources(compact, (5, 2, 1), 3, 1.0)
+    rows = sorted(found.collect(), key=lambda r: r.number)
+    assert [r.key for r in rows] == names and many >= len(sizes)
+    assert [r.target for r in rows] == pytest.approx(shared_out(sizes, [(5, 2, 1)[k % 3] for k in range(len(sizes))], 3, sum(sizes)), rel=1e-9)
+
+
+def test_tilts_by_bisection(spark):
+    rng = np.random.default_rng(3)
+    counts = [(k, int(z), int(rng.integers(1, 9))) for k in range(4) for z in np.unique(rng.integers(0, 400, 60))]
+    size = [sum(z * n for i, z, n in counts if i == k) for k in range(4)]
+    aims = [(k, size[k], size[k] * f, 90.0) for k, f in enumerate((0.2, 1.0, 2.5, 3.0))]
+    found = mixing.tilts(spark.createDataFrame(counts, "number int, size long, n long"), spark.createDataFrame(aims, "number int, source_size long, target double, mean double"), True, 3)
+    for r in found.collect():
+        if r.number == 3:
+            assert r.tilt == 1e6
+            continue
+        words = lambda t: sum(z * n * min(3, np.exp(min(50, t * z / 90.0))) for i, z, n in counts if i == r.number)
+        low, high = -50.0, 50.0
+        for _ in range(200):
+            low, high = ((low + high) / 2, high) if words((low + high) / 2) < r.target else (low, (low + high) / 2)
+        assert words(r.tilt) == pytest.approx(r.target, rel=1e-5) and r.tilt == pytest.approx(low, abs=1e-3)
+
+
+def test_mixing_reruns_and_names(spark):
+    rng = np.random.default_rng(4)
+    names = ["target", "number", "mean", "blocks", "tilt", "source_size", "__key", "Size", "mix_rate", "of_tilt", "key"]
+    rows = [(None, " ".join(["w"] * int(n)), f"s{k % 3}", *range(len(names))) for k, n in enumerate(rng.integers(1, 30, 400))]
+    df = spark.createDataFrame(rows, "doc_id long, text string, source string, " + ", ".join(f"`{n}` int" for n in names))
+    runs = [Counter((len(r.text), r.source) for r in mixing.mix(df.repartition(n)).collect()) for n in (1, 3, 7)]
+    assert runs[0] == runs[1] == runs[2] and mixing.mix(df).columns == df.columns
+    exact = [Counter(map(tuple, mixing.copies_of(df.repartition(n)).collect())) for n in (2, 5)]
+    assert exact[0] == exact[1]
 
 
 def test_mixing(spark, docs, empty, sf_dir):
@@ -263,7 +317,7 @@ def test_mixing(spark, docs, empty, sf_dir):
         target[source[r.doc_id]] = r.target
         assert r.taken <= 3 * r.size and (r.size == 0 or r.taken % r.size == 0)
     order = sorted(size, key=str.encode)
-    assert [target[s] for s in order] == pytest.approx(mixing.targets([size[s] for s in order], [(5, 2, 1)[k % 3] for k in range(len(order))], 3, sum(size.values())).tolist())
+    assert [target[s] for s in order] == pytest.approx(shared_out([size[s] for s in order], [(5, 2, 1)[k % 3] for k in range(len(order))], 3, sum(size.values())))
     for s in order:
         assert taken[s] == pytest.approx(target[s], rel=0.03, abs=60)
     awkward = mixing.copies_of(docs).collect()
@@ -284,14 +338,14 @@ def test_rounding():
 def test_quality(spark, docs, empty):
     tables = {n: common.table(spark, "/root/testdata/sf0.1", n) for n in ("documents", "labels")}
     held = F.pmod("doc_id", F.lit(4)) == 0
-    scored = quality.classify(tables["documents"].where(held), tables["labels"]).join(tables["labels"], "doc_id").select("__score", "quality").toPandas()
+    scored = quality.classify(tables["documents"].where(held), tables["labels"]).join(tables["labels"], "doc_id").select(F.col("quality_score").alias("s"), "quality").toPandas()
     model = quality.train(tables["documents"], tables["labels"].where(~held), labelled=2000, unlabelled=1500)
-    fair = tables["documents"].where(held).withColumn("s", quality.scorer(model)(common.whole_text(), "lang", "source")).join(tables["labels"], "doc_id").select("s", "quality").toPandas()
-    for frame, name in ((scored, "__score"), (fair, "s")):
-        right = (frame[name] >= 0.5) == (frame["quality"] == 1)
-        assert right.mean() > 0.95 and (frame[name][frame["quality"] == 1] >= 0.5).mean() > 0.99
+    fair = quality.scored(tables["documents"].where(held), model, "s").join(tables["labels"], "doc_id").select("s", "quality").toPandas()
+    for frame in (scored, fair):
+        right = (frame["s"] >= 0.5) == (frame["quality"] == 1)
+        assert right.mean() > 0.95 and (frame["s"][frame["quality"] == 1] >= 0.5).mean() > 0.99
     odd = quality.classify(docs, tables["labels"].limit(0)).collect()
-    assert len(odd) == docs.count() and {r["__score"] for r in odd} == {0.5}
+    assert len(odd) == docs.count() and {r.quality_score for r in odd} == {0.5}
     assert quality.classify(empty, tables["labels"]).collect() == []
     assert len(quality.classify(docs, spark.createDataFrame([(6, 1, 0), (3, 1, None), (None, 0, 0), (4, None, 0)], "doc_id long, quality int, toxic int")).collect()) == docs.count()
 
@@ -304,11 +358,11 @@ def test_quality_exchange_covers_all_rows(spark):
     rows += [(5000 + k, write(bad), "xx", "rare") for k in range(60)]
     frame = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string").repartition(4).cache()
     labels = spark.createDataFrame([(k, k % 2) for k in range(100)], "doc_id long, quality int")
-    models = quality.train(frame, labels)
+    models = quality.train(frame, labels).views
     name = quality.NAMES + zlib.crc32(b"rare") % quality.NAMES
     assert models[1].weights[name] < 0  # all rows of the source that no labelled row has were examples
-    assert abs(quality.train(frame, labels, unlabelled=0)[1].weights[name]) < 1e-9
-    again = quality.train(frame, labels)
+    assert abs(quality.train(frame, labels, unlabelled=0).views[1].weights[name]) < 1e-9
+    again = quality.train(frame, labels).views
     assert all((a.weights == b.weights).all() for a, b in zip(models, again, strict=True))
 
 

@@ -4,6 +4,9 @@ from __future__ import annotations
 
 import hashlib
 import struct
+import sys
+from array import array
+from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -12,8 +15,8 @@ from pyspark.sql import functions as F
 
 from trigraph.llm import common, wordbpe
 
-#: Encoded words and token pairs that a worker remembers; beyond it forgets all but the first third and goes on.
-REMEMBERED, PAIRS = 500_000, 1_000_000
+#: Token pairs whose compatibility a worker remembers; beyond it, it begins anew.
+PAIRS = 200_000
 
 
 class TrieEncoder:
@@ -30,60 +33,43 @@ class TrieEncoder:
         self.inner = {s: i for s, i in bpe.vocab.items() if not s.endswith(wordbpe.END) or len(s) == ends}
         self.final = {s[:-ends]: i for s, i in bpe.vocab.items() if s.endswith(wordbpe.END) and len(s) > ends}
         self.longest = max(map(len, self.inner)), max(map(len, self.final))
-        self.code = {i: struct.pack("<I", i) for i in bpe.names}
         self.pairs: dict[int, bool] = {}
         self.whole: dict[int, bool] = {}
 
     def compatible(self, left: int, right: int) -> bool:
-        """Whether the two tokens stay apart side by side: undoes their merges from the latest, looking for an earlier one across."""
+        """Whether the two tokens stay apart side by side."""
         if len(self.pairs) >= PAIRS:
             self.pairs.clear()
-        found = self.pairs[left << 20 | right] = self._apart(left, right)
+        found = self.pairs[left << 20 | right] = self._apart(left, right, len(self.bpe.merge))
         return found
 
-    def _apart(self, left: int, right: int) -> bool:
-        made, merge = self.bpe.made, self.bpe.merge
-        limit, ours = len(merge), False  # the rank and side of the merge undone last
+    def _apart(self, left: int, right: int, limit: int, first: bool = False) -> bool:
+        """Undoes the tokens' merges from the latest, looking for an earlier one across; first: the two themselves may merge."""
+        lefts, rights, ranks, merge = self.bpe.left, self.bpe.right, self.bpe.rank, self.bpe.merge
+        ours = False  # limit and ours: the rank and side of the merge undone last
         while True:
-            rank = merge.get((left, right), len(merge) + 1)
-            if rank < limit or rank == limit and ours:
+            rank = merge.get(left << 20 | right)
+            if not first and rank is not None and (rank < limit or rank == limit and ours):
                 return False
-            a, b = made.get(left), made.get(right)
-            if a is None and b is None:
+            first = False
+            a, b = ranks[left], ranks[right]
+            if a < 0 and b < 0:
                 return True
-            if b is None or a is not None and a[2] > b[2]:
-                left, limit, ours = a[1], a[2], False
+            if a > b:
+                left, limit, ours = rights[left], a, False
             else:
-                right, limit, ours = b[0], b[2], True
+                right, limit, ours = lefts[right], b, True
 
     def alone(self, token: int) -> bool:
-        """Whether the token's own string encodes to it."""
+        """Whether the token's own string encodes to it: nothing across its halves merges before its own rank, nor within them."""
         found = self.whole.get(token)
         if found is None:
-            parts = self.bpe.made.get(token)
-            found = self.whole[token] = parts is None or self.alone(parts[0]) and self.alone(parts[1]) and self.compatible_parts(parts)
+            bpe = self.bpe
+            one, other, top = bpe.left[token], bpe.right[token], bpe.rank[token]
+            found = top < 0 or max(bpe.rank[one], bpe.rank[other]) <= top and self.alone(one) and self.alone(other) and self._apart(one, other, top, first=True)
+            self.whole[token] = found
         return found
 
-    def compatible_parts(self, parts: tuple[int, int, int]) -> bool:
-        """Whether the halves of a token reach each other: nothing across merges before the token's own rank."""
-        made, merge = self.bpe.made, self.bpe.merge
-        left, right, top = parts
-        if max([made[x][2] for x in (left, right) if x in made], default=-1) > top:
-            return False
-        limit, ours, first = top, False, True
-        while True:
-            rank = merge.get((left, right), len(merge) + 1)
-            if not first and (rank < limit or rank == limit and ours):
-                return False
-            first = False
-            a, b = made.get(left), made.get(right)
-            if a is None and b is None:
-                return True
-            if b is None or a is not None and a[2] > b[2]:
-                left, limit, ours = a[1], a[2], False
-            else:
-                right, limit, ours = b[0], b[2], True
-
     def last_token(self, path: str, end: int, names: dict[str, int], longest: int, last: list[int]) -> tuple[int, int]:
         """The last token of path[:end] and where it starts, from the states of the shorter prefixes."""
         get, pairs = names.get, self.pairs
@@ -99,26 +85,39 @@ class TrieEncoder:
         raise ValueError(f"no encoding of {path[:end]!r}")
 
     def encode_all(self, words: list[str]) -> dict[str, bytes]:
-        """Ids, as little-endian unsigned 32-bit integers, of distinct words."""
+        """Ids, as little-endian unsigned 32-bit integers, of distinct words.
+
+        A state is the last token of a prefix and where it starts: a word's ids are read off backwards, from start to start,
+        so memory is linear in the longest word, of whatever length."""
         out: dict[str, bytes] = {}
-        last: list[int] = [-1]
-        done: list[bytes] = [b""]
+        last, begin = [-1], [0]
         before = ""
         for path, word in sorted((self.bpe.symbols(w), w) for w in words):
             shared, most = 0, min(len(before), len(path) - 1, len(last) - 1)
             while shared < most and before[shared] == path[shared]:
                 shared += 1
-            del last[shared + 1 :], done[shared + 1 :]
+            del last[shared + 1 :], begin[shared + 1 :]
             for end in range(shared + 1, len(path)):
                 token, start = self.last_token(path, end, self.inner, self.longest[0], last)
                 last.append(token)
-                done.append(done[start] + self.code[token])
-            token, start = self.last_token(path, len(path), self.final, self.longest[1], last)
-            out[word] = done[start] + self.code[token]
+                begin.append(start)
+            token, at = self.last_token(path, len(path), self.final, self.longest[1], last)
+            ids = array("I", [token])
+            while at:
+                ids.append(last[at])
+                at = begin[at]
+            ids.reverse()
+            out[word] = _little(ids)
             before = path
         return out
 
 
+def _little(ids: array) -> bytes:
+    if sys.byteorder == "big":
+        ids.byteswap()
+    return ids.tobytes()
+
+
 class Codec:
     """Encodes and decodes whole texts; remembers words."""
 
@@ -126,32 +125,46 @@ class Codec:
         self.bpe = wordbpe.load(path)
         self.trie = TrieEncoder(self.bpe)
         self.special = {s: struct.pack("<I", i) for s, i in self.bpe.special.items()}
-        self.known = dict(self.special)
-        self.first: dict = {}  # learned first, so mostly the frequent words; never forgotten
+        self.memo = common.Memo(self.special)
         self.names = np.array([self.bpe.names[i] for i in range(len(self.bpe.names))], object)
 
     def learn(self, new: set[str], runs: set[str]) -> None:
         """Adds the ids of pre-tokens, and of runs, which are those of their pre-tokens in order."""
         cut = {run: wordbpe.PRETOKEN.findall(run) for run in runs}
-        self.known.update(self.trie.encode_all([*new.union(*cut.values()).difference(self.known)]))
-        get = self.known.__getitem__
-        self.known.update([(run, b"".join(map(get, words))) for run, words in cut.items()])
+        known = self.memo.known
+        self.memo.add(self.trie.encode_all([*new.union(*cut.values()).difference(known)]))
+        self.memo.add({run: b"".join(map(known.__getitem__, words)) for run, words in cut.items() if run not in known})
 
     def encode(self, texts: list[str]) -> list[bytes]:
+        """The ids of each text; a long one goes part by part."""
+        if max(map(len, texts), default=0) <= common.PART:
+            return self._encode(texts)
+        return [b"".join(self._encode([part])[0] for part in common.parts(t, cut=wordbpe.APART)) for t in texts]
+
+    def _encode(self, texts: list[str]) -> list[bytes]:
         cut = [self.bpe.pieces(t) for t in texts]
-        new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(self.known) for kind in (False, True))
-        if len(self.known) + len(new) + len(runs) > REMEMBERED:
-            self.known = dict(self.first or self.special)
-            new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(self.known) for kind in (False, True))
+        known = self.memo.known
+        new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(known) for kind in (False, True))
         self.learn(new, runs)
-        if not self.first and len(self.known) > REMEMBERED // 3:
-            self.first = dict(self.known)
-        get = self.known.__getitem__
-        return [b"".join(map(get, words)) for words, _ in cut]
+        coded = [b"".join(map(known.__getitem__, words)) for words, _ in cut]
+        self.memo.settle()
+        return coded
+
+    def decoded(self, ids: bytes) -> Iterator[str]:
+        """The decoded text part by part: the tokens' strings with a blank between them, as this tokenizer has no decoder of its own."""
+        numbers = np.frombuffer(ids, "<u4")
+        for at in range(0, len(numbers), common.PART):
+            yield (" " if at else "") + " ".join(self.names[numbers[at : at + common.PART]].tolist())
 
     def decode(self, ids: bytes) -> str:
-        """The tokens' strings with a blank between them: this tokenizer has no decoder of its own."""
-        return " ".join(self.names[np.frombuffer(ids, "<u4")].tolist())
+        return "".join(self.decoded(ids))
+
+
+def sha256(texts: Iterator[str]) -> str:
+    out = hashlib.sha256()
+    for t in texts:
+        out.update(t.encode("utf-8"))
+    return out.hexdigest()
 
 
 _codecs: dict[str, Codec] = {}
@@ -192,7 +205,7 @@ def encode_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
         return {
             "n_tokens": [len(x) // 4 for x in coded],
             "ids_sha256": [hashlib.sha256(x).hexdigest() for x in coded],
-            "decoded_sha256": [hashlib.sha256(own.decode(x).encode("utf-8")).hexdigest() for x in coded],
+            "decoded_sha256": [sha256(own.decoded(x)) for x in coded],
         }
 
     return _coded(docs, path, digests, [("n_tokens", pa.int64()), ("ids_sha256", pa.string()), ("decoded_sha256", pa.string())], "n_tokens long, ids_sha256 string, decoded_sha256 string")

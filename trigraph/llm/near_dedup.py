@@ -1,37 +1,43 @@
 """Near-duplicate groups by a signature-coordinate inverted join.
 
-Documents are posted under each coordinate-value pair of their MinHash signature; pairs that meet in enough postings are
-confirmed on their full shingle sets, and linked documents form groups. What keeps this linear in practice and whole:
+Documents are posted under each coordinate-value pair of their MinHash signature. A pair's collisions are the coordinates on
+which it agrees; pairs with enough of them are confirmed on their full shingle sets, and linked documents form groups. What
+keeps this linear in practice and whole:
 
 * Documents of one shingle set are one class from the start; only a class's smallest doc_id is posted.
 * A class can have a partner only if enough of its postings are shared at all; all others leave after one count.
 * Prefix: two classes that agree on `least` of their shared postings agree on one of the rarest n - least + 1, so only these
-  are posted, and frequent postings (common passages) drop out of the candidate search.
-* Skip: each posting list first sends every member to a few heads; confirmed links make components, and
-  only members of different components are compared further. A group of g near copies costs about g comparisons.
-* The rest is exact: members of different components that share a list are compared, all of them, in blocks."""
+  are posted, and frequent postings (common passages) drop out of the candidate search. For the pairs found so, the rest of
+  the two signatures is merged and the collisions are counted; only pairs at the match threshold or above go on.
+* Skip: each posting list first sends every member to a few heads; confirmed links make components, and only members of
+  different components are merged further. A group of g near copies costs about g comparisons.
+* The rest is whole: members of different components that share a list and have sizes that allow the similarity are
+  merged, all of them, in blocks.
+
+Chances to overlook a pair come from the two thresholds only, MISSED each at the very similarity asked for. With exact=True
+the postings are the shingles themselves and nothing is left to chance."""
 
 from __future__ import annotations
 
 import hashlib
 from collections.abc import Iterator
-from math import comb
+from math import comb, log
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trigraph.functions.components import connected_components
+from trigraph.functions.components import connected_components, hot_keys, look_up
 from trigraph.llm import common
 
-#: Coordinates of a signature, bins of a sketch, members of a block of a posting list.
-COORDINATES, BINS, BLOCK = 32, 1024, 512
+#: Coordinates of a signature that are posted, coordinates on which collisions are counted, members of a block of a posting list.
+COORDINATES, COUNTED, BLOCK = 32, 128, 1024
 #: Heads that each posting list offers in each round of stars.
 HEADS = (3,)
 #: Chance that a pair at the very threshold agrees on fewer coordinates than asked for, at most.
 MISSED = 1e-6
-_SEEDS = common.mixed(np.arange(101, 101 + 2 * COORDINATES, dtype=np.uint64)) | np.uint64(1)
+_SEEDS = common.mixed(np.arange(101, 101 + 2 * COUNTED, dtype=np.uint64)) | np.uint64(1)
 
 
 def least_matches(similarity: float, coordinates: int = COORDINATES, missed: float = MISSED) -> int:
@@ -48,6 +54,22 @@ def set_digest(shingles: np.ndarray) -> bytes | None:
     return hashlib.blake2b(shingles.tobytes(), digest_size=16).digest() if len(shingles) else None
 
 
+def minima(sets: list[np.ndarray], coordinates: int) -> np.ndarray:
+    """A row for each set: its smallest hash, of 32 bits, under each of so many hash functions; zeros for the empty set."""
+    sizes = np.array([len(s) for s in sets], np.int64)
+    full = np.flatnonzero(sizes)
+    out = np.zeros((len(sets), coordinates), np.uint32)
+    if len(full):
+        every = np.concatenate([sets[k] for k in full])
+        begins = np.append(0, np.cumsum(sizes[full])[:-1])
+        for k in range(coordinates):
+            scrambled = every * _SEEDS[2 * k] + _SEEDS[2 * k + 1]
+            scrambled ^= scrambled >> np.uint64(32)
+            scrambled *= _SEEDS[2 * k + 1]
+            out[full, k] = np.minimum.reduceat(scrambled >> np.uint64(32), begins).astype(np.uint32)
+    return out
+
+
 def signatures(docs: DataFrame, width: int) -> DataFrame:
     """doc_id, row_key, n_shingles, digest of the shingle set, signature (32-bit minima) of whole texts.
 
@@ -55,18 +77,7 @@ def signatures(docs: DataFrame, width: int) -> DataFrame:
 
     def work(batch: pa.RecordBatch) -> dict:
         sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in batch["text"].to_pylist()]
-        sizes = np.array([len(s) for s in sets], np.int64)
-        full = np.flatnonzero(sizes)
-        signature = np.zeros((len(sets), COORDINATES), np.uint32)
-        if len(full):
-            every = np.concatenate([sets[k] for k in full])
-            begins = np.append(0, np.cumsum(sizes[full])[:-1])
-            for k in range(COORDINATES):
-                scrambled = every * _SEEDS[2 * k] + _SEEDS[2 * k + 1]
-                scrambled ^= scrambled >> np.uint64(32)
-                scrambled *= _SEEDS[2 * k + 1]
-                signature[full, k] = np.minimum.reduceat(scrambled >> np.uint64(32), begins).astype(np.uint32)
-        return {"doc_id": batch["doc_id"], "row_key": batch["row_key"], "n_shingles": sizes, "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in signature]}
+        return {"doc_id": batch["doc_id"], "row_key": batch["row_key"], "n_shingles": [len(s) for s in sets], "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in minima(sets, COORDINATES)]}
 
     schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.string()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary())])
     return _texts(docs).withColumn("row_key", row_key()).mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, row_key string, n_shingles long, digest binary, signature binary")
@@ -82,30 +93,21 @@ def _texts(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"))
 
 
-def sketch(shingles: np.ndarray) -> bytes:
-    """One-permutation sketch: a byte, never 0, of the smallest hash of each bin that has any, by the sorted order of the hashes."""
-    out = np.zeros(BINS, np.uint8)
-    at = np.searchsorted(shingles, np.arange(BINS, dtype=np.uint64) << np.uint64(64 - BINS.bit_length() + 1))
-    held = np.append(at[1:], len(shingles)) > at
-    out[held] = (shingles[at[held]] >> np.uint64(8)).astype(np.uint8) | np.uint8(1)
-    return out.tobytes()
-
-
 def full_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, shingles (sorted 64-bit hashes), sketch of the classes in wanted (doc_id, rep, digest): the texts of
-    the document rep that have that digest."""
+    """doc_id, n_shingles, shingles (sorted 64-bit hashes), marks (the lowest byte of each counted coordinate) of the classes in
+    wanted (doc_id, rep, digest): the texts of the document rep that have that digest."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for at in range(0, batch.num_rows, common.CHUNK):
-                part = batch.slice(at, common.CHUNK)
+            for part in common.pieces(batch):
                 sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in part["text"].to_pylist()]
                 same = pa.array([set_digest(s) == d for s, d in zip(sets, part["digest"].to_pylist(), strict=True)])
-                columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array([sketch(s) for s in sets], pa.binary())]
-                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "shingles", "sketch"]).filter(same)
+                marks = [x.tobytes() for x in minima(sets, COUNTED).astype(np.uint8)]
+                columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array(marks, pa.binary())]
+                yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "shingles", "marks"]).filter(same)
 
     texts = _texts(docs).withColumnRenamed("doc_id", "rep")
-    return texts.join(wanted, "rep").select("doc_id", "text", "digest").mapInArrow(run, "doc_id long, n_shingles long, shingles binary, sketch binary").dropDuplicates(["doc_id"])
+    return texts.join(wanted, "rep").select("doc_id", "text", "digest").mapInArrow(run, "doc_id long, n_shingles long, shingles binary, marks binary").dropDuplicates(["doc_id"])
 
 
 def postings(classes: DataFrame) -> DataFrame:
@@ -122,14 +124,27 @@ def postings(classes: DataFrame) -> DataFrame:
     return classes.select("doc_id", "signature").mapInArrow(run, "doc_id long, key long")
 
 
-def prefix_postings(classes: DataFrame, least: int) -> DataFrame:
+def shingle_postings(sets: DataFrame) -> DataFrame:
+    """doc_id, key for each shingle of each class."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for doc_id, shingles in zip(batch["doc_id"].to_pylist(), batch["shingles"], strict=True):
+                keys = np.frombuffer(shingles.as_buffer(), np.int64)
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(keys), doc_id)), pa.array(keys)], names=["doc_id", "key"])
+
+    return sets.select("doc_id", "shingles").mapInArrow(run, "doc_id long, key long")
+
+
+def prefix_postings(every: DataFrame, least: DataFrame | int) -> DataFrame:
     """doc_id, key: the postings that can bring a class a partner with `least` matches, in lists of two or more.
 
-    Each class's shared postings, rarest first (ties by key), but for its least - 1 most frequent ones."""
-    every = postings(classes)
+    Each class's shared postings, rarest first (ties by key), but for its least - 1 most frequent ones. least: one number, or
+    a table doc_id, least."""
     shared = every.groupBy("key").agg(F.count("*").alias("often")).where("often > 1")
     own = every.join(shared, "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("often", "key"))).alias("lists"))
-    kept = own.where(F.size("lists") >= least).select("doc_id", F.explode(F.slice("lists", F.lit(1), F.size("lists") - (least - 1))).alias("one"))
+    own = own.withColumn("least", F.lit(least)) if isinstance(least, int) else own.join(least, "doc_id")
+    kept = own.where(F.size("lists") >= F.col("least")).select("doc_id", F.explode(F.slice("lists", F.lit(1), F.size("lists") - F.col("least") + 1)).alias("one"))
     return kept.select("doc_id", "one.key")
 
 
@@ -154,31 +169,18 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def likely(x: np.ndarray, y: np.ndarray, sizes_x: np.ndarray, sizes_y: np.ndarray, percent: int) -> np.ndarray:
-    """Which pairs of rows (sketches) can reach the similarity: agreeing bins against bins that either has, less five deviations.
-
-    The bins are a sample without return of the union's shingles, so small sets, which have few bins in common use, are
-    judged almost exactly."""
-    agree = ((x == y) & (x > 0)).sum(-1, dtype=np.int32)
-    either = ((x > 0) | (y > 0)).sum(-1, dtype=np.int32)
-    s = percent / 100
-    union = (sizes_x + sizes_y) / (1 + s)
-    spread = either * s * (1 - s) * np.clip(1 - either / union, 0.02, 1)
-    return agree >= s * either - 5 * np.sqrt(spread) - 1
-
-
-def hopeful(pairs: DataFrame, classes: DataFrame, percent: int) -> DataFrame:
-    """The pairs a, b whose sizes and sketches allow the similarity: a cheap test before full sets are moved."""
+def colliding(pairs: DataFrame, classes: DataFrame, percent: int, least: int) -> DataFrame:
+    """The pairs a, b whose sizes allow the similarity and whose signatures, merged whole, collide on `least` coordinates."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 n, m = batch["n"].to_numpy(), batch["m"].to_numpy()
-                x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), np.uint8).reshape(-1, BINS) for c in "xy")
-                fits = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & likely(x, y, n, m, percent)
+                x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), np.uint8).reshape(-1, COUNTED) for c in "xy")
+                fits = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & ((x == y).sum(-1) >= least)
                 yield pa.RecordBatch.from_arrays([batch["a"], batch["b"]], names=["a", "b"]).filter(pa.array(fits))
 
-    left, right = (classes.select(F.col("doc_id").alias(e), F.col("n_shingles").alias(n), F.col("sketch").alias(v)) for e, n, v in (("a", "n", "x"), ("b", "m", "y")))
+    left, right = (classes.select(F.col("doc_id").alias(e), F.col("n_shingles").alias(n), F.col("marks").alias(v)) for e, n, v in (("a", "n", "x"), ("b", "m", "y")))
     return pairs.join(left, "a").join(right, "b").select("a", "b", "n", "x", "m", "y").mapInArrow(run, "a long, b long")
 
 
@@ -187,77 +189,91 @@ def stars(members: DataFrame, heads: int, turn: int) -> DataFrame:
 
     Heads come one from each of `heads` hash classes of the list, by aggregates that combine before the shuffle."""
     draw = F.xxhash64(F.lit(turn), "doc_id")
-    one = members.groupBy("key").agg(*[F.min_by(F.struct("doc_id", "component"), F.when(F.pmod(draw, F.lit(heads)) == k, draw)).alias(f"h{k}") for k in range(heads)])
-    met = members.join(one, "key").select("doc_id", "component", F.explode(F.array(*[f"h{k}" for k in range(heads)])).alias("h"))
+    one = members.groupBy(F.col("key").alias("list")).agg(*[F.min_by(F.struct("doc_id", "component"), F.when(F.pmod(draw, F.lit(heads)) == k, draw)).alias(f"h{k}") for k in range(heads)])
+    met = look_up(members, "key", one, "list", hot_keys(members, "key")).select("doc_id", "component", F.explode(F.array(*[f"h{k}" for k in range(heads)])).alias("h"))
     met = met.where((F.col("component") != F.col("h.component")) & F.col("h").isNotNull())
     return met.select(F.least("doc_id", "h.doc_id").alias("a"), F.greatest("doc_id", "h.doc_id").alias("b")).distinct()
 
 
-def across(members: DataFrame, percent: int) -> DataFrame:
-    """a, b: the pairs of one list and different components that size and sketch allow, from members (key, doc_id, component, keys, n_shingles, sketch).
+def across(members: DataFrame, percent: int, least: int) -> DataFrame:
+    """a, b: the pairs of one list and different components whose sizes allow the similarity and that collide on `least`
+    coordinates, from members (key, doc_id, component, keys, n_shingles, marks).
 
-    A long list is cut into blocks by a hash; each block meets each other block of its list in a task of its own. A pair
-    comes from the first list that its documents share only (keys: a document's lists)."""
-    sizes = members.groupBy("key").agg(F.count("*").alias("long"), F.count_distinct("component").alias("kinds")).where("kinds > 1")
+    A list's members are parted by size into bands so wide that a pair lies in one band or in two that adjoin: each member
+    stands in its own and visits the next. A long band is cut into blocks by a hash; each block meets each other block in a
+    task of its own. A pair comes from the first list that its documents share only (keys: a document's lists)."""
+    own_band = F.floor(F.log(F.col("n_shingles")) / log(100 / percent)).cast("int")
+    stands = F.struct(own_band.alias("band"), F.lit(False).alias("visits"))
+    visits = F.struct((own_band + 1).alias("band"), F.lit(True).alias("visits"))
+    placed = members.withColumn("at", F.explode(F.array(stands, visits))).select("*", F.concat_ws("/", "key", "at.band").alias("cell"), "at.visits")
+    sizes = placed.groupBy(F.col("cell").alias("of")).agg(F.count("*").alias("long"), F.min("component").alias("low"), F.max("component").alias("high"), F.min("visits").alias("empty")).where("low <> high and not empty").select("of", "long")
     blocks = F.ceil(F.col("long") / BLOCK).cast("int")
-    own = F.pmod(F.hash("doc_id"), blocks)
-    cut = members.join(sizes, "key").withColumn("blocks", blocks).withColumn("own", own)
-    met = cut.select("key", "doc_id", "component", "keys", "n_shingles", "sketch", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    met = met.select(F.col("key"), F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "doc_id", "component", "keys", "n_shingles", "sketch", "own")
+    kept = ["cell", "key", "doc_id", "component", "keys", "n_shingles", "marks", "visits"]
+    held = look_up(placed.select(*kept), "cell", sizes, "of", hot_keys(placed, "cell")).withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
+    met = held.select(*kept, "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    met = met.select(*kept, "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
 
     def compare(group: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = pa.Table.from_batches(list(batches))
-        key, i, j = (x.as_py() for x in group)
-        ids, parts, sizes, owns = (held[c].to_numpy() for c in ("doc_id", "component", "n_shingles", "own"))
+        table = pa.Table.from_batches(list(batches))
+        _, i, j = (x.as_py() for x in group)
+        key = table["key"][0].as_py()
+        ids, parts, sizes, owns = (table[c].to_numpy() for c in ("doc_id", "component", "n_shingles", "own"))
         if (parts == parts[0]).all():
             return
-        sketches = np.frombuffer(b"".join(held["sketch"].to_pylist()), np.uint8).reshape(-1, BINS)
-        lists = held["keys"].to_pylist()
-        earlier = [frozenset(k for k in x if k < key) for x in lists]
+        guest = table["visits"].to_numpy()
+        marks = np.frombuffer(b"".join(table["marks"].to_pylist()), np.uint8).reshape(-1, COUNTED)
+        earlier = [frozenset(k for k in x if k < key) for x in table["keys"].to_pylist()]
         out: list[np.ndarray] = []
         for k in np.flatnonzero(owns == i):
-            near = np.flatnonzero((owns == j) & (parts != parts[k]) & (100 * np.minimum(sizes, sizes[k]) >= percent * np.maximum(sizes, sizes[k])))
+            near = np.flatnonzero((owns == j) & (parts != parts[k]) & ~(guest & guest[k]) & (100 * np.minimum(sizes, sizes[k]) >= percent * np.maximum(sizes, sizes[k])))
             if i == j:
                 near = near[near > k]
             if len(near):
-                near = near[likely(sketches[near], sketches[k], sizes[near], sizes[k], percent)]
+                near = near[(marks[near] == marks[k]).sum(-1) >= least]
                 near = np.array([n for n in near if earlier[k].isdisjoint(earlier[n])], np.int64)
                 out.append(np.stack([np.minimum(ids[near], ids[k]), np.maximum(ids[near], ids[k])]))
         if out:
             pairs = np.concatenate(out, axis=1)
             yield pa.RecordBatch.from_arrays([pa.array(pairs[0]), pa.array(pairs[1])], names=["a", "b"])
 
-    return met.groupBy("key", "i", "j").applyInArrow(compare, "a long, b long").distinct()
+    return met.groupBy("cell", "i", "j").applyInArrow(compare, "a long, b long").distinct()
 
 
-def groups(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+def groups(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool = False) -> DataFrame:
     """doc_id, n_shingles, component_id, kept for every document.
 
     Texts with A-Z lower-cased are sets of their distinct width-word shingles (all words as one if fewer). Sets are linked
     when 100 * common >= percent * union, confirmed on the full sets; component_id is the smallest doc_id reachable, kept
     marks it. Null and empty texts and those without words have an empty set and stand alone. Rows that repeat in doc_id
     and text share a component, a doc_id's different texts each have their own. Rows without doc_id stand alone with a null
-    component and are kept. Other columns are ignored; an empty table gives no rows."""
-    return members_of(docs, width, percent).select("doc_id", "n_shingles", "component_id", "kept")
+    component and are kept. A text or word of any length is read whole. Other columns are ignored; an empty table gives no
+    rows. exact: no link is left to chance, at the cost of a posting for each shingle."""
+    return members_of(docs, width, percent, exact).select("doc_id", "n_shingles", "component_id", "kept")
 
 
-def members_of(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
+def members_of(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool = False) -> DataFrame:
     """groups() with each row's row_key and cluster, a number of its group; null for rows that stand alone by contract.
 
     Classes are numbered by 64 bits of their set's digest, as shingles are."""
+    common.ready(docs.sparkSession)
     rows = common.cut(signatures(docs, width))
-    least = least_matches(percent / 100)
     node = F.conv(F.substring(F.hex("digest"), 1, 16), 16, -10).cast("long")
     with_id = rows.where("digest is not null and doc_id is not null")
     heads_of = with_id.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("signature").alias("signature")).withColumn("doc_id", node)
     classes = heads_of.select("doc_id", "rep", "digest", "signature")
-    posted = common.cut(prefix_postings(classes, least))
-    involved = posted.select("doc_id").distinct()
-    sets = common.cut(full_sets(docs, classes.select("doc_id", "rep", "digest").join(involved, "doc_id", "left_semi"), width))
-    tested = sets.select("doc_id", "n_shingles", "sketch")
+    wanted = classes.select("doc_id", "rep", "digest")
+    if exact:
+        sets = common.cut(full_sets(docs, wanted, width))
+        posted = common.cut(prefix_postings(shingle_postings(sets), sets.select("doc_id", F.ceil(F.col("n_shingles") * percent / 100).cast("int").alias("least"))))
+        threshold = 0
+    else:
+        posted = common.cut(prefix_postings(postings(classes), least_matches(percent / 100)))
+        sets = common.cut(full_sets(docs, wanted.join(posted.select("doc_id").distinct(), "doc_id", "left_semi"), width))
+        threshold = least_matches(percent / 100, COUNTED)
+    tested = sets.select("doc_id", "n_shingles", "marks")
 
     def linked(pairs: DataFrame) -> DataFrame:
-        return common.cut(confirmed(hopeful(pairs, tested, percent), sets, percent))
+        return common.cut(confirmed(colliding(pairs, tested, percent, threshold), sets, percent))
 
     # Every member of a list against a few heads, in rounds: each takes up only lists whose members aren't all linked yet.
     members, labels = posted.withColumn("component", F.col("doc_id")), None
@@ -271,12 +287,16 @@ def members_of(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     # What is left between components that share a list, all of it.
     own = posted.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
     full = members.join(tested.join(own, "doc_id"), "doc_id")
-    crossing = common.cut(confirmed(across(full, percent), sets, percent))
+    crossing = common.cut(confirmed(across(full, percent, threshold), sets, percent))
     labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
     named = heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster"))
     least_of = named.groupBy("cluster").agg(F.min("rep").alias("component_id"))
-    reps = named.select(F.col("digest").alias("of"), "cluster").join(least_of, "cluster")
-    found = rows.select("doc_id", "row_key", "n_shingles", "digest").join(reps, (F.col("digest") == F.col("of")) & F.col("doc_id").isNotNull(), "left")
+    reps = common.cut(named.select(F.col("digest").alias("of"), "cluster").join(least_of, "cluster"))
+    own_digest = F.when(F.col("doc_id").isNotNull(), F.col("digest")).alias("own_digest")
+    mine = rows.select("doc_id", "row_key", "n_shingles", "digest", own_digest)
+    alone = mine.where("own_digest is null").select("*", F.lit(None).cast("long").alias("cluster"), F.lit(None).cast("long").alias("component_id"))
+    joined = look_up(mine.where("own_digest is not null"), "own_digest", reps, "of", hot_keys(mine, "own_digest"))
+    found = joined.select(*alone.columns).unionByName(alone)
     component = F.when(F.col("digest").isNull(), F.col("doc_id")).otherwise(F.col("component_id"))
     return found.select("doc_id", "row_key", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"), "cluster")
 

@@ -2,15 +2,16 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+import zlib
+from collections.abc import Callable, Iterator, Sequence
 from dataclasses import dataclass, replace
 
 import numpy as np
-import pandas as pd
 import pyarrow as pa
 from pyspark import StorageLevel
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from trigraph.llm import common
 
@@ -18,55 +19,53 @@ from trigraph.llm import common
 LABELLED, ROUNDS, PASSES = 4_000, 3, 6
 #: How sure a teacher is of the rows that it labels.
 SURE = 0.95
-#: Dimensions of the hashed byte pairs, of the hashed source and language.
+#: Dimensions of the hashed byte pairs, and of the hashed source, language and both together.
 PAIRS, NAMES = 512, 64
 _PAIR_SLOT = (common.mixed(np.arange(1 << 16, dtype=np.uint64)) % np.uint64(PAIRS)).astype(np.uint16)
+#: Byte classes: lower case and others 0, capitals 1, digits 2, white space 3, stops and commas 4, other ASCII signs 5.
+_KIND = np.zeros(256, np.uint8)
+_KIND[33:127] = 5
+_KIND[97:123] = 0
+_KIND[65:91] = 1
+_KIND[48:58] = 2
+_KIND[[ord(c) for c in common.SPACES]] = 3
+_KIND[[ord(c) for c in ".,;:'-"]] = 4
 
 
 def content_view(text: bytes) -> np.ndarray:
-    """What the text says, on its bytes: shares of hashed byte pairs, their entropy, the share of distinct words."""
+    """What the text says, on its bytes: shares of hashed byte pairs, their entropy, the shares of distinct words, of the most
+    frequent one and of distinct lines, lines' mean length, and the shares of capitals, digits, blanks and signs."""
     data = np.frombuffer(text, np.uint8)
-    out = np.zeros(PAIRS + 3, np.float32)
-    if len(data) > 1:
-        slots = np.bincount(_PAIR_SLOT[data[:-1].astype(np.uint16) << np.uint16(8) | data[1:]], minlength=PAIRS)
-        share = slots / (len(data) - 1)
+    out = np.zeros(PAIRS + 11, np.float32)
+    n = len(data)
+    if n:
+        slots, kinds = np.zeros(PAIRS), np.zeros(6)
+        for at in range(0, n, common.PART):
+            part = data[at : at + common.PART + 1]
+            slots += np.bincount(_PAIR_SLOT[part[:-1].astype(np.uint16) << np.uint16(8) | part[1:]], minlength=PAIRS)
+            kinds += np.bincount(_KIND[part[: common.PART]], minlength=6)
+        share = slots / max(1, n - 1)
         out[:PAIRS] = np.sqrt(share)
         some = share[share > 0]
+        lines = text.split(b"\n")
         out[PAIRS] = -(some * np.log(some)).sum()
-    starts, ends = common.word_spans(data)
-    if len(starts):
-        words = common.span_hashes(data, starts, ends)
+        out[PAIRS + 3 :] = [len(set(lines)) / len(lines), np.log1p(n / len(lines)), np.log1p(len(lines)), *np.sqrt(kinds[1:] / n)]
+    _, words = common.word_hashes(data)
+    if len(words):
         out[PAIRS + 1] = len(np.unique(words)) / len(words)
         out[PAIRS + 2] = np.log1p(np.bincount((words % np.uint64(4096)).astype(np.int64)).max() / len(words) * 100)
     return out
 
 
-def metadata_view(text: bytes, lang, source) -> np.ndarray:
-    """How the page presents itself: source and language (hashed), length, lines, and the shares of capitals, digits, signs."""
-    import zlib
-
-    data = np.frombuffer(text, np.uint8)
-    out = np.zeros(2 * NAMES + 9, np.float32)
-    out[zlib.crc32(str(lang).encode()) % NAMES] = 1
-    out[NAMES + zlib.crc32(str(source).encode()) % NAMES] = 1
-    n = len(data)
-    if n:
-        lines = text.split(b"\n")
-        kinds = np.bincount(_KIND[data], minlength=6) / n
-        out[2 * NAMES :] = [np.log1p(n), np.log1p(len(lines)), np.log1p(n / len(lines)), len(set(lines)) / len(lines), *np.sqrt(kinds[1:6])]
+def metadata_view(lang, source, length) -> np.ndarray:
+    """What is known of the page without its text: language, source and both together (hashed), and its recorded length."""
+    out = np.zeros(3 * NAMES + 2, np.float32)
+    for k, name in enumerate((lang, source, f"{lang}\0{source}")):
+        out[k * NAMES + zlib.crc32(str(name).encode()) % NAMES] = 1
+    out[3 * NAMES :] = [length is None, np.log1p(max(0, length or 0))]
     return out
 
 
-#: Byte classes: lower case and others 0, capitals 1, digits 2, white space 3, stops and commas 4, other ASCII signs 5.
-_KIND = np.zeros(256, np.uint8)
-_KIND[33:127] = 5
-_KIND[97:123] = 0
-_KIND[65:91] = 1
-_KIND[48:58] = 2
-_KIND[[ord(c) for c in common.SPACES]] = 3
-_KIND[[ord(c) for c in ".,;:'-"]] = 4
-
-
 #: Weight of the squared norm in the loss.
 RIDGE = 1e-3
 
@@ -191,6 +190,18 @@ def descend(value: Callable[[np.ndarray], tuple[float, np.ndarray]], w: np.ndarr
     return w
 
 
+@dataclass
+class Classifier:
+    """Both views' calibrated classifiers, and the log-odds of quality 1 among the rows that they were calibrated on."""
+
+    views: list[Linear]
+    prior: float
+
+    def score(self, views: list[np.ndarray]) -> np.ndarray:
+        """The probability of quality 1 if the views are independent given the label: their log-odds add up, the prior counts once."""
+        return sigmoid(sum(m.logit(v) for m, v in zip(self.views, views, strict=True)) - self.prior)
+
+
 def _summed(pool: DataFrame, work: Callable[[list[np.ndarray]], np.ndarray]) -> np.ndarray | None:
     """The sum over all rows of pool of what work makes of a batch's views; None without rows.
 
@@ -220,7 +231,7 @@ def taught(models: list[Linear], pupils: list[Linear], views: list[np.ndarray])
     return out
 
 
-def co_train(views: list[np.ndarray], labels: np.ndarray, pool: DataFrame, rounds: int = ROUNDS) -> list[Linear]:
+def co_train(views: list[np.ndarray], labels: np.ndarray, pool: DataFrame, rounds: int = ROUNDS) -> Classifier:
     """Both views' classifiers: each round, all rows of the pool that one is sure of are examples for the other, under its labels.
 
     The examples with a label and those of the pool weigh alike in sum. Every fifth labelled row is held out for the
@@ -255,14 +266,22 @@ def co_train(views: list[np.ndarray], labels: np.ndarray, pool: DataFrame, round
 
         models = at(descend(value, np.concatenate([np.append(m.weights, m.bias) for m in models]), PASSES))
     held = fold if fold.any() and len(set(labels[fold])) == 2 else np.ones(len(labels), bool)
-    return [calibrated(m, v[held], labels[held]) for m, v in zip(models, views, strict=True)]
+    good, bad = labels[held].sum() + 1, (1 - labels[held]).sum() + 1
+    return Classifier([calibrated(m, v[held], labels[held]) for m, v in zip(models, views, strict=True)], float(np.log(good / bad)))
 
 
 _VIEWS = "content binary, metadata binary"
 
 
 #: Numbers of each view.
-WIDTH = {"content": PAIRS + 3, "metadata": 2 * NAMES + 9}
+WIDTH = {"content": PAIRS + 11, "metadata": 3 * NAMES + 2}
+#: The columns that the views are made of.
+READ = ("text", "lang", "source", "n_chars")
+
+
+def _views(batch: pa.RecordBatch, names: Sequence[str] = READ) -> tuple[list[np.ndarray], list[np.ndarray]]:
+    texts, *tags = (batch[c].to_pylist() for c in names)
+    return [content_view((t or "").encode("utf-8")) for t in texts], [metadata_view(*x) for x in zip(*tags, strict=True)]
 
 
 def _with_views(rows: DataFrame, extra: list[tuple[str, pa.DataType]], ddl: str) -> DataFrame:
@@ -270,28 +289,29 @@ def _with_views(rows: DataFrame, extra: list[tuple[str, pa.DataType]], ddl: str)
     schema = pa.schema([*extra, ("content", pa.binary()), ("metadata", pa.binary())])
 
     def work(batch: pa.RecordBatch) -> dict:
-        raw = [t.encode("utf-8") for t in batch["text"].to_pylist()]
-        tags = zip(raw, batch["lang"].to_pylist(), batch["source"].to_pylist(), strict=True)
-        return {name: batch[name] for name, _ in extra} | {"content": [content_view(t).astype(np.float16).tobytes() for t in raw], "metadata": [metadata_view(*x).astype(np.float16).tobytes() for x in tags]}
+        views = ([x.astype(np.float16).tobytes() for x in v] for v in _views(batch))
+        return {name: batch[name] for name, _ in extra} | dict(zip(WIDTH, views, strict=True))
 
     return rows.mapInArrow(common.by_chunks(lambda: work, schema), ", ".join(filter(None, (ddl, _VIEWS))))
 
 
-def _rows(docs: DataFrame) -> DataFrame:
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"), F.col("lang").cast("string").alias("lang"), F.col("source").cast("string").alias("source"))
+def _columns(docs: DataFrame) -> list[Column]:
+    """text, lang, source, n_chars of docs; a column that docs lacks is null."""
+    return [(F.col(c) if c in docs.columns else F.lit(None)).cast("long" if c == "n_chars" else "string").alias(c) for c in READ]
 
 
-def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabelled: int | None = None, rounds: int = ROUNDS) -> list[Linear] | None:
+def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabelled: int | None = None, rounds: int = ROUNDS) -> Classifier | None:
     """The two classifiers, fitted on at most `labelled` rows with a label, chosen by a hash of doc_id, and on all other rows.
 
     With `unlabelled`, only so many other doc_ids are used. The labelled sample's feature vectors reach the driver; the other
     rows' stay on the executors' disks and come back as sums. None if no document has a label."""
+    common.ready(docs.sparkSession)
     draw = F.xxhash64(F.lit(7), "doc_id")
     given = labels.where("doc_id is not null and quality is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("quality").cast("int").alias("label"))
-    rows = _rows(docs)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), *_columns(docs))
     some = given.orderBy(draw, "doc_id").limit(labelled)
     known = _with_views(rows.join(F.broadcast(some), "doc_id"), [("doc_id", pa.int64()), ("label", pa.int32())], "doc_id long, label int").toPandas()
-    known = known.drop_duplicates("doc_id").sort_values("doc_id").reset_index(drop=True)
+    known = known.assign(first=known["content"].map(bytes)).sort_values(["doc_id", "first"]).drop_duplicates("doc_id").reset_index(drop=True)
     if not len(known):
         return None
     others = rows.join(F.broadcast(some.select("doc_id")), "doc_id", "left_anti")
@@ -306,31 +326,37 @@ def train(docs: DataFrame, labels: DataFrame, labelled: int = LABELLED, unlabell
         pool.unpersist(blocking=True)
 
 
-def scorer(models: list[Linear] | None):
-    """A pandas function of text, lang, source: the calibrated views' mean log-odds as a probability of quality 1."""
-    @F.pandas_udf("double")
-    def score(text: pd.Series, lang: pd.Series, source: pd.Series) -> pd.Series:
-        out = np.full(len(text), 0.5)
-        for at in range(0, len(text) if models else 0, common.CHUNK):
-            part = slice(at, at + common.CHUNK)
-            raw = [t.encode("utf-8") for t in text[part]]
-            views = np.stack([content_view(t) for t in raw]), np.stack([metadata_view(*x) for x in zip(raw, lang[part], source[part], strict=True)])
-            out[part] = sigmoid(sum(m.logit(v) for m, v in zip(models, views, strict=True)) / 2)
-        return pd.Series(out)
+def classify(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
+    """All rows and columns of docs, then the probability of quality 1, from whole texts in one narrow pass.
 
-    return score
+    The new column is the last; it is named quality_score, with underscores before where docs has such a column. Null texts
+    count as empty, null or missing lang, source and n_chars are values of their own. Without any label every score is 0.5.
+    Repeated rows come out repeated, an empty table gives no rows; a text of any length is read whole."""
+    model = train(docs, labels, **options)
+    name = common.fresh(docs, "quality_score")[0]
+    return scored(docs, model, name)
 
 
-def classify(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
-    """All rows and columns of docs with __score, the probability of quality 1, from whole texts in one narrow pass.
+def scored(docs: DataFrame, model: Classifier | None, name: str) -> DataFrame:
+    """All rows and columns of docs and the model's score, under that name."""
+    own = dict(zip(READ, common.fresh(docs, *(f"own_{c}" for c in READ)), strict=True))
+    rows = docs.withColumns({own[c]: col for c, col in zip(READ, _columns(docs), strict=True) if c != "text" or "text" not in docs.columns or dict(docs.dtypes)["text"] != "string"})
+    read, columns = [own[c] if own[c] in rows.columns else c for c in READ], docs.columns
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in common.pieces(batch):
+                found = np.full(part.num_rows, 0.5)
+                if model is not None and part.num_rows:
+                    found = model.score([np.stack(v) for v in _views(part, read)])
+                yield pa.RecordBatch.from_arrays([*part.select(columns).columns, pa.array(found, pa.float64())], names=[*columns, name])
 
-    Null texts count as empty, null lang and source are values of their own. Without any label every score is 0.5. Repeated
-    rows come out repeated, an empty table gives no rows. A column named __score is not allowed."""
-    score = scorer(train(docs, labels, **options))
-    return docs.withColumn("__score", score(common.whole_text(), F.col("lang").cast("string"), F.col("source").cast("string")))
+    return rows.mapInArrow(run, T.StructType([*docs.schema.fields, T.StructField(name, T.DoubleType())]))
 
 
 def op2_quality_co_training(spark: SparkSession, sf_dir: str) -> DataFrame:
     """doc_id, score, predicted (1 if score >= 0.5) of every document."""
-    scored = classify(common.table(spark, sf_dir, "documents"), common.table(spark, sf_dir, "labels"))
-    return scored.select(F.col("doc_id").cast("long"), F.col("__score").alias("score"), (F.col("__score") >= 0.5).cast("int").alias("predicted"))
+    docs = common.table(spark, sf_dir, "documents").select("doc_id", *READ)
+    model = train(docs, common.table(spark, sf_dir, "labels"))
+    found = scored(docs, model, "score")
+    return found.select(F.col("doc_id").cast("long"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))

@@ -25,22 +25,24 @@ def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: in
     gives the same, shuffles it (Fisher-Yates), and numbers its rows from where the buckets before it end. Row g of the
     whole order is slot g div shards of shard g mod shards: the shards' counts differ by one at most and slots have no
     gaps. The driver holds one count for each bucket (1 to 64 MB of text), nothing of the rows. Null texts have size 1; rows
-    that repeat in doc_id and text share a bucket; an empty table gives no rows. Columns already named __size, __bucket are
-    not allowed; size, shard and slot replace columns of these names."""
+    that repeat in doc_id and text share a bucket; an empty table gives no rows. Where docs has columns of the names size, shard
+    or slot, the new ones get underscores before theirs: they are the last three columns in any case."""
     spark = docs.sparkSession
-    kept = [c for c in docs.columns if c.lower() not in ("size", "shard", "slot")]
-    rows = docs.select(*kept).withColumn("__size", F.octet_length(common.whole_text()).cast("long") + 1)
-    total = rows.agg(F.sum("__size")).first()[0] or 0
+    common.ready(spark)
+    named = common.fresh(docs, "size", "shard", "slot")
+    bucket_name, size_name = common.fresh(docs, "own_bucket", "own_size")
+    rows = docs.withColumn(size_name, F.octet_length(common.whole_text()).cast("long") + 1)
+    total = rows.agg(F.sum(size_name)).first()[0] or 0
     each = bucket_bytes or min(BUCKET_BYTES[1], max(BUCKET_BYTES[0], total // BUCKETS))
     buckets = max(1, -(-total // each))
     key = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id"), F.crc32(common.whole_text().cast("binary"))), F.lit(buckets)).cast("int")
-    dealt = rows.withColumn("__bucket", key)
+    dealt = rows.withColumn(bucket_name, key)
     counts = np.zeros(buckets + 1, np.int64)
-    for row in dealt.groupBy("__bucket").count().toLocalIterator():
-        counts[row["__bucket"] + 1] = row["count"]
+    for row in dealt.groupBy(bucket_name).count().toLocalIterator():
+        counts[row[bucket_name] + 1] = row["count"]
     begins = spark.sparkContext.broadcast(np.cumsum(counts))
-    fields = [f for f in dealt.schema.fields if f.name != "__bucket"]
-    out = T.StructType([*[T.StructField("size" if f.name == "__size" else f.name, f.dataType) for f in fields], T.StructField("shard", T.IntegerType()), T.StructField("slot", T.LongType())])
+    fields = [f for f in dealt.schema.fields if f.name != bucket_name]
+    out = T.StructType([*fields[:-1], *[T.StructField(n, t) for n, t in zip(named, (T.LongType(), T.IntegerType(), T.LongType()), strict=True)]])
     names = [f.name for f in fields]
 
     def one(key: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -52,9 +54,9 @@ def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: in
         for at in range(0, held.num_rows, 1024):
             part = held.take(pa.array(order[at : at + 1024])).combine_chunks()
             now = place[at : at + 1024]
-            yield from pa.table([*part.columns, pa.array((now % shards).astype(np.int32)), pa.array(now // shards)], names=[*["size" if n == "__size" else n for n in names], "shard", "slot"]).to_batches()
+            yield from pa.table([*part.columns, pa.array((now % shards).astype(np.int32)), pa.array(now // shards)], names=[*names[:-1], *named]).to_batches()
 
-    return dealt.groupBy("__bucket").applyInArrow(one, out)
+    return dealt.groupBy(bucket_name).applyInArrow(one, out)
 
 
 def fisher_yates(n: int, seed: int, bucket: int) -> np.ndarray:
@@ -64,14 +66,14 @@ def fisher_yates(n: int, seed: int, bucket: int) -> np.ndarray:
     return order
 
 
-def write_shards(docs: DataFrame, path: str, shards: int = 16, seed: int = 17, files_each: int = 1) -> None:
-    """Writes the shards as folders shard=k of Parquet files, each in slot order; files_each splits a shard's slots."""
-    span = F.col("slot") % files_each
-    done = shuffled(docs, shards, seed).repartition(shards * files_each, F.col("shard"), span)
-    done.sortWithinPartitions("shard", "slot").write.mode("overwrite").partitionBy("shard").parquet(path)
+def write_shards(docs: DataFrame, path: str, shards: int = 16, seed: int = 17, bucket_bytes: int | None = None) -> None:
+    """Writes the shards as folders shard=k of Parquet files, one of each bucket, in slot order: straight from the buckets, without another shuffle."""
+    done = shuffled(docs, shards, seed, bucket_bytes=bucket_bytes)
+    shard, slot = done.columns[-2:]
+    done.sortWithinPartitions(shard, slot).write.mode("overwrite").partitionBy(shard).parquet(path)
 
 
 def op6_external_shuffle(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Law rows: counts of the shards differ by one at most; grown_shard is null."""
-    done = shuffled(common.table(spark, sf_dir, "documents"))
+    done = shuffled(common.table(spark, sf_dir, "documents").select("doc_id", "text"))
     return done.select(F.col("doc_id").cast("long"), "size", F.crc32(common.whole_text().cast("binary")).alias("text_crc32"), F.lit("rows").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))

@@ -8,8 +8,6 @@ from pyspark.sql import functions as F
 
 from trigraph.llm import common, wordbpe
 
-#: Merged words that a worker remembers beside the whole tokens; beyond it forgets all but the first third and goes on.
-REMEMBERED = 500_000
 SCHEMA = "doc_id long, n_bytes long, n_tokens long, over_limit boolean"
 
 
@@ -36,38 +34,39 @@ class Counter:
 
     def __init__(self, path: str, whole: frozenset[str]):
         self.bpe = wordbpe.load(path)
-        self.whole = dict.fromkeys([*whole, *self.bpe.special], 1)
-        self.known = dict(self.whole)
-        self.first: dict = {}  # learned first, so mostly the frequent words; never forgotten
+        self.memo = common.Memo(dict.fromkeys([*whole, *self.bpe.special], 1))
 
-    def merged(self, words: list[str]) -> None:
-        """Merges the words together, a blank between them, and adds their counts."""
+    def merged(self, words: list[str]) -> dict[str, int]:
+        """Merges the words together, a blank between them: each with its count."""
         ids = self.bpe.library.encode(" ".join(words), add_special_tokens=False).word_ids
         counts = [0] * len(words)
         for i in ids:
             counts[i] += 1
-        self.known.update(zip(words, counts, strict=True))
+        return dict(zip(words, counts, strict=True))
 
     def learn(self, new: set[str], runs: set[str]) -> None:
         """Adds counts of pre-tokens and of runs, which are sums over their pre-tokens."""
         cut = {run: wordbpe.PRETOKEN.findall(run) for run in runs}
-        rest = new.union(*cut.values()).difference(self.known)
+        known = self.memo.known
+        rest = new.union(*cut.values()).difference(known)
         if rest:
-            self.merged(sorted(rest))
-        get = self.known.__getitem__
-        self.known.update([(run, sum(map(get, words))) for run, words in cut.items()])
+            self.memo.add(self.merged(sorted(rest)))
+        self.memo.add({run: sum(map(known.__getitem__, words)) for run, words in cut.items() if run not in known})
 
     def counts(self, texts: list[str]) -> list[int]:
+        """The tokens of each text; a long one goes part by part."""
+        if max(map(len, texts), default=0) <= common.PART:
+            return self._counts(texts)
+        return [sum(self._counts([part])[0] for part in common.parts(t, cut=wordbpe.APART)) for t in texts]
+
+    def _counts(self, texts: list[str]) -> list[int]:
         cut = [self.bpe.pieces(t) for t in texts]
-        new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(self.known) for kind in (False, True))
-        if len(self.known) + len(new) + len(runs) > len(self.whole) + REMEMBERED:
-            self.known = dict(self.first or self.whole)
-            new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(self.known) for kind in (False, True))
+        known = self.memo.known
+        new, runs = ({x for words, whole in cut if whole is kind for x in words}.difference(known) for kind in (False, True))
         self.learn(new, runs)
-        if not self.first and len(self.known) > REMEMBERED // 3:
-            self.first = dict(self.known)
-        get = self.known.__getitem__
-        return [sum(map(get, words)) for words, _ in cut]
+        found = [sum(map(known.__getitem__, words)) for words, _ in cut]
+        self.memo.settle()
+        return found
 
 
 _counters: dict[str, Counter] = {}

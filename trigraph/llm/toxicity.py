@@ -4,7 +4,8 @@ from __future__ import annotations
 
 import re
 from collections import Counter
-from dataclasses import dataclass, field
+from collections.abc import Iterator
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -13,8 +14,9 @@ from pyspark.sql import functions as F
 
 from trigraph.llm import common
 
-#: Bounds of the training sample: toxic and clean labelled rows each; training sequences; words a worker remembers.
-SAMPLE, SEQUENCES, REMEMBERED = 2_000, 20_000, 400_000
+#: Bounds of the training sample: toxic and clean labelled rows each; of their sequences with a weighed feature, how many of
+#: toxic and of clean rows each; features that the chain weighs.
+SAMPLE, SEQUENCES, FEATURES = 2_000, 10_000, 20_000
 #: Tokens of a training sequence.
 LENGTH = 40
 RUN = re.compile(r"\S+")
@@ -38,9 +40,9 @@ class Crf:
     stay: float
     slope: float = 1.0
     shift: float = 0.0
-    seen: dict[str, float | None] = field(default_factory=dict)
 
     def __post_init__(self):
+        self.seen = common.Memo({})
         step = np.exp(np.array([[0.0, self.enter + self.bias], [self.leave, self.stay + self.bias]]))
         self.powers = [(step / step.max(), np.log(step.max()))]
         for _ in range(40):
@@ -54,14 +56,21 @@ class Crf:
         found = [self.weights[f] for f in features(run) if f in self.weights]
         return sum(found) if found else None
 
-    def emissions(self, runs: list[str]) -> list[tuple[int, float]]:
-        """Numbers and emissions of the tokens that aren't neutral."""
-        if len(self.seen) > REMEMBERED:
-            self.seen.clear()
-        seen = self.seen
-        for run in set(runs).difference(seen):
-            seen[run] = self.emission(run)
-        return [(k, e) for k, e in enumerate(map(seen.__getitem__, runs)) if e is not None]
+    def __getstate__(self) -> dict:
+        """What a worker is sent: the model, not the words seen so far."""
+        return {k: v for k, v in self.__dict__.items() if k != "seen"}
+
+    def __setstate__(self, state: dict) -> None:
+        self.__dict__.update(state)
+        self.seen = common.Memo({})
+
+    def emissions(self, runs: list[str], first: int = 0) -> list[tuple[int, float]]:
+        """Numbers, from `first` on, and emissions of the tokens that aren't neutral."""
+        known = self.seen.known
+        self.seen.add({run: self.emission(run) for run in set(runs).difference(known)})
+        found = [(k, e) for k, e in enumerate(map(known.__getitem__, runs), first) if e is not None]
+        self.seen.settle()
+        return found
 
     def gap(self, vector: np.ndarray, n: int, turned: bool = False) -> np.ndarray:
         """The state vector carried over n neutral tokens, scaled to sum 1."""
@@ -97,17 +106,28 @@ class Crf:
         both = np.array(forward) * np.array(back[::-1])
         return both[:, 1] / both.sum(1)
 
-    def raw(self, runs: list[str]) -> tuple[float, list[int], np.ndarray]:
+    def read(self, text: str) -> tuple[int, list[tuple[int, float]], list[str]]:
+        """The number of tokens, the marked ones with their emissions, and their words; a long text goes part by part."""
+        n, marked, words = 0, [], []
+        for part in common.parts(text):
+            runs = part.lower().split()
+            found = self.emissions(runs, n)
+            words += [runs[k - n] for k, _ in found]
+            marked += found
+            n += len(runs)
+        return n, marked, words
+
+    def raw(self, text: str) -> tuple[float, list[int], np.ndarray]:
         """Log-odds that any marked word is toxic, each word by its largest marginal, and the marked tokens with their marginals.
 
         A word that comes again adds nothing, so that length and repetition alone make no text toxic."""
-        marked = self.emissions(runs)
+        n, marked, words = self.read(text)
         if not marked:
             return -12.0, [], np.empty(0)
-        p = self.marginals(marked, len(runs))
+        p = self.marginals(marked, n)
         most: dict[str, float] = {}
-        for (k, _), x in zip(marked, p, strict=True):
-            most[runs[k]] = max(x, most.get(runs[k], 0.0))
+        for word, x in zip(words, p, strict=True):
+            most[word] = max(x, most.get(word, 0.0))
         none = np.log1p(-np.clip([*most.values()], 0, 1 - 1e-6)).sum()
         return float(np.clip(np.log(-np.expm1(min(none, -1e-9))) - none, -12, 12)), [k for k, _ in marked], p
 
@@ -115,55 +135,130 @@ class Crf:
         return float(1 / (1 + np.exp(-(self.slope * log_odds + self.shift))))
 
 
-def markers(texts: list[list[str]], toxic: np.ndarray, least: int = 4, ratio: float = 20.0) -> tuple[set[str], set[str]]:
-    """Features that mark toxic documents, and the wider set that the chain may weigh.
+def features_of(text: str) -> set[str]:
+    """The features that a text's tokens have."""
+    return {f for part in common.parts(text) for run in set(part.lower().split()) for f in features(run)}
+
+
+def feature_counts(sample: DataFrame) -> DataFrame:
+    """feature, clean, toxic: the documents of either label that have it, from doc_id, toxic, text."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in common.pieces(batch):
+                counts = Counter(), Counter()
+                for text, y in zip(part["text"].to_pylist(), part["toxic"].to_pylist(), strict=True):
+                    counts[int(y)].update(features_of(text))
+                names = sorted({*counts[0], *counts[1]})
+                yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), *[pa.array([c[f] for f in names], pa.int64()) for c in counts]], names=["feature", "clean", "toxic"])
+
+    return sample.select("text", "toxic").mapInArrow(run, "feature string, clean long, toxic long").groupBy("feature").agg(F.sum("clean").alias("clean"), F.sum("toxic").alias("toxic"))
+
+
+def markers(counts: DataFrame, clean: int, toxic: int, least: int = 4, ratio: float = 20.0) -> tuple[set[str], list[str]]:
+    """Features that mark toxic documents, and the wider list that the chain may weigh, FEATURES at most.
 
     A feature marks if at least `least` toxic documents have it and it is `ratio` times as frequent in them as in clean ones."""
-    counts = Counter(), Counter()
-    for runs, y in zip(texts, toxic, strict=True):
-        counts[int(y)].update({f for run in set(runs) for f in features(run)})
-    n = max(1, int((toxic == 0).sum())), max(1, int((toxic == 1).sum()))
-    odds = {f: (c / n[1]) / ((counts[0][f] + 0.5) / n[0]) for f, c in counts[1].items() if c >= least}
-    return {f for f, r in odds.items() if r >= ratio}, {f for f, r in odds.items() if r >= 3}
-
-
-def train(texts: list[str], toxic: np.ndarray, steps: int = 80) -> Crf:
-    """The chain, fitted to tokens that markers() labels in toxic documents, then calibrated on the documents' labels."""
-    cut = [t.lower().split() for t in texts]
-    marking, weighed = markers(cut, toxic)
-    names = sorted(weighed)
-    number = {f: k for k, f in enumerate(names)}
-    rows: list[tuple[np.ndarray, list]] = []
-    rest: list[tuple[np.ndarray, list]] = []
-    for runs, y in zip(cut, toxic, strict=True):
-        for at in range(0, len(runs), LENGTH):
-            part = runs[at : at + LENGTH]
-            own = [[number[f] for f in features(r) if f in number] for r in part]
-            truth = np.array([bool(y) and any(f in marking for f in features(r)) for r in part], float)
-            (rows if any(own) else rest).append((truth, own))
-    rows, rest = rows[: SEQUENCES // 2], rest[:: max(1, len(rest) * 2 // SEQUENCES)]
-    every = rows + rest
+    odds = (F.col("toxic") / max(1, toxic)) / ((F.col("clean") + 0.5) / max(1, clean))
+    found = counts.where(F.col("toxic") >= least).withColumn("odds", odds).where("odds >= 3").orderBy(F.desc("odds"), "feature").limit(FEATURES).collect()
+    return {r["feature"] for r in found if r["odds"] >= ratio}, sorted(r["feature"] for r in found)
+
+
+def sequences(sample: DataFrame, marking: set[str], names: list[str]) -> DataFrame:
+    """The sample's texts cut into sequences of LENGTH tokens: doc_id, toxic, place, length, truth (a byte per token), own
+    (the weighed features of each token, as numbers), n. Sequences without any are counted only: n of each length, own null."""
+    number, marks = {f: k for k, f in enumerate(names)}, marking
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        schema = pa.schema([("doc_id", pa.int64()), ("toxic", pa.int32()), ("place", pa.int64()), ("length", pa.int32()), ("truth", pa.binary()), ("own", pa.list_(pa.list_(pa.int32()))), ("n", pa.int64())])
+        for batch in batches:
+            for part in common.pieces(batch):
+                out, rest = [], Counter()
+                for doc_id, text, y in zip(*(part[c].to_pylist() for c in ("doc_id", "text", "toxic")), strict=True):
+                    place, held = 0, []
+                    for piece in common.parts(text):
+                        held += [(run, [number[f] for f in features(run) if f in number]) for run in piece.lower().split()]
+                        whole = len(held) - len(held) % LENGTH
+                        place = _sequences(held[:whole], place, doc_id, y, marks, out, rest)
+                        held = held[whole:]
+                    _sequences(held, place, doc_id, y, marks, out, rest)
+                out += [(0, 0, 0, length, b"", None, n) for length, n in rest.items()]
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out, strict=True), schema, strict=True)], schema=schema)
+
+    return sample.select("doc_id", "text", "toxic").mapInArrow(run, "doc_id long, toxic int, place long, length int, truth binary, own array<array<int>>, n long")
+
+
+def _sequences(held: list, place: int, doc_id: int, y: int, marks: set[str], out: list, rest: Counter) -> int:
+    """Adds the sequences of a piece of a text to out, or to the counts of rest; gives the number of the next."""
+    for at in range(0, len(held), LENGTH):
+        part = held[at : at + LENGTH]
+        if any(own for _, own in part):
+            truth = bytes(bool(y) and any(f in marks for f in features(run)) for run, _ in part)
+            out.append((doc_id, int(y), place, len(part), truth, [own for _, own in part], 1))
+        else:
+            rest[len(part)] += 1
+        place += 1
+    return place
+
+
+def fit_sample(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Crf | None:
+    """The chain, fitted to tokens that markers() labels in toxic documents, then calibrated on the documents' labels.
+
+    Fits on at most `sample` toxic and as many clean labelled rows outside the held-out fold, chosen by a hash of doc_id. Their
+    texts stay in Spark; the driver gets FEATURES features at most, SEQUENCES sequences of either label at most (drawn by a
+    hash of doc_id and place), counts of the others, and a number for each row of the sample. None if there are no such rows."""
+    common.ready(docs.sparkSession)
+    given = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic")).where(~held_out())
+    draw = F.xxhash64(F.lit(9), "doc_id")
+    some = [given.where(F.col("toxic") == y).orderBy(draw, "doc_id").limit(sample) for y in (0, 1)]
+    texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text"))
+    rows = common.cut(texts.join(F.broadcast(some[0].union(some[1])), "doc_id").groupBy("doc_id", "toxic").agg(F.min("text").alias("text")))
+    sizes = {r["toxic"]: r["count"] for r in rows.groupBy("toxic").count().collect()}
+    if not sizes:
+        return None
+    marking, names = markers(feature_counts(rows), sizes.get(0, 0), sizes.get(1, 0))
     crf = Crf({}, -8.0, 0.0, 0.0, 0.0)
-    if every and names:
-        crf = _fit(every, names, steps)
-    found = np.array([crf.raw(runs)[0] for runs in cut])
-    crf.slope, crf.shift = _platt(found, toxic)
+    if names:
+        found = common.cut(sequences(rows, marking, names))
+        drawn = [found.where((F.col("toxic") == y) & F.col("own").isNotNull()).orderBy(F.xxhash64(F.lit(11), "doc_id", "place"), "doc_id", "place").limit(SEQUENCES).collect() for y in (0, 1)]
+        rest = {r["length"]: r["n"] for r in found.where("own is null").groupBy("length").agg(F.sum("n").alias("n")).collect()}
+        less = min(1.0, SEQUENCES / max(1, sum(rest.values())))
+        every = [(np.frombuffer(r["truth"], np.uint8).astype(float), r["own"], 1.0) for part in drawn for r in part]
+        every += [(np.zeros(length), [], n * less) for length, n in sorted(rest.items())]
+        crf = _fit(every, names) if any(map(len, drawn)) else crf
+    odds = log_odds(rows, crf)
+    crf.slope, crf.shift = _platt(odds[:, 1], odds[:, 0])
     return crf
 
 
-def _fit(every: list, names: list[str], steps: int) -> Crf:
+def log_odds(sample: DataFrame, model: Crf) -> np.ndarray:
+    """toxic and the model's log-odds of each row of the sample, in the order of doc_id."""
+    sent = sample.sparkSession.sparkContext.broadcast(model)
+
+    def work(batch: pa.RecordBatch) -> dict:
+        return {"doc_id": batch["doc_id"], "toxic": batch["toxic"], "odds": [sent.value.raw(t)[0] for t in batch["text"].to_pylist()]}
+
+    schema = pa.schema([("doc_id", pa.int64()), ("toxic", pa.int32()), ("odds", pa.float64())])
+    found = sample.select("doc_id", "toxic", "text").mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, toxic int, odds double").toPandas()
+    return found.sort_values("doc_id")[["toxic", "odds"]].to_numpy(float)
+
+
+def _fit(every: list, names: list[str], steps: int = 80) -> Crf:
+    """The weights that make the weighted sequences (truth, features of each token, weight) likeliest, by gradient steps."""
     n = len(every)
+    weight = np.array([w for _, _, w in every])
     mask, truth = np.zeros((LENGTH, n), bool), np.zeros((LENGTH, n))
     cells: list[tuple[int, int, int]] = []
-    for s, (y, own) in enumerate(every):
+    for s, (y, own, _) in enumerate(every):
         mask[: len(y), s], truth[: len(y), s] = True, y
         cells += [(f, t, s) for t, fs in enumerate(own) for f in fs]
     which, when, where = (np.array(x, np.int64) for x in zip(*cells, strict=True))
     w, chain = np.zeros(len(names)), np.array([-3.0, 0.0, 0.0, 0.0])  # bias, enter, leave, stay
     m1, m2 = np.zeros(len(w) + 4), np.zeros(len(w) + 4)
     moved = np.stack([truth[1:] * (1 - truth[:-1]), (1 - truth[1:]) * truth[:-1], truth[1:] * truth[:-1]]) * mask[1:]
-    empirical = np.array([(truth * mask).sum(), *moved.sum((1, 2))])
-    empirical[1] += truth[0].sum()  # a sequence begins as if after a clean token
+    empirical = np.array([(truth * mask * weight).sum(), *(moved * weight).sum((1, 2))])
+    empirical[1] += (truth[0] * weight).sum()  # a sequence begins as if after a clean token
     for k in range(1, steps + 1):
         e = np.full((LENGTH, n), chain[0])
         np.add.at(e, (when, where), w[which])
@@ -184,11 +279,11 @@ def _fit(every: list, names: list[str], steps: int) -> Crf:
                 ahead = np.stack([b[0], b[1] * up[t]])
                 joint = f[t - 1][:, None, :] * a[:, :, None] * ahead[None, :, :]
                 joint = joint / joint.sum((0, 1)) * mask[t]
-                pairs += joint.sum(2).ravel()
+                pairs += (joint * weight).sum(2).ravel()
                 new = np.stack([a[0, 0] * ahead[0] + a[0, 1] * ahead[1], a[1, 0] * ahead[0] + a[1, 1] * ahead[1]])
                 b = np.where(mask[t], new / new.sum(0), b)
-        expected = np.array([p.sum(), pairs[1] + p[0].sum(), pairs[2], pairs[3]])
-        gradient = np.append(np.bincount(which, truth[when, where] - p[when, where], len(w)), empirical - expected) - 0.5 * np.append(w, chain * 0.1)
+        expected = np.array([(p * weight).sum(), pairs[1] + (p[0] * weight).sum(), pairs[2], pairs[3]])
+        gradient = np.append(np.bincount(which, (truth[when, where] - p[when, where]) * weight[where], len(w)), empirical - expected) - 0.5 * np.append(w, chain * 0.1)
         m1, m2 = 0.9 * m1 + 0.1 * gradient, 0.99 * m2 + 0.01 * gradient**2
         move = 0.25 * (m1 / (1 - 0.9**k)) / (np.sqrt(m2 / (1 - 0.99**k)) + 1e-8)
         w, chain = w + move[:-4], chain + move[-4:]
@@ -211,24 +306,10 @@ def held_out():
     return F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) == 0
 
 
-def fit_sample(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> Crf | None:
-    """Fits on at most `sample` toxic and as many clean labelled rows outside the held-out fold, chosen by a hash of doc_id.
-
-    None if the labels hold no such rows."""
-    given = labels.where("doc_id is not null and toxic is not null").groupBy(F.col("doc_id").cast("long").alias("doc_id")).agg(F.max("toxic").cast("int").alias("toxic")).where(~held_out())
-    draw = F.xxhash64(F.lit(9), "doc_id")
-    some = [given.where(F.col("toxic") == y).orderBy(draw, "doc_id").limit(sample) for y in (0, 1)]
-    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), common.whole_text().alias("text")).join(F.broadcast(some[0].union(some[1])), "doc_id").toPandas()
-    rows = rows.drop_duplicates("doc_id").sort_values("doc_id")
-    return train(rows["text"].to_list(), rows["toxic"].to_numpy(float)) if len(rows) else None
-
-
-
-
 def tag(docs: DataFrame, model: Crf | None) -> DataFrame:
     """doc_id, score, spans (start, end in code points, marginal) of every whole text; spans are the tokens more likely toxic than not.
 
-    One narrow pass. Null and empty texts have no spans and the score of a text without any marked token. Without a model
+    One narrow pass; a text of any length is read whole, part by part. Null and empty texts have no spans and the score of a text without any marked token. Without a model
     every score is 0. Repeated rows come out repeated, an empty table gives no rows, other columns are ignored."""
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
@@ -242,8 +323,8 @@ def tag(docs: DataFrame, model: Crf | None) -> DataFrame:
                     scores.append(0.0)
                     spans.append([])
                     continue
-                log_odds, marked, p = crf.raw(text.lower().split())
-                scores.append(crf.score(log_odds))
+                found, marked, p = crf.raw(text)
+                scores.append(crf.score(found))
                 toxic = {k: float(x) for k, x in zip(marked, p, strict=True) if x >= 0.5}
                 spans.append([{"start": m.start(), "end": m.end(), "marginal": toxic[k]} for k, m in enumerate(RUN.finditer(text)) if k in toxic] if toxic else [])
             return {"doc_id": batch["doc_id"], "score": scores, "spans": spans}
@@ -259,4 +340,4 @@ def tag(docs: DataFrame, model: Crf | None) -> DataFrame:
 def op9_crf_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents")
     found = tag(docs, fit_sample(docs, common.table(spark, sf_dir, "labels")))
-    return found.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("spans").alias("n_spans"))
+    return found.select("doc_id", held_out().alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"), F.size("spans").alias("n_spans"), "spans")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+from array import array
 from functools import lru_cache
 
 import regex
@@ -14,6 +15,8 @@ PRETOKEN = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|\p{L}+|\p{N}|[^" + WHITE + r"
 #: Texts of these characters alone need no library call: no composition, and letter classes that all Unicode versions share.
 PLAIN = regex.compile("[\\x00-\\x1b\\x20-\\u024f\\u2010-\\u2027\\u2030-\\u205e\\u20ac]*")
 
+#: Where a text can be cut: nothing composes or makes one pre-token across a blank before an ASCII letter.
+APART = regex.compile(r"[ \n](?=[A-Za-z])")
 #: Characters at which str.split() cuts but the tokenizer doesn't.
 CONTROLS = regex.compile("[\\x1c-\\x1f]")
 
@@ -47,13 +50,15 @@ class WordBpe:
         self.names = {i: s for s, i in [*self.vocab.items(), *self.special.items()]}
         self.letters = byte_letters()
         self.bytes_of = {c: b for b, c in enumerate(self.letters)}
-        #: Token id -> (left id, right id, rank): each token longer than one symbol comes from one merge.
-        self.made: dict[int, tuple[int, int, int]] = {}
-        self.merge: dict[tuple[int, int], int] = {}
-        for rank, (left, right) in enumerate(map(tuple, parts["model"]["merges"])):
-            pair = self.vocab[left], self.vocab[right]
-            self.made[self.vocab[left + right]] = (*pair, rank)
-            self.merge[pair] = rank
+        #: By token id: left id, right id and rank of the one merge that makes a token longer than one symbol; rank -1 for others.
+        size = max(self.names) + 1
+        self.left, self.right, self.rank = (array("i", [-1]) * size for _ in range(3))
+        #: Left id, shifted by 20 bits, and right id -> rank.
+        self.merge: dict[int, int] = {}
+        for rank, (left, right) in enumerate(parts["model"]["merges"]):
+            one, other, both = self.vocab[left], self.vocab[right], self.vocab[left + right]
+            self.left[both], self.right[both], self.rank[both] = one, other, rank
+            self.merge[one << 20 | other] = rank
         self._cut = regex.compile("(" + "|".join(map(regex.escape, self.special)) + ")")
 
     def pieces(self, text: str) -> tuple[list[str], bool]:
