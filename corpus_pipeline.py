@@ -16,7 +16,7 @@ from trigraph.llm import bpe_codec, common, exact_dedup, mixing, near_dedup, qua
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose quality score is 0.5 or more; without any label, all."""
     scored = quality.classify(docs, common.table(spark, sf_dir, "labels"))
-    return scored.where("__score >= 0.5").select(*docs.columns)
+    return scored.where(F.col(scored.columns[-1]) >= 0.5).select(*docs.columns)
 
 
 def drop_exact_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
