@@ -125,7 +125,7 @@ def test_invariance(frame, seed):
     assert rows(count.list_triangles(edges, "triple", 4)) == true and rows(count.list_triangles(edges, "wedge_join")) == true
     assert count.count_triangles(edges, "wedge_join", orientation="none").first()["total"] == len(true)
     assert count.count_triangles(prep.two_core(edges, 2), "brute").first()["total"] == len(true)
-    assert count.count_triangles(prep.by_rank(edges), "type_split", 4).first()["total"] == len(true)
+    assert count.count_triangles(prep.ranked(edges), "type_split", 4, kernel="ranked_forward").first()["total"] == len(true)
 
 
 def test_kernels_agree():
@@ -133,7 +133,8 @@ def test_kernels_agree():
     pairs = sorted({(int(min(a, b)), int(max(a, b))) for a, b in rng.integers(0, 40, (300, 2)) if a != b})
     u, v = np.array(pairs).T
     true = brute(pairs)
-    for find in kernels.KERNELS.values():
+    packed = lambda u, v: kernels.ranked_forward(np.zeros(len(u), np.int64), u << 32 | v)
+    for find in (*kernels.KERNELS.values(), packed):
         got = [tuple(sorted({int(x) for e in one for x in (u[e], v[e])})) for edges in find(u, v) for one in zip(*edges, strict=True)]
         assert sorted(got) == true
 
@@ -186,7 +187,12 @@ def test_costs():
         assert comb(rho, 2) * 4 / rho**2 + comb(rho, 3) * 6 / rho**2 == pytest.approx(rho - 1)
         assert comb(rho, 3) * 9 / rho**2 == pytest.approx(cost.predict_emission(1, rho, "triple"))
     assert cost.choose_rho(10**6, 16, 1 << 20) == 10 and cost.choose_rho(0, 16, 1 << 20) == 2
-    assert cost.equal_memory_gap(1, 12) > 0 > cost.equal_memory_gap(1, 11)
+    # The baseline's largest subgraphs, 9 m / q ** 2, equal 6 m / rho ** 2 at q = sqrt(1.5) rho: it emits more from rho = 4 on.
+    gap = lambda rho, q: 3 * (q - 1) * (q - 2) / (2 * q) - (rho - 1)
+    for rho in (3, 4, 11, 40):
+        q = cost.equal_memory_rho(rho)
+        assert 9 / q**2 == pytest.approx(6 / rho**2) and cost.equal_memory_gap(1, rho) == pytest.approx(gap(rho, q))
+    assert cost.equal_memory_gap(1, 4) > 0 > cost.equal_memory_gap(1, 3)
     assert cost.choose_method(1000, 100, 15) == "wedge_join" and cost.choose_method(1000, 10**6, 15) == "type_split"
 
 
@@ -210,7 +216,13 @@ def test_pref_attach(spark):
     volume = {r.orientation: r.wedges for r in wedge.wedge_volume(edges).collect()}
     assert volume["none"] == 1_168_996 and volume["degree"] == 135_406
     assert count.count_triangles(edges, "wedge_join").first()["total"] == 24_319
-    assert rows(synthetic.pref_attach(spark, 50, 3)) == sorted(synthetic.slot(k, 3, 42) for k in range(150))
+    assert rows(synthetic.pref_attach(spark, 50, 3)) == sorted(synthetic.slot(k, 50, 3, 42) for k in range(150))
+
+
+def test_pref_attach_beyond_one_hash(spark, monkeypatch):
+    monkeypatch.setattr(synthetic, "WIDE", 100)
+    assert rows(synthetic.pref_attach(spark, 60, 3, 7)) == sorted(synthetic.slot(k, 60, 3, 7) for k in range(180))
+    assert synthetic.levels(20_000_000) > 80
 
 
 def test_analytics(frame):
@@ -221,7 +233,7 @@ def test_analytics(frame):
     assert len({r.component for r in analytics.triangle_components(edges).collect()}) == 4
     local = {r.x: r.clustering for r in analytics.local_clustering(edges).collect()}
     assert local[1] == 1.0 and local[7] is None and local[3] == pytest.approx(1 / 3)
-    assert analytics.transitivity(edges).first()["transitivity"] == pytest.approx(round(6 / 13, 6))
+    assert tuple(analytics.transitivity(edges).first()) == (2, 12, 0.5)  # degrees 2, 2, 3, 3, 2, 3, 1: twelve paths of two edges
 
 
 def test_components(spark):
@@ -230,6 +242,50 @@ def test_components(spark):
     assert all(found[k] == 0 for k in range(41)) and found[101] == 100 and len(found) == 43
 
 
+def test_components_of_a_hub(spark, monkeypatch):
+    from trigraph.functions import components
+
+    monkeypatch.setattr(components, "HOT", 10)
+    star = spark.createDataFrame([(k, 0) for k in range(1, 2001)] + [(k, k + 1) for k in range(5000, 5050)], "u long, v long").cache()
+    assert components.hot_keys(star, "v") == [0] and components.hot_keys(star, "u") == []
+    found = {r.node: r.component for r in connected_components(star).collect()}
+    assert all(found[k] == 0 for k in range(2001)) and all(found[k] == 5000 for k in range(5000, 5051))
+    table = spark.createDataFrame([(0, "hub"), (5001, "path")], "at long, name string")
+    for how, n in (("inner", 2001), ("left", 2050)):
+        met = components.look_up(star, "v", table, "at", [0], how)
+        assert met.count() == n and met.where("name = 'hub'").count() == 2000
+
+
+def test_measuring(spark, sf_dir):
+    from trigraph.plans import measure
+    from trigraph.sources.graphs import edges_of
+
+    edges = edges_of(spark, sf_dir, "event_next").cache()
+    m = edges.count()
+    row, moved = measure.shuffled_by(spark, lambda: count.count_triangles(prep.ranked(edges), "type_split", 5, kernel="ranked_forward").first())
+    assert row["total"] == 455 and moved.rows >= 4 * m and moved.bytes > 0
+    cold, warm = measure.timed(lambda: measure.drain(edges), 1)
+    assert cold > 0 and warm > 0
+    assert prep.input_bytes(spark, [f"{sf_dir}/events.parquet"]) > 1000
+
+
+def test_bucketed_tables_join_without_an_exchange(spark, sf_dir, tmp_path):
+    from trigraph.sources import tables
+    from trigraph.sources.graphs import edges_of
+
+    tables.write_bucketed(edges_of(spark, sf_dir, "event_next"), "trigraph_bucketed", 4, path=str(tmp_path / "t"))
+    left, right = spark.table("trigraph_bucketed"), spark.table("trigraph_bucketed").groupBy("u").count()
+    plan = left.hint("merge").join(right, "u")._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    spark.sql("DROP TABLE trigraph_bucketed")
+
+
+def test_components_of_negative_ids(frame):
+    edges = frame([(-5, -4), (-4, 2**62), (-5, 2**62), (7, 8), (8, 9), (7, 9), (9, 10)])
+    found = {(r.u, r.v): r.component for r in analytics.triangle_components(edges).collect()}
+    assert len(set(found.values())) == 3 and found[-5, -4] == found[-4, 2**62] == "-0000000000000000005--0000000000000000004"
+
+
 def test_dictionary(spark):
     raw = spark.createDataFrame([("b", "a"), ("a", "c"), (None, "d"), ("c", "b")], "src string, dst string")
     names, pairs = canonical.build_dictionary(raw)

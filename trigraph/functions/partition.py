@@ -96,7 +96,7 @@ def balanced(rho: int, edges: DataFrame) -> Joined:
 
 
 class DegreeBalanced(Partitioner):
-    """Nearly equal sums of degrees: the `heavy` nodes of largest degree are dealt to the lightest partition, the rest hashed.
+    """Nearly equal sums of degrees: the `heavy` nodes of largest degree are dealt to the lightest partition, the rest hashed (Mixed).
 
     The map of heavy nodes has at most `heavy` rows, whatever the graph."""
 
@@ -116,5 +116,5 @@ class DegreeBalanced(Partitioner):
         out = edges
         for c in ("u", "v"):
             one = F.broadcast(table.select(F.col("x").alias(c), F.col("p").alias(f"h{c}")))
-            out = out.join(one, c, "left").withColumn(f"p{c}", F.coalesce(f"h{c}", F.pmod(F.xxhash64(c), F.lit(self.rho)).cast("int")))
+            out = out.join(one, c, "left").withColumn(f"p{c}", F.coalesce(f"h{c}", Mixed(self.rho).of(F.col(c)).cast("int")))
         return out.select(*edges.columns, "pu", "pv")

@@ -50,15 +50,28 @@ def orient(edges: DataFrame, by: str = "degree") -> DataFrame:
     return both.select(F.when(swap, F.col("v")).otherwise(F.col("u")).alias("lo"), F.when(swap, F.col("u")).otherwise(F.col("v")).alias("hi"))
 
 
-def by_rank(edges: DataFrame) -> DataFrame:
-    """Edges with nodes renamed so that id order is (degree, id) order: u < v then follows the degrees.
-
-    The new id packs degree and old id, so no sort is needed; ids must be in 0 .. 2**32 - 1 and degrees below 2**31."""
-    deg = degrees(edges)
-    code = F.shiftleft(F.col("deg"), 32).bitwiseOR(F.when(F.col("x").between(0, (1 << 32) - 1), F.col("x")).otherwise(F.raise_error(F.lit("ids must fit 32 bits")).cast("long")))
-    du, dv = deg.select(F.col("x").alias("u"), code.alias("ru")), deg.select(F.col("x").alias("v"), code.alias("rv"))
-    both = edges.join(du, "u").join(dv, "v")
-    return both.select(F.least("ru", "rv").alias("u"), F.greatest("ru", "rv").alias("v"))
+#: Node tables of up to so many rows, which have been counted, are broadcast: 16 bytes each.
+FEW_NODES = 2_000_000
+
+
+def ranked(edges: DataFrame) -> DataFrame:
+    """Edges with nodes renamed by their place in the order of (degree, id), dense from 0, u < v: id order follows the degrees.
+
+    The order is made by ranges, of which the driver gets the counts. The names reach the edges by a broadcast if there are
+    few of them (FEW_NODES, counted), else by two joins; there a hub's rows are split by the adaptive plan."""
+    placed = checkpointed(degrees(edges).repartitionByRange("deg", "x").sortWithinPartitions("deg", "x").select("x", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1).alias("place")))
+    counts = {r["part"]: r["count"] for r in placed.groupBy("part").count().collect()}
+    begins, total = [], 0
+    for part in sorted(counts):
+        begins.append((part, total))
+        total += counts[part]
+    if total >= 1 << 31:
+        raise ValueError("ranks must fit 31 bits")
+    starts = edges.sparkSession.createDataFrame(begins, "part int, start long")
+    names = checkpointed(placed.join(F.broadcast(starts), "part").select("x", (F.col("start") + F.col("place")).alias("rank")))
+    few = F.broadcast if total <= FEW_NODES else lambda df: df
+    left, right = (few(names.select(F.col("x").alias(c), F.col("rank").alias(f"r{c}"))) for c in ("u", "v"))
+    return edges.join(left, "u").join(right, "v").select(F.least("ru", "rv").alias("u"), F.greatest("ru", "rv").alias("v"))
 
 
 def two_core(edges: DataFrame, rounds: int = 3) -> DataFrame:
@@ -71,11 +84,12 @@ def two_core(edges: DataFrame, rounds: int = 3) -> DataFrame:
     return edges
 
 
-def summary(raw: DataFrame, edges: DataFrame) -> DataFrame:
-    """One row: nodes, raw pairs, edges, density (edges per node)."""
+def summary(raw: DataFrame, edges: DataFrame, triangles=None) -> DataFrame:
+    """One row: nodes, raw pairs, edges, density (edges per node); with a method that lists triangles their number too."""
     n = edges.select(F.explode(F.array("u", "v")).alias("x")).agg(F.count_distinct("x").alias("nodes"))
     m = edges.agg(F.count("*").alias("edges"))
-    return n.crossJoin(raw.agg(F.count("*").alias("pairs"))).crossJoin(m).select("nodes", "pairs", "edges", (F.col("edges") / F.col("nodes")).alias("density"))
+    one = n.crossJoin(raw.agg(F.count("*").alias("pairs"))).crossJoin(m).select("nodes", "pairs", "edges", (F.col("edges") / F.col("nodes")).alias("density"))
+    return one.crossJoin(triangles(edges).agg(F.count("*").alias("triangles"))) if triangles else one
 
 
 def input_bytes(spark, paths: Sequence[str]) -> int:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from trigraph.functions.components import checkpointed, connected_components
@@ -45,25 +45,40 @@ def transitivity(edges: DataFrame) -> DataFrame:
 
 
 def k_truss(edges: DataFrame, k: int) -> DataFrame:
-    """The largest subgraph whose every edge lies in k - 2 of its triangles or more."""
+    """The largest subgraph whose every edge lies in k - 2 of its triangles or more.
+
+    Triangles are found once; each round drops the edges of too little support and the triangles over them."""
     edges = checkpointed(edges)
-    n = edges.count()
-    while n:
-        kept = checkpointed(edge_support(edges).where(F.col("support") >= k - 2).select("u", "v"))
-        now = kept.count()
-        if now == n:
-            break
-        edges, n = kept, now
-    return edges
+    left = checkpointed(wedge_triangles(edges))
+    while True:
+        weak = checkpointed(edge_support(edges, left).where(F.col("support") < k - 2).select("u", "v"))
+        if weak.isEmpty():
+            return edges
+        edges = checkpointed(edges.join(weak, ["u", "v"], "left_anti"))
+        for x, y in (("a", "b"), ("a", "c"), ("b", "c")):
+            left = left.join(weak.select(F.col("u").alias(x), F.col("v").alias(y)), [x, y], "left_anti")
+        left = checkpointed(left)
+
+
+def _code(x: str) -> Column:
+    """An id as a text whose order is that of the ids, negative ones too."""
+    return F.lpad((F.col(x).cast("decimal(20,0)") + F.lit("9223372036854775808").cast("decimal(20,0)")).cast("decimal(20,0)").cast("string"), 20, "0")
+
+
+def _shown(code: Column) -> Column:
+    """The id back from its code, as 19 digits (a minus before them)."""
+    x = (code.cast("decimal(20,0)") - F.lit("9223372036854775808").cast("decimal(20,0)")).cast("long")
+    return F.when(x < 0, F.concat(F.lit("-"), F.lpad(F.abs(x.cast("decimal(20,0)")).cast("string"), 19, "0"))).otherwise(F.lpad(x.cast("string"), 19, "0"))
 
 
 def triangle_components(edges: DataFrame) -> DataFrame:
     """u, v, component: edges joined by shared triangles; a component is named by its smallest edge, as "u-v" of padded ids."""
-    name = lambda x, y: F.concat_ws("-", F.lpad(F.col(x).cast("string"), 19, "0"), F.lpad(F.col(y).cast("string"), 19, "0"))
+    name = lambda x, y: F.concat_ws("-", _code(x), _code(y))
     links = wedge_triangles(edges).select(F.inline(F.array(F.struct(name("a", "b").alias("p"), name("a", "c").alias("q")), F.struct(name("a", "b").alias("p"), name("b", "c").alias("q")))))
     found = connected_components(links, "p", "q")
     named = edges.withColumn("name", name("u", "v"))
-    return named.join(found, named["name"] == found["node"], "left").select("u", "v", F.coalesce("component", "name").alias("component"))
+    smallest = F.split(F.coalesce("component", "name"), "-")
+    return named.join(found, named["name"] == found["node"], "left").select("u", "v", F.concat_ws("-", _shown(smallest[0]), _shown(smallest[1])).alias("component"))
 
 
 def low_clustering_nodes(edges: DataFrame, least_degree: int, top: int) -> DataFrame:

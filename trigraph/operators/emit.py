@@ -33,11 +33,6 @@ def unpacked(key: Column, rho: int) -> Column:
     return F.when(key < 0, solo).when(key < rho * rho, pair).otherwise(triple)
 
 
-def _others(rho: int) -> Column:
-    """All partitions but the edge's own."""
-    return F.filter(F.sequence(F.lit(0), F.lit(rho - 1)), lambda r: (r != F.col("pu")) & (r != F.col("pv")))
-
-
 def _sorted_triple(r: Column, rho: int) -> Column:
     low, high = F.least("pu", "pv", r), F.greatest("pu", "pv", r)
     return triple_key(low, F.col("pu") + F.col("pv") + r - low - high, high, rho)
@@ -45,33 +40,43 @@ def _sorted_triple(r: Column, rho: int) -> Column:
 
 def type_split_emit(edges: DataFrame, part: Partitioner, type1: str = "pair") -> DataFrame:
     """Every edge rho - 1 times: an inner edge to each pair with its partition; an outer edge to its own pair and to each
-    triple with its partitions. Keys are made from the edge, not by trying all subsets.
+    triple with its partitions.
 
-    type1 = "solo" sends inner edges to a key of their partition alone as well, where the triangles within are counted."""
+    An edge is dealt one row for each partition r but one: an inner edge not for its own; an outer edge not for pv, and the
+    row of pu is that of its own pair. So keys are made from the edge by plain arithmetic within generated code, without
+    trying subsets. type1 = "solo" sends inner edges to a key of their partition alone as well, where the triangles within
+    are counted."""
     rho = part.rho
     if rho < 2:
         raise ValueError("the type-split method needs two partitions or more")
-    owner = F.when(F.col("pu") == 0, 1).otherwise(0)
-    within = F.transform(_others(rho), lambda r: F.struct(pair_key(F.least("pu", r), F.greatest("pu", r), rho).alias("key"), F.when(r == owner, 2).otherwise(1).cast("byte").alias("mark")))
+    pu, pv, r = F.col("pu"), F.col("pv"), F.col("r")
+    inner, solo = pu == pv, r == rho
+    dealt = part.parts(edges).select("u", "v", "pu", "pv", F.explode(F.sequence(F.lit(0), F.lit(rho if type1 == "solo" else rho - 1))).alias("r"))
+    dealt = dealt.where(F.when(inner, r != pu).otherwise((r != pv) & ~solo))
+    other = F.when(inner, r).otherwise(pv)
+    key = F.when(inner | (r == pu), pair_key(F.least(pu, other), F.greatest(pu, other), rho)).otherwise(_sorted_triple(r, rho))
+    mark = F.when(~inner, 0).when(r == F.when(pu == 0, 1).otherwise(0), 2).otherwise(1)
     if type1 == "solo":
-        within = F.concat(within, F.array(F.struct((-1 - F.col("pu")).cast("long").alias("key"), F.lit(2).cast("byte").alias("mark"))))
-    own = F.array(F.struct(pair_key(F.least("pu", "pv"), F.greatest("pu", "pv"), rho).alias("key"), F.lit(0).cast("byte").alias("mark")))
-    beyond = F.transform(_others(rho), lambda r: F.struct(_sorted_triple(r, rho).alias("key"), F.lit(0).cast("byte").alias("mark")))
-    copies = F.when(F.col("pu") == F.col("pv"), within).otherwise(F.concat(own, beyond))
-    return part.parts(edges).select("u", "v", F.inline(copies)).select("key", "u", "v", "mark")
+        key, mark = F.when(solo, (-1 - pu).cast("long")).otherwise(key), F.when(solo, 2).otherwise(mark)
+    return dealt.select(key.alias("key"), "u", "v", mark.cast("byte").alias("mark"))
 
 
 def triple_emit(edges: DataFrame, part: Partitioner) -> DataFrame:
-    """Every edge to all triples of partitions that hold it: (rho-1 over 2) for an inner one, rho - 2 for an outer one."""
+    """Every edge to all triples of partitions that hold it: (rho-1 over 2) for an inner one, rho - 2 for an outer one.
+
+    An outer edge is dealt a row for each third partition, an inner one for each pair r < s of others, as one number."""
     rho = part.rho
     if rho < 3:
         raise ValueError("the triple-partition method needs three partitions or more")
-    two = F.flatten(F.transform(_others(rho), lambda r: F.transform(F.filter(_others(rho), lambda s: s > r), lambda s: F.struct(r.alias("r"), s.alias("s")))))
-    within = F.transform(two, lambda x: F.sort_array(F.array(F.col("pu"), x["r"], x["s"])))
-    across = F.transform(_others(rho), lambda r: F.sort_array(F.array(F.col("pu"), F.col("pv"), r)))
-    triples = F.when(F.col("pu") == F.col("pv"), within).otherwise(across)
-    mark = F.when(F.col("pu") == F.col("pv"), 1).otherwise(0).cast("byte").alias("mark")
-    return part.parts(edges).select("u", "v", mark, F.explode(triples).alias("t")).select(triple_key(F.col("t")[0], F.col("t")[1], F.col("t")[2], rho).alias("key"), "u", "v", "mark")
+    pu, pv, n = F.col("pu"), F.col("pv"), F.col("n")
+    inner = pu == pv
+    thirds, pairs = F.sequence(F.lit(0), F.lit(rho - 1)), F.lit([r * rho + s for r in range(rho) for s in range(r + 1, rho)])
+    dealt = part.parts(edges).select("u", "v", "pu", "pv", F.explode(F.when(inner, pairs).otherwise(thirds)).alias("n"))
+    r, s = (n / rho).cast("int"), n % rho
+    dealt = dealt.where(F.when(inner, (r != pu) & (s != pu)).otherwise((n != pu) & (n != pv)))
+    low, high = F.least(pu, r, s), F.greatest(pu, r, s)
+    key = F.when(inner, triple_key(low, pu + r + s - low - high, high, rho)).otherwise(_sorted_triple(n, rho))
+    return dealt.select(key.alias("key"), "u", "v", F.when(inner, 1).otherwise(0).cast("byte").alias("mark"))
 
 
 def measure_emission(edges: DataFrame, part: Partitioner) -> DataFrame:
@@ -84,9 +89,9 @@ def measure_emission(edges: DataFrame, part: Partitioner) -> DataFrame:
 
 
 def reducer_load(emitted: DataFrame, rho: int) -> DataFrame:
-    """kind, keys, mean, largest number of edges of a subgraph."""
+    """kind, keys, rows, largest, mean and 99th percentile of the edges of a subgraph."""
     sizes = emitted.groupBy("key").agg(F.count("*").alias("n")).withColumn("kind", unpacked(F.col("key"), rho)["kind"])
-    return sizes.groupBy("kind").agg(F.count("*").alias("keys"), F.sum("n").alias("rows"), F.max("n").alias("largest"), F.round(F.sum("n") / F.count("*"), 6).alias("mean"))
+    return sizes.groupBy("kind").agg(F.count("*").alias("keys"), F.sum("n").alias("rows"), F.max("n").alias("largest"), F.round(F.sum("n") / F.count("*"), 6).alias("mean"), F.round(F.percentile("n", F.lit(0.99)), 6).alias("p99"))
 
 
 def sightings(triangles: DataFrame) -> DataFrame:

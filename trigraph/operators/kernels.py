@@ -89,6 +89,39 @@ def _runs(values: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     return values[starts], starts, np.append(starts[1:], len(values))
 
 
+def ranked_forward(group: np.ndarray, pair: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """Compact-forward where ids are ranks by degree already (see prep.ranked()): nothing is counted or renumbered.
+
+    group: small numbers of the subgraphs, rising; pair: u and v of each edge in one integer, u < v, both below 2**31. One sort;
+    for each edge u-v, those of v's forward list that u has too are found by their places."""
+    order = np.argsort(pair, kind="stable")
+    order = order[np.argsort(group[order].astype(np.uint16) if group[-1] < 1 << 16 else group[order], kind="stable")]
+    pair, group = pair[order], group[order].astype(np.int64)
+    low, high = pair >> 32, pair & 0xFFFFFFFF
+    start = group << 32 | low
+    first = np.append(True, start[1:] != start[:-1])
+    lists = np.flatnonzero(first)  # where each node's forward list begins
+    number = np.cumsum(first) - 1
+    heads, stops = start[lists], np.append(lists[1:], len(pair))
+    code = number << 32 | high
+    asked = group << 32 | high
+    at = np.minimum(np.searchsorted(heads, asked), len(heads) - 1)
+    live = np.flatnonzero((heads[at] == asked) & (stops[number] - lists[number] > 1))
+    begin, length = lists[at[live]], (stops - lists)[at[live]]
+    ends = np.cumsum(length)
+    done = 0
+    while done < len(live):
+        stop = max(done + 1, int(np.searchsorted(ends, (ends[done - 1] if done else 0) + CHUNK, side="right")))
+        many = length[done:stop]
+        edge = np.repeat(live[done:stop], many)
+        second = np.repeat(begin[done:stop] - (np.cumsum(many) - many), many) + np.arange(len(edge))
+        wanted = number[edge] << 32 | high[second]
+        third = np.minimum(np.searchsorted(code, wanted), len(code) - 1)
+        hit = np.flatnonzero(code[third] == wanted)
+        yield order[edge[hit]], order[second[hit]], order[third[hit]]
+        done = stop
+
+
 KERNELS = {"compact_forward": compact_forward, "node_iterator": node_iterator, "adjacency": edge_intersection}
 
 
@@ -104,8 +137,9 @@ def join_triangles(emitted: DataFrame) -> DataFrame:
     return closed.select(F.col("k1").alias("key"), F.col("u1").alias("a"), F.col("v1").alias("b"), F.col("v2").alias("c"), inner.alias("inner"), F.least("m1", "m2", "m3").alias("owned"))
 
 
-def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]]:
-    """key, u, v, mark of whole keys together, from rows sorted by key: blocks of about `least` rows, or of one larger key.
+def _blocks(batches: Iterator[pa.RecordBatch], least: int, names: tuple[str, ...], shift: int) -> Iterator[tuple[np.ndarray, ...]]:
+    """The named columns of whole keys together, from rows sorted by the first of them, whose lowest bits (shift) are no part of
+    the key: blocks of about `least` rows, or of one larger key.
 
     Many small subgraphs so share one call of a kernel."""
     held: list[pa.RecordBatch] = []
@@ -113,7 +147,7 @@ def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[tuple[np.
 
     def columns(parts: list[pa.RecordBatch]) -> tuple[np.ndarray, ...]:
         whole = pa.Table.from_batches(parts)
-        return tuple(whole[c].to_numpy() for c in ("key", "u", "v", "mark"))
+        return tuple(whole[c].to_numpy() for c in names)
 
     for batch in batches:
         if not batch.num_rows:
@@ -121,9 +155,9 @@ def _blocks(batches: Iterator[pa.RecordBatch], least: int) -> Iterator[tuple[np.
         held.append(batch)
         rows += batch.num_rows
         if rows >= least:
-            keys = batch["key"].to_numpy()
+            keys = batch[names[0]].to_numpy() >> shift
             first = int(np.searchsorted(keys, keys[-1]))  # where the last key begins, which may go on in the next batch
-            if first or len(held) > 1 and held[-2]["key"][-1] != batch["key"][0]:
+            if first or len(held) > 1 and held[-2][names[0]][-1].as_py() >> shift != int(keys[0]):
                 yield columns([*held[:-1], batch.slice(0, first)])
                 held, rows = [batch.slice(first)], batch.num_rows - first
     if held:
@@ -144,33 +178,57 @@ def _sorted(emitted: DataFrame) -> DataFrame:
     return emitted.select("key", "u", "v", "mark").repartition(F.col("key")).sortWithinPartitions("key")
 
 
+def _found(emitted: DataFrame, kernel: str, block: int, answer) -> tuple[DataFrame, object]:
+    """What mapInArrow runs over: rows sorted by key, and the function that gives answer(key, u, v, mark, places) for each chunk of triangles.
+
+    For "ranked_forward" a row is two integers only, key and mark, u and v: less to shuffle, one column to sort by."""
+    if kernel == "ranked_forward":
+        key = (F.col("key") * 4 + F.col("mark")).alias("key")
+        packed = emitted.select(key, F.shiftleft(F.col("u").cast("long"), 32).bitwiseOR(F.col("v").cast("long")).alias("pair"))
+        rows = packed.repartition(F.shiftright("key", 2)).sortWithinPartitions("key")
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            for marked, pair in _blocks(batches, block, ("key", "pair"), 2):
+                key, mark = marked >> 2, (marked & 3).astype(np.int8)
+                group = np.cumsum(np.append(False, key[1:] != key[:-1]))
+                yield from answer(key, pair >> 32, pair & 0xFFFFFFFF, mark, ranked_forward(group, pair))
+
+        return rows, run
+    find = KERNELS[kernel]
+
+    def general(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for key, u, v, mark in _blocks(batches, block, ("key", "u", "v", "mark"), 0):
+            yield from answer(key, u, v, mark, find(*_apart(key, u, v)))
+
+    return _sorted(emitted), general
+
+
 def kernel_triangles(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK) -> DataFrame:
     """As join_triangles(), each key's subgraph in one task's memory: choose rho so that it fits (see plans.choose_rho)."""
-    find = KERNELS[kernel]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, u, v, mark in _blocks(batches, block):
-            for edges in find(*_apart(key, u, v)):
-                ends = np.sort(np.concatenate([np.stack([u[e], v[e]]) for e in edges]), axis=0)
-                marks = np.stack([mark[e] for e in edges])
-                yield pa.RecordBatch.from_arrays([pa.array(key[edges[0]]), *[pa.array(ends[k]) for k in (0, 2, 4)], pa.array((marks > 0).sum(0).astype(np.int32)), pa.array(marks.min(0).astype(np.int8))], names=["key", "a", "b", "c", "inner", "owned"])
+    def answer(key, u, v, mark, chunks) -> Iterator[pa.RecordBatch]:
+        for edges in chunks:
+            ends = np.sort(np.concatenate([np.stack([u[e], v[e]]) for e in edges]), axis=0)
+            marks = np.stack([mark[e] for e in edges])
+            yield pa.RecordBatch.from_arrays([pa.array(key[edges[0]]), *[pa.array(ends[k]) for k in (0, 2, 4)], pa.array((marks > 0).sum(0).astype(np.int32)), pa.array(marks.min(0).astype(np.int8))], names=["key", "a", "b", "c", "inner", "owned"])
 
-    return _sorted(emitted).mapInArrow(run, "key long, a long, b long, c long, inner int, owned byte")
+    rows, run = _found(emitted, kernel, block, answer)
+    return rows.mapInArrow(run, "key long, a long, b long, c long, inner int, owned byte")
 
 
 def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK) -> DataFrame:
     """solo, inner, owned, n: counts of each block of keys, apart for keys of one partition; only they leave the kernel."""
-    find = KERNELS[kernel]
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for key, u, v, mark in _blocks(batches, block):
-            n = np.zeros((2, 4, 3), np.int64)
-            for edges in find(*_apart(key, u, v)):
-                marks = np.stack([mark[e] for e in edges])
-                kinds = ((key[edges[0]] < 0) * 4 + (marks > 0).sum(0)) * 3 + marks.min(0)
-                n += np.bincount(kinds, minlength=24).reshape(2, 4, 3)
-            s, i, o = np.nonzero(n)
-            if len(i):
-                yield pa.RecordBatch.from_arrays([pa.array(s > 0), pa.array(i.astype(np.int32)), pa.array(o.astype(np.int8)), pa.array(n[s, i, o])], names=["solo", "inner", "owned", "n"])
-
-    return _sorted(emitted).mapInArrow(run, "solo boolean, inner int, owned byte, n long")
+    def answer(key, u, v, mark, chunks) -> Iterator[pa.RecordBatch]:
+        n = np.zeros((2, 4, 3), np.int64)
+        alone = (key < 0).astype(np.int8) * 12
+        for x, y, z in chunks:
+            a, b, c = mark[x], mark[y], mark[z]
+            kinds = alone[x] + ((a > 0).view(np.int8) + (b > 0).view(np.int8) + (c > 0).view(np.int8)) * np.int8(3) + np.minimum(np.minimum(a, b), c)
+            n += np.bincount(kinds, minlength=24).reshape(2, 4, 3)
+        s, i, o = np.nonzero(n)
+        if len(i):
+            yield pa.RecordBatch.from_arrays([pa.array(s > 0), pa.array(i.astype(np.int32)), pa.array(o.astype(np.int8)), pa.array(n[s, i, o])], names=["solo", "inner", "owned", "n"])
+
+    rows, run = _found(emitted, kernel, block, answer)
+    return rows.mapInArrow(run, "solo boolean, inner int, owned byte, n long")

@@ -4,14 +4,18 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
 from trigraph.functions.partition import Partitioner
+from trigraph.functions.prep import orient
 from trigraph.operators.count import brute_force
 from trigraph.operators.emit import type_split_emit
 from trigraph.operators.kernels import compact_forward
+from trigraph.operators.wedge import wedges
 from trigraph.sources.graphs import edges_of
 
 
@@ -69,6 +73,21 @@ def udaf_counts(edges: DataFrame, part: Partitioner) -> DataFrame:
     return type_split_emit(edges, part).groupBy("key").agg(kernel_count("u", "v").alias("seen"))
 
 
+def closed_by_cogroup(edges: DataFrame) -> DataFrame:
+    """a, b, c: wedges met with the edges of their smaller end in one cogrouped call for each node.
+
+    A node's wedges and edges must fit in memory: for graphs of bounded degree; kernels and joins have no such bound."""
+    open_ones = wedges(orient(edges)).select(F.col("a").alias("u"), F.col("b").alias("v"), "pivot")
+
+    def close(left: pa.Table, right: pa.Table) -> pa.Table:
+        known = pa.compute.is_in(left["v"], value_set=right["v"].combine_chunks())
+        hit = left.filter(known)
+        ends = np.sort(np.stack([hit[c].to_numpy() for c in ("pivot", "u", "v")]), axis=0) if hit.num_rows else np.empty((3, 0), np.int64)
+        return pa.table({name: pa.array(column, pa.int64()) for name, column in zip("abc", ends, strict=True)})
+
+    return open_ones.groupBy("u").cogroup(edges.groupBy("u")).applyInArrow(close, "a long, b long, c long")
+
+
 def edges_where(edges: DataFrame, attributes: DataFrame, key: str, same: str) -> DataFrame:
     """Edges whose two ends have the same value of an attribute."""
     left, right = (attributes.select(F.col(key).alias(c), F.col(same).alias(f"{c}_value")) for c in ("u", "v"))
@@ -106,4 +125,4 @@ def last_before(events: DataFrame, looked_up: str, asking: str) -> DataFrame:
     return events.withColumn("last_ts", seen).where(F.col("event_type") == asking).select("event_id", "last_ts")
 
 
-__all__ = ["brute_force", "edges_where", "followed_by", "interval_pairs", "last_before", "register_functions", "sql_count", "triangle_type", "triangle_type_udf", "udaf_counts"]
+__all__ = ["brute_force", "closed_by_cogroup", "edges_where", "followed_by", "interval_pairs", "last_before", "register_functions", "sql_count", "triangle_type", "triangle_type_udf", "udaf_counts"]

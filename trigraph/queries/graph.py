@@ -6,7 +6,8 @@ from pyspark.sql import functions as F
 
 from trigraph.functions import canonical, partition, prep
 from trigraph.operators import emit
-from trigraph.queries.oracle import COUNT, DEGREES, NAMES, RAW, big, edges, given
+from trigraph.operators.wedge import wedge_triangles
+from trigraph.queries.oracle import COUNT, DEGREES, NAMES, RAW, TRIANGLES, big, edges, given
 from trigraph.sources import graphs, synthetic, tables
 from trigraph.sources.graphs import GRAPHS, edges_of
 
@@ -28,8 +29,8 @@ def register(r) -> None:
     r.add("q_adjacency", on("supp_basket", lambda e: prep.adjacency(e).select("x", F.concat_ws(",", F.transform("nbrs", lambda n: n.cast("string"))).alias("nbrs"))), given("supp_basket") + "SELECT x, string_agg(CAST(y AS VARCHAR), ',' ORDER BY y) AS nbrs FROM (SELECT u AS x, v AS y FROM e UNION ALL SELECT v, u FROM e) GROUP BY x")
     def summary(s, d, g=MAIN):
         raw = GRAPHS[g](s, d)
-        return prep.summary(raw, canonical.canonical_edges(raw)).withColumn("density", F.round("density", 6))
-    r.add("q_graph_summary", lambda s, d: summary(s, d, "order_part_ids"), given("order_part_ids") + f"SELECT (SELECT {big('count(DISTINCT x)')} FROM (SELECT unnest([u, v]) AS x FROM e)) AS nodes, (SELECT {COUNT} FROM ({RAW['order_part_ids']})) AS pairs, {COUNT} AS edges, round(count(*) / (SELECT count(DISTINCT x) FROM (SELECT unnest([u, v]) AS x FROM e)), 6) AS density FROM e")
+        return prep.summary(raw, canonical.canonical_edges(raw), wedge_triangles).withColumn("density", F.round("density", 6))
+    r.add("q_graph_summary", lambda s, d: summary(s, d, "order_part_ids"), given("order_part_ids", TRIANGLES) + f"SELECT (SELECT {COUNT} FROM t) AS triangles, (SELECT {big('count(DISTINCT x)')} FROM (SELECT unnest([u, v]) AS x FROM e)) AS nodes, (SELECT {COUNT} FROM ({RAW['order_part_ids']})) AS pairs, {COUNT} AS edges, round(count(*) / (SELECT count(DISTINCT x) FROM (SELECT unnest([u, v]) AS x FROM e)), 6) AS density FROM e")
     for f in (8, 24):
         r.add(f"q_induced_{f}", lambda s, d, f=f: (lambda e: prep.induced_subgraph(e, e.select(F.explode(F.array("u", "v")).alias("x")).where(F.col("x") % 42 < f)))(edges_of(s, d, MAIN)), given(MAIN) + f"SELECT u, v FROM e WHERE u % 42 < {f} AND v % 42 < {f}")
     mod = partition.Mod(4)
@@ -47,10 +48,11 @@ def register(r) -> None:
     r.add("q_partition_sizes", lambda s, d: (lambda e: partition.balanced(7, e).table.groupBy("p").agg(F.count("*").alias("nodes")).select(F.col("p").cast("long").alias("p"), "nodes"))(edges_of(s, d, MAIN)), given(MAIN) + f"SELECT (row_number() OVER (ORDER BY x) - 1) % 7 AS p, x FROM (SELECT DISTINCT unnest([u, v]) AS x FROM e)".join(["SELECT " + big("p") + " AS p, " + COUNT + " AS nodes FROM (", ") GROUP BY p"]))
     def load(s, d):
         e = edges_of(s, d, "word_bigram")
-        part = partition.DegreeBalanced(8, e, 500)
-        both = part.parts(e).select(F.explode(F.array("pu", "pv")).alias("p")).groupBy("p").agg(F.count("*").alias("n"))
-        return both.agg(F.count("*").alias("partitions"), F.sum("n").alias("degree_sum"), (F.max("n") * 10 < F.avg("n") * 13).alias("even"))
-    r.add("q_partition_load", load, given("word_bigram") + f"SELECT CAST(8 AS BIGINT) AS partitions, {big('2 * count(*)')} AS degree_sum, true AS even FROM e")
+        both = partition.DegreeBalanced(8, e, 200).parts(e).select(F.explode(F.array("pu", "pv")).alias("p"))
+        return both.groupBy("p").agg(F.count("*").alias("load"))
+    heavy = "h AS MATERIALIZED (SELECT x, deg, row_number() OVER (ORDER BY deg DESC, x) AS k FROM d QUALIFY k <= 200)"
+    deal = "w AS (SELECT CAST(0 AS BIGINT) AS k, CAST(NULL AS BIGINT) AS x, CAST(NULL AS BIGINT) AS p, [CAST(0 AS BIGINT) FOR i IN range(8)] AS l UNION ALL SELECT h.k, h.x, list_position(l, list_min(l)) - 1, [CASE WHEN i = list_position(l, list_min(l)) THEN l[i] + h.deg ELSE l[i] END FOR i IN range(1, 9)] FROM w JOIN h ON h.k = w.k + 1)"
+    r.add("q_partition_load", load, given("word_bigram", DEGREES, heavy, deal).replace("WITH ", "WITH RECURSIVE ", 1) + f"SELECT CAST(coalesce(w.p, (d.x * 2654435761) % 4294967291 % 8) AS INT) AS p, {big('sum(d.deg)')} AS load FROM d LEFT JOIN w ON w.x = d.x GROUP BY ALL")
     r.add("q_w9_pref_attach", lambda s, d: canonical.canonical_edges(synthetic.pref_attach(s, 2000, 10)), given(_pref(2000, 10)) + "SELECT u, v FROM e")
     def source(s, d):
         synthetic.register(s)

@@ -7,7 +7,7 @@ from math import comb
 from pyspark.sql import functions as F
 
 from trigraph.functions import partition
-from trigraph.functions.prep import by_rank
+from trigraph.functions.prep import orient, ranked
 from trigraph.operators import analytics, count, emit, wedge
 from trigraph.plans import cost, waves
 from trigraph.queries.oracle import COUNT, DEGREES, TRIANGLES, TYPES, big, emitted, given, typed
@@ -33,13 +33,13 @@ def register(r) -> None:
         short = {"type_split": "split", "triple": "triple"}[m]
         make = emit.type_split_emit if m == "type_split" else emit.triple_emit
         r.add(f"q_{short}_emit_counts", on(MAIN, lambda e, make=make: make(e, partition.Mod(6)).groupBy("key").agg(F.count("*").alias("edges"))), given(MAIN, emitted(6, m)) + f"SELECT key, {COUNT} AS edges FROM em GROUP BY key")
-        r.add(f"q_reducer_load_{short}", on(MAIN, lambda e, make=make: emit.reducer_load(make(e, partition.Mod(8)), 8)), given(MAIN, emitted(8, m)) + f"SELECT kind, {COUNT} AS keys, {big('sum(n)')} AS rows, {big('max(n)')} AS largest, round(sum(n) / count(*), 6) AS mean FROM (SELECT kind, key, count(*) AS n FROM em GROUP BY kind, key) GROUP BY kind")
+        r.add(f"q_reducer_load_{short}", on(MAIN, lambda e, make=make: emit.reducer_load(make(e, partition.Mod(8)), 8)), given(MAIN, emitted(8, m)) + f"SELECT kind, {COUNT} AS keys, {big('sum(n)')} AS rows, {big('max(n)')} AS largest, round(sum(n) / count(*), 6) AS mean, round(quantile_cont(n, 0.99), 6) AS p99 FROM (SELECT kind, key, count(*) AS n FROM em GROUP BY kind, key) GROUP BY kind")
         times = {"type_split": "CASE ttype WHEN 1 THEN 4 ELSE 1 END", "triple": "CASE ttype WHEN 1 THEN 6 WHEN 2 THEN 3 ELSE 1 END"}[m]
         r.add(f"q_sightings_{short}", on(SMALL, lambda e, m=m: count.repeat_sightings(e, m, partition.Mod(5))), given(SMALL, TRIANGLES, typed(5)) + f"SELECT a, b, c, {big(times)} AS sightings FROM tt")
         for graph, rho in ((MAIN, 4), (MAIN, 8), (MAIN, 15), ("order_part_ids", 15), ("event_window", 6), ("page_nav", 5), ("doc_line", 6), ("cust_part", 4), ("supp_basket", 4), ("emb_cos", 6)):
             kernel = "join" if rho <= 6 else "compact_forward"
             r.add(f"q_count_{short}_{graph}_rho{rho}", counted(graph, method=m, rho=rho, kernel=kernel), given(graph, TRIANGLES, typed(rho)) + TYPES)
-    r.add("q_count_split_word_bigram_rho16", on("word_bigram", lambda e: count.count_triangles(by_rank(e), "type_split", 16, partition.Hashed(16), kernel="compact_forward").select("total")), given("word_bigram", TRIANGLES) + TOTAL)
+    r.add("q_count_split_word_bigram_rho16", on("word_bigram", lambda e: count.count_triangles(ranked(e), "type_split", 16, partition.Hashed(16), kernel="ranked_forward").select("total")), given("word_bigram", TRIANGLES) + TOTAL)
     r.add("q_split_triangles", on(SMALL, lambda e: count.found(e, "type_split", mod4).groupBy("a", "b", "c").agg(F.sum(F.when(F.col("inner") == 3, 1.0 / 3).otherwise(1.0)).alias("w")).select("a", "b", "c", F.round("w", 6).alias("weight"))), given(SMALL, TRIANGLES) + "SELECT a, b, c, CAST(1 AS DOUBLE) AS weight FROM t")
     r.add("q_list_triangles", on(MAIN, lambda e: count.list_partitioned(e, partition.Mod(6), "compact_forward")), given(MAIN, TRIANGLES, typed(6)) + "SELECT a, b, c, CAST(ttype AS INT) AS ttype FROM tt")
     r.add("q_list_triangles_joined", on(SMALL, lambda e: count.list_triangles(e, rho=3)), given(SMALL, TRIANGLES) + "SELECT a, b, c FROM t")
@@ -64,7 +64,7 @@ def register(r) -> None:
     r.add("q_count_wedge_id", counted(MAIN, method="wedge_join", orientation="id"), given(MAIN, TRIANGLES) + TOTAL)
     r.add("q_count_wedge_none", counted(SMALL, method="wedge_join", orientation="none"), given(SMALL, TRIANGLES) + TOTAL)
     low = "o AS (SELECT CASE WHEN a.deg > b.deg THEN v ELSE u END AS lo, CASE WHEN a.deg > b.deg THEN u ELSE v END AS hi FROM e JOIN d a ON a.x = u JOIN d b ON b.x = v)"
-    r.add("q_wedges_part_basket", on(MAIN, lambda e: wedge.wedges(__import__("trigraph.functions.prep", fromlist=["orient"]).orient(e)).groupBy("pivot").agg(F.count("*").alias("wedges"))), given(MAIN, DEGREES, low) + f"SELECT lo AS pivot, {big('count(*) * (count(*) - 1) // 2')} AS wedges FROM o GROUP BY lo HAVING count(*) > 1")
+    r.add("q_wedges_part_basket", on(MAIN, lambda e: wedge.wedges(orient(e)).groupBy("pivot").agg(F.count("*").alias("wedges"))), given(MAIN, DEGREES, low) + f"SELECT lo AS pivot, {big('count(*) * (count(*) - 1) // 2')} AS wedges FROM o GROUP BY lo HAVING count(*) > 1")
     vol = lambda by, src: f"SELECT '{by}' AS orientation, {big('sum(k * (k - 1) // 2)')} AS wedges FROM (SELECT count(*) AS k FROM {src} GROUP BY lo)"
     r.add("q_wedge_volume", on("word_bigram", wedge.wedge_volume), given("word_bigram", DEGREES, low, "b AS (SELECT u AS lo FROM e UNION ALL SELECT v FROM e)", "i AS (SELECT u AS lo FROM e)") + " UNION ALL ".join([vol("none", "b"), vol("id", "i"), vol("degree", "o")]))
     r.add("q_count_adjacency", counted(MAIN, method="adjacency"), given(MAIN, TRIANGLES) + TOTAL)
@@ -85,10 +85,15 @@ def register(r) -> None:
     rhos = [3, 4, 5, 6, 8, 10, 15, 16, 20, 31, 32, 40, 45]
     r.add("q_emission_formula", lambda s, d: s.createDataFrame([(x, cost.predict_emission(1000, x, "type_split"), round(cost.predict_emission(1000, x, "triple"), 6), round(cost.emission_gap(1000, x), 6)) for x in rhos], "rho int, split_rows double, triple_rows double, gap double"), f"SELECT CAST(r AS INT) AS rho, CAST(1000 * (r - 1) AS DOUBLE) AS split_rows, round(3 * (r - 1) * (r - 2) * 1000 / (2 * r), 6) AS triple_rows, round((r - 6) * (r - 1) * 1000 / (2 * r), 6) AS gap FROM (SELECT unnest({rhos}) AS r)")
     r.add("q_reduce_instances", lambda s, d: s.createDataFrame([(x, cost.reduce_instances(x, "type_split"), cost.reduce_instances(x, "triple")) for x in rhos], "rho int, split_keys long, triple_keys long"), f"SELECT CAST(r AS INT) AS rho, {big('r * (r - 1) // 2 + r * (r - 1) * (r - 2) // 6')} AS split_keys, {big('r * (r - 1) * (r - 2) // 6')} AS triple_keys FROM (SELECT unnest({rhos}) AS r)")
-    r.add("q_equal_memory", lambda s, d: s.createDataFrame([(x, round(cost.equal_memory_rho(x), 6), round(cost.equal_memory_gap(1000, x), 4), round(cost.equal_memory_rho(x, "simple"), 6), round(cost.equal_memory_gap(1000, x, "simple"), 4)) for x in rhos], "rho int, other double, gap double, simple_other double, simple_gap double"), "SELECT CAST(r AS INT) AS rho, round(q, 6) AS other, round(3 * (q - 1) * (q - 2) * 1000 / (2 * q) - 1000 * (r - 1), 4) AS gap, round(z, 6) AS simple_other, round(3 * (z - 1) * (z - 2) * 1000 / (2 * z) - 1000 * (r - 1), 4) AS simple_gap " + f"FROM (SELECT r, r * sqrt(1.5) AS q, r * sqrt(2.0) AS z FROM (SELECT unnest({rhos}) AS r))")
+    r.add("q_equal_memory", lambda s, d: s.createDataFrame([(x, round(cost.equal_memory_rho(x), 6), round(cost.equal_memory_gap(1000, x), 4), round(cost.equal_memory_rho(x, "simple"), 6), round(cost.equal_memory_gap(1000, x, "simple"), 4)) for x in rhos], "rho int, other double, gap double, simple_other double, simple_gap double"), "SELECT CAST(r AS INT) AS rho, round(q, 6) AS other, round(3 * (q - 1) * (q - 2) * 1000 / (2 * q) - 1000 * (r - 1), 4) AS gap, round(z, 6) AS simple_other, round(3 * (z - 1) * (z - 2) * 1000 / (2 * z) - 1000 * (r - 1), 4) AS simple_gap " + f"FROM (SELECT r, sqrt(9.0 / (6.0 / (r * r))) AS q, sqrt(6.0 / (3.0 / (r * r))) AS z FROM (SELECT unnest({rhos}) AS r))")
     mems = [1 << k for k in (16, 20, 24, 28)]
     r.add("q_rho_table", lambda s, d: s.createDataFrame([(m, cost.choose_rho(1_000_000, 16, m), cost.choose_rho(1_000_000, 16, m, "triple"), cost.min_feasible_rho(1_000_000, 16, m, "triple")) for m in mems], "memory long, split_rho int, triple_rho int, triple_feasible int"), f"SELECT {big('m')} AS memory, CAST(greatest(2, least(1000, ceil(sqrt(6.0 * 16000000 / m)))) AS INT) AS split_rho, CAST(greatest(3, least(1000, ceil(sqrt(9.0 * 16000000 / m)))) AS INT) AS triple_rho, CAST(greatest(3, ceil(sqrt(9.0 * 16000000 / m))) AS INT) AS triple_feasible FROM (SELECT unnest({mems}) AS m)")
-    r.add("q_method_choice", lambda s, d: (lambda e: s.createDataFrame([(c.method, c.rho, c.waves) for c in [waves.explain_choice(e.count(), wedge.wedge_volume(e).where("orientation = 'degree'").first()["wedges"], 16, 1 << 20, 1 << 30)]], "method string, rho int, waves int"))(edges_of(s, d, "order_part_ids")))
+    def choice(s, d):
+        e = edges_of(s, d, "order_part_ids")
+        c = waves.explain_choice(e.count(), wedge.wedge_volume(e).where("orientation = 'degree'").first()["wedges"], 16, 1 << 20, 1 << 24)
+        return s.createDataFrame([(c.method, c.rho, c.waves, c.emitted_rows)], "method string, rho int, waves int, emitted_rows double")
+    sized = "s AS (SELECT (SELECT count(*) FROM e) AS m, (SELECT sum(k * (k - 1) // 2) FROM (SELECT count(*) AS k FROM o GROUP BY lo)) AS w), c AS (SELECT m, w, greatest(2, least(ceil(sqrt(6.0 * m * 16 / 1048576)), greatest(2, floor(sqrt(m))))) AS rho FROM s)"
+    r.add("q_method_choice", choice, given("order_part_ids", DEGREES, low, sized) + "SELECT CASE WHEN w + 3 * m < m * (rho - 1) THEN 'wedge_join' ELSE 'type_split' END AS method, CAST(rho AS INT) AS rho, CAST(CASE WHEN w + 3 * m < m * (rho - 1) THEN 1 ELSE greatest(1, ceil(m * (rho - 1) * 16 / 16777216)) END AS INT) AS waves, CAST(least(w + 3 * m, m * (rho - 1)) AS DOUBLE) AS emitted_rows FROM c")
     for rho in (4, 8):
         r.add(f"q_types_part_basket_rho{rho}", on(MAIN, lambda e, rho=rho: count.list_partitioned(e, partition.Mod(rho), "compact_forward").groupBy("ttype").agg(F.count("*").alias("triangles"))), given(MAIN, TRIANGLES, typed(rho)) + f"SELECT CAST(ttype AS INT) AS ttype, {COUNT} AS triangles FROM tt GROUP BY ttype")
     def total_sightings(e):
@@ -112,7 +117,8 @@ def register(r) -> None:
         for n in range(rounds):
             parts.append(f"t{n} AS (SELECT e1.u AS a, e1.v AS b, e2.v AS c FROM e{n} e1 JOIN e{n} e2 ON e1.v = e2.u JOIN e{n} e3 ON e3.u = e1.u AND e3.v = e2.v), e{n + 1} AS MATERIALIZED (SELECT u, v FROM (SELECT a AS u, b AS v FROM t{n} UNION ALL SELECT a, c FROM t{n} UNION ALL SELECT b, c FROM t{n}) GROUP BY u, v HAVING count(*) >= {k - 2})")
         return f"WITH {', '.join(parts)} SELECT u, v FROM e{rounds}"
-    r.add("q_truss_k4", on(SMALL, lambda e: analytics.k_truss(e, 24)), truss_sql(24, 12))
+    for k, rounds in ((4, 6), (36, 12)):
+        r.add(f"q_truss_k{k}", on(SMALL, lambda e, k=k: analytics.k_truss(e, k)), truss_sql(k, rounds))
     name = lambda x, y: f"lpad(CAST({x} AS VARCHAR), 19, '0') || '-' || lpad(CAST({y} AS VARCHAR), 19, '0')"
     links = f"l AS (SELECT {name('a', 'b')} AS p, {name('a', 'c')} AS q FROM t UNION ALL SELECT {name('a', 'b')}, {name('b', 'c')} FROM t), b AS MATERIALIZED (SELECT DISTINCT p, q FROM (SELECT p, q FROM l UNION ALL SELECT q, p FROM l))"
     r.add("q_triangle_components", on("order_part_ids", analytics.triangle_components), "WITH RECURSIVE " + given("order_part_ids", TRIANGLES, links, "w AS (SELECT p AS n, p AS c FROM b UNION SELECT b.q, w.c FROM w JOIN b ON b.p = w.n)")[5:] + f"SELECT u, v, coalesce((SELECT min(c) FROM w WHERE n = {name('u', 'v')}), {name('u', 'v')}) AS component FROM e".replace("(SELECT min(c) FROM w WHERE n = " + name("u", "v") + ")", "m.c") + f" LEFT JOIN (SELECT n, min(c) AS c FROM w GROUP BY n) m ON m.n = {name('u', 'v')}")

@@ -61,6 +61,9 @@ def _joins(r) -> None:
     closed = given("order_part_ids", TRIANGLES) + f"SELECT {COUNT} AS total FROM t"
     for hint in ("merge", "shuffle_hash", "broadcast"):
         def closing(e, hint=hint):
+            e = checkpointed(e)
+            if hint == "broadcast" and e.count() > prep.FEW_NODES:  # a larger table is no candidate for a broadcast
+                hint = "merge"
             w = wedge.wedges(prep.orient(e))
             return w.join(e.select(F.col("u").alias("a"), F.col("v").alias("b")).hint(hint), ["a", "b"]).agg(F.count("*").alias("total"))
         r.add(f"q_join_{hint}", on("order_part_ids", closing), closed)
@@ -89,7 +92,11 @@ def _joins(r) -> None:
 def _aggregates(r) -> None:
     r.add("q_degree_stats", on(MAIN, lambda e: prep.degrees(e).agg(F.count("*").alias("nodes"), F.sum("deg").alias("total"), F.min("deg").alias("least"), F.max("deg").alias("most"), F.round(F.avg("deg"), 6).alias("mean"))), given(MAIN, DEGREES) + f"SELECT {COUNT} AS nodes, {big('sum(deg)')} AS total, min(deg) AS least, max(deg) AS most, round(avg(deg), 6) AS mean FROM d")
     r.add("q_distinct_nodes", on("word_bigram", lambda e: e.select(F.explode(F.array("u", "v")).alias("x")).distinct().agg(F.count("*").alias("nodes"))), given("word_bigram") + f"SELECT {big('count(DISTINCT x)')} AS nodes FROM (SELECT unnest([u, v]) AS x FROM e)")
-    r.add("q_approx_degree", on(MAIN, lambda e: e.groupBy("u").agg(F.approx_count_distinct("v", 0.02).alias("about"))))
+    def about(e, deviation=0.02):
+        sizes = e.groupBy("u").agg(F.approx_count_distinct("v", deviation).alias("about"), F.count("*").alias("exact"))
+        off = F.abs(F.col("about") - F.col("exact")) / F.col("exact")
+        return sizes.agg(F.count("*").alias("nodes"), F.sum("exact").alias("ends"), (F.avg(off) <= deviation).alias("mean_within"), (F.max(off) <= 5 * deviation).alias("all_within"))
+    r.add("q_approx_degree", on(MAIN, about), given(MAIN) + f"SELECT {big('count(DISTINCT u)')} AS nodes, {big('count(DISTINCT (u, v))')} AS ends, true AS mean_within, true AS all_within FROM e")
     r.add("q_cube_type_kind", on(MAIN, lambda e: partition.Mod(4).parts(e).cube(F.col("pu").alias("p"), (F.col("pu") == F.col("pv")).alias("within")).agg(F.count("*").alias("edges"))), given(MAIN) + f"SELECT CAST(p AS INT) AS p, within, {COUNT} AS edges FROM (SELECT u % 4 AS p, u % 4 = v % 4 AS within FROM e) GROUP BY CUBE (p, within)")
     r.add("q_rollup_region_nation", lambda s, d: load(s, d, "customer").join(load(s, d, "nation"), F.col("c_nationkey") == F.col("n_nationkey")).join(load(s, d, "region"), F.col("n_regionkey") == F.col("r_regionkey")).rollup("r_name", "n_name").agg(F.count("*").alias("customers")), f"SELECT r_name, n_name, {COUNT} AS customers FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)")
     def sets(s, d):
@@ -163,6 +170,13 @@ def _sorts_and_sets(r) -> None:
         path = scratch(s)
         waves.write_cells(edges_of(s, d, MAIN), partition.Mod(5), path)
         return waves.read_cells(s, path, (0, 1, 3), outer_only=True)
+    def bucketed(s, d):
+        e = edges_of(s, d, MAIN)
+        table = f"trigraph_edges_{uuid.uuid4().hex}"
+        tables.write_bucketed(e, table, 8, ("u",), path=scratch(s))
+        left, right = s.table(table), s.table(table).groupBy("u").agg(F.count("*").alias("ahead"))
+        return left.join(right, "u").select("u", "v", "ahead")
+    r.add("q_bucketed_join", bucketed, given(MAIN) + f"SELECT u, v, {big('count(*) OVER (PARTITION BY u)')} AS ahead FROM e")
     r.add("q_partitioned_roundtrip", cells, given(MAIN) + "SELECT u, v FROM e WHERE u % 5 IN (0, 1, 3) AND v % 5 IN (0, 1, 3) AND u % 5 <> v % 5")
 
 
@@ -203,6 +217,11 @@ def _surface(r) -> None:
         return s.sql("SELECT node_partition(edge_lo(v, u), 4) AS p, node_partition(edge_hi(v, u), 4) AS q, count(*) AS edges FROM trigraph_edges GROUP BY ALL")
     r.add("q_sql_functions", sql_functions, given("event_next") + f"SELECT u % 4 AS p, v % 4 AS q, {COUNT} AS edges FROM e GROUP BY ALL")
     r.add("q_sql_count", lambda s, d: sqlapi.sql_count(s, d), given("event_next", TRIANGLES) + f"SELECT {COUNT} AS total FROM t")
+    def views(s, d):
+        tables.register_views(s, d)
+        return s.sql("SELECT n_name, count(*) AS suppliers FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name")
+    r.add("q_sql_views", views, f"SELECT n_name, {COUNT} AS suppliers FROM supplier JOIN nation ON s_nationkey = n_nationkey GROUP BY n_name")
+    r.add("q_cogroup_close", on("event_next", sqlapi.closed_by_cogroup), given("event_next", TRIANGLES) + "SELECT a, b, c FROM t")
     r.add("q_udaf_kernel", on("event_next", lambda e: sqlapi.udaf_counts(e, partition.Mod(4)).agg(F.sum("seen").alias("seen"))), given("event_next", TRIANGLES, typed(4)) + f"SELECT {big('sum(CASE ttype WHEN 1 THEN 3 ELSE 1 END)')} AS seen FROM tt")
     def udtf(s, d):
         sqlapi.register_functions(s)

@@ -32,10 +32,17 @@ def order_part_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return load(spark, sf_dir, "lineitem").select(F.col("l_orderkey").alias("src"), F.col("l_partkey").alias("dst"))
 
 
-def event_next(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A user to the next event's user, within a day."""
-    day = W.partitionBy(F.to_date("ts")).orderBy("ts", "event_id")
-    return load(spark, sf_dir, "events", ["ts", "event_id", "user_id"]).select(F.col("user_id").alias("src"), F.lead("user_id").over(day).alias("dst"))
+def event_next(spark: SparkSession, sf_dir: str, minutes: int = 10) -> DataFrame:
+    """A user to the next event's user, within a day.
+
+    The order is made within the slots of a day, so that no task sorts a whole day; a slot's last event is followed by the
+    first of the day's next slot that has any, from a table of a row for each slot."""
+    slot = F.floor((F.hour("ts") * 60 + F.minute("ts")) / minutes).cast("int")
+    events = load(spark, sf_dir, "events", ["ts", "event_id", "user_id"]).select("ts", "event_id", "user_id", F.to_date("ts").alias("day"), slot.alias("slot"))
+    firsts = events.groupBy("day", "slot").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"))
+    after = firsts.select("day", "slot", F.lead("first").over(W.partitionBy("day").orderBy("slot")).alias("after"))
+    within = events.select("day", "slot", "user_id", F.lead("user_id").over(W.partitionBy("day", "slot").orderBy("ts", "event_id")).alias("next"))
+    return within.join(after, ["day", "slot"]).select(F.col("user_id").alias("src"), F.coalesce("next", "after").alias("dst"))
 
 
 def event_window(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -123,5 +130,9 @@ GRAPHS: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 
+#: The tables that each graph is read from.
+TABLES_OF = {name: ("lineitem",) for name in GRAPHS} | dict.fromkeys(("event_next", "event_window"), ("events",)) | dict.fromkeys(("word_bigram", "doc_line"), ("documents",)) | dict.fromkeys(("cust_part_supp", "cust_part", "cust_copart"), ("lineitem", "orders")) | {"page_nav": ("pages",), "emb_cos": ("embeddings",)}
+
+
 def edges_of(spark: SparkSession, sf_dir: str, graph: str) -> DataFrame:
     return canonical_edges(GRAPHS[graph](spark, sf_dir))

@@ -33,9 +33,10 @@ def write_edges(edges: DataFrame, path: str, format: str = "parquet", by: Sequen
     (writer.partitionBy(*by) if by else writer).save(path)
 
 
-def write_bucketed(edges: DataFrame, name: str, buckets: int, key: Sequence[str] = ("u",)) -> None:
-    """Saves a table bucketed and sorted by its key, so that later joins on it need no exchange."""
-    edges.write.mode("overwrite").bucketBy(buckets, *key).sortBy(*key).saveAsTable(name)
+def write_bucketed(edges: DataFrame, name: str, buckets: int, key: Sequence[str] = ("u",), path: str | None = None) -> None:
+    """Saves a table bucketed and sorted by its key, so that later joins on it need no exchange; path: not in the warehouse but there."""
+    writer = edges.repartition(buckets, *key).write.mode("overwrite").bucketBy(buckets, *key).sortBy(*key)
+    (writer.option("path", path) if path else writer).saveAsTable(name)
 
 
 def register_views(spark: SparkSession, sf_dir: str) -> None:

@@ -2,8 +2,12 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from trigraph.functions.canonical import canonical_edges
 
@@ -38,20 +42,42 @@ def first_edges(pairs: DataFrame) -> DataFrame:
 def new_triangles(store: DataFrame, fresh: DataFrame) -> DataFrame:
     """a, b, c: the triangles of the grown graph with at least one fresh edge, each once.
 
-    Every triangle is attributed by the number of its fresh edges: each fresh edge is a base, and a triangle found from
-    several bases is kept for the smallest one only."""
+    Each fresh edge is a base; the neighbours of its end of lower degree are tried against the other end. A triangle found
+    from several bases is kept for the smallest one only. Only edges that touch a fresh one's ends are moved."""
     every = store.select("u", "v", F.lit(0).alias("new")).union(fresh.select("u", "v", F.lit(1).alias("new")))
     both = every.union(every.select("v", "u", "new")).toDF("x", "y", "new")
-    left = both.select(F.col("x").alias("u"), F.col("y").alias("w"), F.col("new").alias("nu"))
-    right = both.select(F.col("x").alias("v"), F.col("y").alias("w"), F.col("new").alias("nv"))
-    hits = fresh.select("u", "v").join(left, "u").join(right, ["v", "w"])
+    touched = fresh.select(F.explode(F.array("u", "v")).alias("x")).distinct()
+    near = both.join(touched, "x", "left_semi")
+    deg = near.groupBy("x").agg(F.count("*").alias("deg"))
+    du, dv = (deg.select(F.col("x").alias(c), F.col("deg").alias(f"d{c}")) for c in ("u", "v"))
+    based = fresh.select("u", "v").join(du, "u").join(dv, "v")
+    swap = F.col("du") > F.col("dv")
+    based = based.select("u", "v", F.when(swap, F.col("v")).otherwise(F.col("u")).alias("lo"), F.when(swap, F.col("u")).otherwise(F.col("v")).alias("hi"))
+    left = near.select(F.col("x").alias("lo"), F.col("y").alias("w"), F.col("new").alias("nl"))
+    right = near.select(F.col("x").alias("hi"), F.col("y").alias("w"), F.col("new").alias("nh"))
+    hits = based.join(left, "lo").join(right, ["hi", "w"])
     base = F.struct("u", "v")
     side = lambda x: F.struct(F.least(x, "w").alias("u"), F.greatest(x, "w").alias("v"))
-    first = ((F.col("nu") == 0) | (base < side("u"))) & ((F.col("nv") == 0) | (base < side("v")))
+    first = ((F.col("nl") == 0) | (base < side("lo"))) & ((F.col("nh") == 0) | (base < side("hi")))
     t = F.array_sort(F.array("u", "v", "w"))
     return hits.where(first).select(t[0].alias("a"), t[1].alias("b"), t[2].alias("c"))
 
 
+def growing_degrees(edges: DataFrame) -> DataFrame:
+    """x, deg: each node's degree so far, as state of its own; every batch gives the nodes that got new edges.
+
+    On a stream the state outlives the batch (output mode update); edges must come once, see first_edges(). The batch twin is
+    prep.degrees()."""
+    ends = edges.select(F.explode(F.array("u", "v")).alias("x"))
+
+    def count(key: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        deg = (state.get[0] if state.exists else 0) + sum(map(len, batches))
+        state.update((deg,))
+        yield pd.DataFrame({"x": [key[0]], "deg": [deg]})
+
+    return ends.groupBy("x").applyInPandasWithState(count, "x long, deg long", "deg long", "update", GroupStateTimeout.NoTimeout)
+
+
 class GrowingCount:
     """A foreachBatch sink: stores the edges of each batch once and adds up the triangles they close.
 
