@@ -437,3 +437,171 @@ def test_near_dedup_of_a_doc_id_with_two_texts(spark):
     rows = [(4, a), (4, b), (4, c)] + [(10 + k, f"x{k} " + t.split(" ", 1)[1]) for k, t in enumerate((a, b, c))] + [(2, b)]
     found = {r.doc_id: r.component_id for r in near_dedup.groups(spark.createDataFrame(rows, "doc_id long, text string")).collect() if r.doc_id != 4}
     assert found == {10: 4, 11: 2, 12: 4, 2: 2}
+
+
+CLASHES = ["content", "digest", "keep_id", "of_name", "own_key", "of_key", "of_group", "own_bucket", "own_size", "SIZE", "slot", "quality_score", "own_text", "own_lang", "mix_rate", "of_target", "component_id", "row_key", "kept", "__score", "range", "host", "path"]
+
+
+def test_clashing_names_stay(spark, tmp_path):
+    import corpus_pipeline
+
+    rng = np.random.default_rng(12)
+    text = lambda: " ".join(f"w{x}" for x in rng.integers(0, 900, 40))
+    first = text()
+    rows = [(k, first if k % 5 == 0 else text(), "en", f"s{k % 2}", 7, *(f"{c}{k}" for c in CLASHES)) for k in range(20)]
+    df = spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long, " + ", ".join(f"`{c}` string" for c in CLASHES)).repartition(2)
+    spark.createDataFrame([(1, 1, 0), (2, 0, 1), (3, 1, 0), (4, 0, 0)], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    given = {r.doc_id: tuple(r) for r in df.collect()}
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        done = stage(spark, df, str(tmp_path))
+        found = done.collect()
+        assert done.columns == df.columns and found, name
+        assert all(tuple(r) == given[r.doc_id] for r in found), name
+    assert {r.doc_id for r in exact_dedup.survivors(df).collect()} == set(given) - {5, 10, 15}
+    dealt = sharding.shuffled(df, 4)
+    assert all(tuple(r)[: len(df.columns)] == given[r.doc_id] for r in dealt.collect()) and dealt.columns[-3:] == ["_size", "shard", "_slot"]
+    pages = df.select(F.col("doc_id").alias("page_id"), F.lit("http://a.example/x").alias("url"), F.col("text").alias("html"), "host", "path")
+    assert html_extract.extract(pages).count() == 20
+    for make in (token_counts.count_tokens, bpe_codec.encode_digests, merkle.compare_with_next, near_dedup.groups, mixing.copies_of, lambda d: toxicity.tag(d, None)):
+        assert make(df).count() == 20
+
+
+def test_pipeline_on_awkward_tables(spark, docs, empty, tmp_path):
+    import corpus_pipeline
+
+    spark.createDataFrame([], "doc_id long, quality int, toxic int").write.parquet(str(tmp_path / "labels.parquet"))
+    for df in (docs, empty):
+        for name, stage in corpus_pipeline.STAGES[:-1]:
+            df = stage(spark, df, str(tmp_path))
+            assert df.columns == docs.columns, name
+        assert corpus_pipeline.encode(spark, df, "").columns == ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"]
+        corpus_pipeline.encode(spark, df, "").collect()
+
+
+def test_one_very_long_word_and_text(spark, library):
+    rng = np.random.default_rng(13)
+    word = "".join(map(chr, rng.integers(97, 123, 1_000_000)))
+    text = "Some words, and more; 12 of them.\n" * 150_000 + "idiot 你好 " * 1000
+    frame = spark.createDataFrame([(1, word), (2, text), (3, "short")], "doc_id long, text string").coalesce(1)
+    ids = {i: library.encode(t, add_special_tokens=False).ids for i, t in ((1, word), (2, text))}
+    found = {r.doc_id: r for r in bpe_codec.encode_digests(frame).collect()}
+    counted = {r.doc_id: r.n_tokens for r in token_counts.count_tokens(frame).collect()}
+    for i, x in ids.items():
+        assert found[i].n_tokens == counted[i] == len(x) and found[i].ids_sha256 == hashlib.sha256(struct.pack(f"<{len(x)}I", *x)).hexdigest()
+        assert found[i].decoded_sha256 == hashlib.sha256(library.decode(x, skip_special_tokens=False).encode()).hexdigest()
+    crf = toxicity.Crf({"idiot": 9.0}, -4.0, -1.0, 0.0, 0.0)
+    tagged = {r.doc_id: r for r in toxicity.tag(frame, crf).collect()}
+    assert len(tagged[2].spans) == 1000 and text[tagged[2].spans[0].start :].startswith("idiot") and tagged[1].spans == []
+    assert len(near_dedup.groups(frame).collect()) == len(merkle.compare_with_next(frame).collect()) == 3
+
+
+def test_long_texts_part_by_part(monkeypatch):
+    text = ("Ein Wort,  zwei\tWörter 你好 x\n" * 400).encode()
+    whole = common.shingle_hashes(text, 3), quality.content_view(text), str(merkle.Tree.of(text.decode()))
+    monkeypatch.setattr(common, "PART", 100)
+    assert (common.shingle_hashes(text, 3) == whole[0]).all() and np.allclose(quality.content_view(text), whole[1], atol=1e-5) and str(merkle.Tree.of(text.decode())) == whole[2]
+    assert "".join(common.parts(text.decode())) == text.decode() and max(map(len, common.parts(text.decode()))) < 120
+    assert [*common.parts("")] == [] and [*common.parts("a" * 500)] == ["a" * 500]
+
+
+def test_exact_mode_and_default_agree(spark):
+    documents = common.table(spark, "/root/testdata/sf0.01", "documents")
+    default, exact = ({r.doc_id: (r.n_shingles, r.component_id) for r in near_dedup.groups(documents, 3, 85, exact=x).collect()} for x in (False, True))
+    assert default == exact and len({c for _, c in exact.values()}) < len(exact)
+
+
+def test_rows_without_doc_id_in_ranges(spark):
+    rows = [(None, f"text number {k} of many") for k in range(40)] + [(k, f"named {k}") for k in range(10)]
+    frame = spark.createDataFrame(rows, "doc_id long, text string").repartition(3)
+    sent, n = merkle.with_next(frame, rows_each=5)
+    assert n > 8 and sent.where("not ahead").count() == 50 and sent.where("ahead").count() == n
+    per = sent.where("doc_id is null and not ahead").groupBy("range").count().collect()
+    assert len(per) == 8 and merkle.compare_with_next(frame).count() == 50
+
+
+def test_short_and_unspaced_texts_share_pieces():
+    words = [f"word{k}" for k in range(12)]
+    one, other = (merkle.Tree.of(" ".join(x)) for x in (words, [*words[:6], *(f"new{k}" for k in range(6))]))
+    assert merkle.likeness(one, other) == pytest.approx(6 / 18)
+    rng = np.random.default_rng(14)
+    han = "".join(map(chr, rng.integers(0x4E00, 0x9FA5, 900)))
+    assert 0.2 < merkle.likeness(merkle.Tree.of(han), merkle.Tree.of(han[:450] + han[:450][::-1])) < 0.5
+
+
+BODY = "<p>" + "long text of the article " * 30 + "</p>"
+LONG_BLOCK = " ".join(["long text of the article"] * 30)
+
+
+@pytest.mark.parametrize(
+    ("source", "blocks"),
+    [
+        (f'<nav>m</nav><article><h1>Title</h1><p>Intro</p><div class="body">{BODY}</div></article><footer>f</footer>', ["Title", "Intro", LONG_BLOCK]),
+        (f"<article><h1>Title</h1><section>{BODY}</section><section>{BODY}</section></article>", ["Title", LONG_BLOCK, LONG_BLOCK]),
+        (f'<article><div class="article-header"><h1>T</h1></div><h2 id="social-impact">Soc</h2><p class="notice-period">np</p><h2 id="related-work">RW</h2>{BODY}</article>', ["T", "Soc", "np", "RW", LONG_BLOCK]),
+        (f"<article>{BODY}<p>eq <math><mi>x</mi></math> in <svg><title>zz</title></svg><noscript>ns</noscript> end <script>x</script>fin</p></article>", [LONG_BLOCK, "eq x in ns end fin"]),
+        (f'<article>{BODY}<div class="comments"><article>{BODY}</article></div><div class="ad">x</div><div id="Cookie-Notice">c</div><ul class="share-buttons"><li>x</ul></article>', [LONG_BLOCK]),
+        (f'<div class=wrap><div class="site-header"><h1>Site</h1></div><div class="post"><header><h1>T</h1></header><p>lead</p><div class=text>{BODY}</div><footer>by</footer></div><div class="comment-list">{BODY}{BODY}</div><div class=other>else</div></div>', ["T", "lead", LONG_BLOCK]),
+        (f"<div class=a><div class=hero><h1>T</h1></div><div class=b>{BODY}</div></div>", ["T", LONG_BLOCK]),
+        (f"<main><h1>T</h1><article>{BODY}</article></main>", ["T", LONG_BLOCK]),
+        (f"<article><ul><li>a<li>b</ul><table><tr><td>1<td>2</table><blockquote>q</blockquote><pre>c  d</pre>{BODY}</article>", ["a", "b", "1", "2", "q", "c d", LONG_BLOCK]),
+        (f"<div><form><input>never closed<p>gone</div><div>{BODY}</div>", [LONG_BLOCK]),
+    ],
+)
+def test_whole_articles(source, blocks):
+    page = html_extract.Page(f"<!DOCTYPE html><html><head><title>x</title></head><body>{source}</body></html>")
+    assert page.text(page.best()[0]).split("\n") == blocks
+
+
+def test_hot_host_and_missing_path(spark):
+    rows = [(k, "https://hot.example/p", f"<body><div class=top>top</div><div class='text t{k}'><h1>T{k}</h1>{BODY}</div></body>") for k in range(300)]
+    rows += [(1000, "https://hot.example/q", f"<body><main><h1>Other</h1>{BODY}</main></body>"), (1001, "https://hot.example/r", f"<body><div class='text t0'>tiny</div><div id=z><h1>Else</h1>{BODY * 4}</div></body>")]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string").repartition(4)
+    done = html_extract.extract(df)
+    plan = done._jdf.queryExecution().executedPlan().toString()
+    assert "BroadcastHashJoin" in plan and "SortMergeJoin" not in plan and "hashpartitioning" not in plan
+    found = {r.page_id: r.text.split("\n")[0] for r in done.collect()}
+    assert all(found[k] == f"T{k}" for k in range(300)) and found[1000] == "Other" and found[1001] == "Else"
+
+
+def plain_co_training(views, labels, pool, rounds):
+    """Co-training again, the long way: scipy-free descent on the same loss, all rows in memory."""
+    every = [np.concatenate([v, p]) for v, p in zip(views, pool, strict=True)]
+    models = [quality.fit(v, labels, e.mean(0), e.std(0) + 1e-3) for v, e in zip(views, every, strict=True)]
+    for _ in range(rounds):
+        sure = []
+        for m, p in zip(models, pool, strict=True):
+            chance = quality.sigmoid(m.margin(p))
+            sure.append((np.maximum(chance, 1 - chance) >= quality.SURE, (chance > 0.5).astype(float)))
+        new = []
+        for k, m in enumerate(models):
+            taken, taught = sure[1 - k]
+            x, y = (views[k] - m.mean) / m.scale, labels
+            z, t = (pool[k][taken] - m.mean) / m.scale, taught[taken]
+            weight = lambda y: np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y == 0).sum()))
+            share = 0.5 if len(t) else 1.0
+            w, bias = m.weights.copy(), m.bias
+            for _ in range(4000):
+                gap, other = share * weight(y) * (quality.sigmoid(x @ w + bias) - y), 0.5 * weight(t) * (quality.sigmoid(z @ w + bias) - t)
+                w, bias = w - 0.02 * (x.T @ gap + z.T @ other + quality.RIDGE * w), bias - 0.02 * (gap.sum() + other.sum())
+            new.append(quality.Linear(m.mean, m.scale, w, bias))
+        models = new
+    return models
+
+
+def test_co_training_against_a_plain_version(spark):
+    rng = np.random.default_rng(15)
+    truth = rng.integers(0, 2, 240)
+    raw = [(truth[:, None] * 2 - 1) * 1.2 + rng.normal(size=(240, n)) for n in (4, 3)]
+    wide = [np.zeros((240, n), np.float16) for n in quality.WIDTH.values()]
+    for w, r in zip(wide, raw, strict=True):
+        w[:, : r.shape[1]] = r
+    views, labels = [w[:40].astype(np.float32) for w in wide], truth[:40].astype(float)
+    pool = spark.createDataFrame([tuple(bytearray(w[k].tobytes()) for w in wide) for k in range(40, 240)], "content binary, metadata binary")
+    own = quality.co_train(views, labels, pool, 1)
+    fold = np.arange(40) % 5 == 4
+    other = plain_co_training([v[~fold] for v in views], labels[~fold], [w[40:].astype(np.float32) for w in wide], 1)
+    for a, b, w in zip(own.views, other, wide, strict=True):
+        x, y = a.margin(w.astype(np.float32)), b.margin(w.astype(np.float32))
+        assert np.corrcoef(x, y)[0, 1] > 0.98 and ((x > 0) == (y > 0)).mean() > 0.97
+    right = (own.score([w.astype(np.float32) for w in wide]) >= 0.5) == truth
+    assert right.mean() > 0.97

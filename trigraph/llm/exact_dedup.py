@@ -39,17 +39,13 @@ def classes(docs: DataFrame, salts: int = 64, digest: Callable[[Column], Column]
     return last.select("digest", "content", F.nullif(keep, F.lit((1 << 63) - 1)).alias("keep_id"), F.expr(f"CAST(rank DIV CAST('{_ROOM}' AS DECIMAL(20,0)) AS BIGINT)").alias("keep_length"), "group_size")
 
 
-def _key() -> Column:
-    return F.concat_ws("/", F.col("digest"), F.hex(F.xxhash64("content")), F.octet_length("content"))
-
-
-def _name() -> Column:
-    return F.concat(F.lit("="), _key())
+def _key(digest: Column, content: Column) -> Column:
+    return F.concat_ws("/", digest, F.hex(F.xxhash64(content)), F.octet_length(content))
 
 
 def _names(docs: DataFrame, salts: int, digest: Callable[[Column], Column]) -> DataFrame:
     """name, keep_id, keep_length, group_size of each class; two contents with one name stop the query."""
-    found = classes(docs, salts, digest).select(F.col("digest").alias("text_digest"), _key().alias("name"), "keep_id", "keep_length", "group_size")
+    found = classes(docs, salts, digest).select(_key(F.col("digest"), F.col("content")).alias("name"), "keep_id", "keep_length", "group_size")
     single = found.groupBy("name").agg(*[F.max(c).alias(c) for c in ("keep_id", "keep_length", "group_size")], F.count("*").alias("contents"))
     size = F.when(F.col("contents") == 1, F.col("group_size")).otherwise(F.raise_error(F.lit("two contents share a digest, a second hash and a length")))
     return single.select(F.concat(F.lit("="), "name").alias("name"), "keep_id", "keep_length", size.alias("group_size"))  # a new key: the join deals both sides itself, so a hot one can be split
@@ -58,15 +54,20 @@ def _names(docs: DataFrame, salts: int, digest: Callable[[Column], Column]) -> D
 def survivors(docs: DataFrame, salts: int = 64) -> DataFrame:
     """One whole row of docs for each class of equal texts: of the rows that carry the winning doc_id and length the smallest.
 
-    Rows alone in their class go through as they are; winners of the others combine before they are dealt by class."""
+    Rows alone in their class go through as they are; winners of the others combine before they are dealt by class. Columns of
+    any names stay as they are; an empty table gives no rows."""
     digest = lambda c: F.sha2(c, 256)
-    many = common.cut(_names(docs, salts, digest).where("group_size > 1").withColumnRenamed("name", "__name"))
+    own, name, keep_id, keep_length, row = common.fresh(docs, "own_name", "of_name", "of_keep_id", "of_keep_length", "of_row")
+    classes = _names(docs, salts, digest).where("group_size > 1")
+    many = common.cut(classes.select(F.col("name").alias(name), F.col("keep_id").alias(keep_id), F.col("keep_length").alias(keep_length)))
     text = common.whole_text()
-    rows = docs.withColumn("content", normalised(text)).withColumn("digest", digest(F.col("content"))).withColumn("__name", _name()).select(*docs.columns, "__name")
-    alone = rows.join(many.select("__name"), "__name", "left_anti").select(*docs.columns)
+    content = normalised(text)
+    rows = docs.withColumn(own, F.concat(F.lit("="), _key(digest(content), content)))
+    whole = [F.col(f"`{c}`") for c in docs.columns]
+    alone = rows.join(many.select(name), F.col(own) == F.col(name), "left_anti").select(*whole)
     # The condition stays within the aggregate, so that no filter or key of its own reaches docs: both joins share one exchange of it.
-    wins = F.col("doc_id").cast("long").eqNullSafe(F.col("keep_id")) & F.char_length(text).eqNullSafe(F.col("keep_length"))
-    won = rows.join(many, "__name").groupBy(F.concat(F.lit("="), "__name")).agg(F.min(F.when(wins, F.struct(*docs.columns))).alias("__row")).select("__row.*")
+    wins = F.col("doc_id").cast("long").eqNullSafe(F.col(keep_id)) & F.char_length(text).eqNullSafe(F.col(keep_length))
+    won = rows.join(many, F.col(own) == F.col(name)).groupBy(F.concat(F.lit("="), own)).agg(F.min(F.when(wins, F.struct(*whole))).alias(row)).select(f"{row}.*")
     return alone.union(won)
 
 
@@ -81,7 +82,7 @@ def membership(docs: DataFrame, salts: int = 64, digest: Callable[[Column], Colu
     checked over all classes: two contents with one key stop the query rather than merge."""
     digest = digest or (lambda c: F.sha2(c, 256))
     names = _names(docs, salts, digest).drop("keep_length")
-    rows = _keyed(docs, digest).select("doc_id", _name().alias("name"), F.sha2("content", 256).alias("text_sha256"))
+    rows = _keyed(docs, digest).select("doc_id", F.concat(F.lit("="), _key(F.col("digest"), F.col("content"))).alias("name"), F.sha2("content", 256).alias("text_sha256"))
     joined = rows.join(names, "name")
     return joined.select("doc_id", "keep_id", "group_size", F.col("doc_id").eqNullSafe(F.col("keep_id")).alias("kept"), "text_sha256")
 

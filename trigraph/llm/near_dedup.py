@@ -1,8 +1,9 @@
 """Near-duplicate groups by a signature-coordinate inverted join.
 
 Documents are posted under each coordinate-value pair of their MinHash signature. A pair's collisions are the coordinates on
-which it agrees; pairs with enough of them are confirmed on their full shingle sets, and linked documents form groups. What
-keeps this linear in practice and whole:
+which it agrees; pairs with enough of them are confirmed on their full shingle sets, and linked documents form groups. The
+signature has COORDINATES minima under functions of their own, which are posted, and COUNTED ones under one function, one of
+each slice of its range, on which the collisions of a pair are counted. What keeps this linear in practice and whole:
 
 * Documents of one shingle set are one class from the start; only a class's smallest doc_id is posted.
 * A class can have a partner only if enough of its postings are shared at all; all others leave after one count.
@@ -14,8 +15,9 @@ keeps this linear in practice and whole:
 * The rest is whole: members of different components that share a list and have sizes that allow the similarity are
   merged, all of them, in blocks.
 
-Chances to overlook a pair come from the two thresholds only, MISSED each at the very similarity asked for. With exact=True
-the postings are the shingles themselves and nothing is left to chance."""
+Chances to overlook a pair come from the two thresholds only: MISSED for the postings, five deviations (3e-7) for the count,
+both at the very similarity asked for and less above it. With exact=True the postings are the shingles themselves, the count
+is not asked for, and nothing is left to chance."""
 
 from __future__ import annotations
 
@@ -28,16 +30,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trigraph.functions.components import connected_components, hot_keys, look_up
+from trigraph.functions.components import HOT, connected_components, hot_keys, look_up
 from trigraph.llm import common
 
 #: Coordinates of a signature that are posted, coordinates on which collisions are counted, members of a block of a posting list.
-COORDINATES, COUNTED, BLOCK = 32, 128, 1024
+COORDINATES, COUNTED, BLOCK = 32, 1024, 512
 #: Heads that each posting list offers in each round of stars.
 HEADS = (3,)
 #: Chance that a pair at the very threshold agrees on fewer coordinates than asked for, at most.
 MISSED = 1e-6
-_SEEDS = common.mixed(np.arange(101, 101 + 2 * COUNTED, dtype=np.uint64)) | np.uint64(1)
+_SEEDS = common.mixed(np.arange(101, 101 + 2 * COORDINATES, dtype=np.uint64)) | np.uint64(1)
 
 
 def least_matches(similarity: float, coordinates: int = COORDINATES, missed: float = MISSED) -> int:
@@ -54,15 +56,15 @@ def set_digest(shingles: np.ndarray) -> bytes | None:
     return hashlib.blake2b(shingles.tobytes(), digest_size=16).digest() if len(shingles) else None
 
 
-def minima(sets: list[np.ndarray], coordinates: int) -> np.ndarray:
-    """A row for each set: its smallest hash, of 32 bits, under each of so many hash functions; zeros for the empty set."""
+def minima(sets: list[np.ndarray]) -> np.ndarray:
+    """A row of COORDINATES for each set: its smallest hash, of 32 bits, under each function; zeros for the empty set."""
     sizes = np.array([len(s) for s in sets], np.int64)
     full = np.flatnonzero(sizes)
-    out = np.zeros((len(sets), coordinates), np.uint32)
+    out = np.zeros((len(sets), COORDINATES), np.uint32)
     if len(full):
         every = np.concatenate([sets[k] for k in full])
         begins = np.append(0, np.cumsum(sizes[full])[:-1])
-        for k in range(coordinates):
+        for k in range(COORDINATES):
             scrambled = every * _SEEDS[2 * k] + _SEEDS[2 * k + 1]
             scrambled ^= scrambled >> np.uint64(32)
             scrambled *= _SEEDS[2 * k + 1]
@@ -70,6 +72,28 @@ def minima(sets: list[np.ndarray], coordinates: int) -> np.ndarray:
     return out
 
 
+def slice_minima(shingles: np.ndarray) -> bytes:
+    """The COUNTED coordinates of a sorted set: a byte, never 0, of the smallest hash in each slice of the hashes' range; 0 for none."""
+    out = np.zeros(COUNTED, np.uint8)
+    at = np.searchsorted(shingles, np.arange(COUNTED, dtype=np.uint64) << np.uint64(64 - COUNTED.bit_length() + 1))
+    held = np.append(at[1:], len(shingles)) > at
+    out[held] = (shingles[at[held]] >> np.uint64(8)).astype(np.uint8) | np.uint8(1)
+    return out.tobytes()
+
+
+def enough(x: np.ndarray, y: np.ndarray, sizes_x: np.ndarray, sizes_y: np.ndarray, percent: int) -> np.ndarray:
+    """Which pairs of rows (counted coordinates) collide often enough.
+
+    The match threshold: the similarity's share of the coordinates that either has, less five deviations. These are a sample
+    without return of the union's shingles, so small sets, which have few coordinates in common use, are judged almost exactly."""
+    collisions = ((x == y) & (x > 0)).sum(-1, dtype=np.int32)
+    either = ((x > 0) | (y > 0)).sum(-1, dtype=np.int32)
+    s = percent / 100
+    union = (sizes_x + sizes_y) / (1 + s)
+    spread = either * s * (1 - s) * np.clip(1 - either / union, 0.02, 1)
+    return collisions >= s * either - 5 * np.sqrt(spread) - 1
+
+
 def signatures(docs: DataFrame, width: int) -> DataFrame:
     """doc_id, row_key, n_shingles, digest of the shingle set, signature (32-bit minima) of whole texts.
 
@@ -77,7 +101,7 @@ def signatures(docs: DataFrame, width: int) -> DataFrame:
 
     def work(batch: pa.RecordBatch) -> dict:
         sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in batch["text"].to_pylist()]
-        return {"doc_id": batch["doc_id"], "row_key": batch["row_key"], "n_shingles": [len(s) for s in sets], "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in minima(sets, COORDINATES)]}
+        return {"doc_id": batch["doc_id"], "row_key": batch["row_key"], "n_shingles": [len(s) for s in sets], "digest": [set_digest(s) for s in sets], "signature": [s.tobytes() for s in minima(sets)]}
 
     schema = pa.schema([("doc_id", pa.int64()), ("row_key", pa.string()), ("n_shingles", pa.int64()), ("digest", pa.binary()), ("signature", pa.binary())])
     return _texts(docs).withColumn("row_key", row_key()).mapInArrow(common.by_chunks(lambda: work, schema), "doc_id long, row_key string, n_shingles long, digest binary, signature binary")
@@ -94,16 +118,15 @@ def _texts(docs: DataFrame) -> DataFrame:
 
 
 def full_sets(docs: DataFrame, wanted: DataFrame, width: int) -> DataFrame:
-    """doc_id, n_shingles, shingles (sorted 64-bit hashes), marks (the lowest byte of each counted coordinate) of the classes in
-    wanted (doc_id, rep, digest): the texts of the document rep that have that digest."""
+    """doc_id, n_shingles, shingles (sorted 64-bit hashes), marks (the counted coordinates) of the classes in wanted (doc_id,
+    rep, digest): the texts of the document rep that have that digest."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in common.pieces(batch):
                 sets = [common.shingle_hashes(t.encode("utf-8"), width) for t in part["text"].to_pylist()]
                 same = pa.array([set_digest(s) == d for s, d in zip(sets, part["digest"].to_pylist(), strict=True)])
-                marks = [x.tobytes() for x in minima(sets, COUNTED).astype(np.uint8)]
-                columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array(marks, pa.binary())]
+                columns = [part["doc_id"], pa.array([len(s) for s in sets]), pa.array([s.tobytes() for s in sets], pa.binary()), pa.array([slice_minima(s) for s in sets], pa.binary())]
                 yield pa.RecordBatch.from_arrays(columns, names=["doc_id", "n_shingles", "shingles", "marks"]).filter(same)
 
     texts = _texts(docs).withColumnRenamed("doc_id", "rep")
@@ -169,15 +192,16 @@ def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y").mapInArrow(run, "a long, b long")
 
 
-def colliding(pairs: DataFrame, classes: DataFrame, percent: int, least: int) -> DataFrame:
-    """The pairs a, b whose sizes allow the similarity and whose signatures, merged whole, collide on `least` coordinates."""
+def colliding(pairs: DataFrame, classes: DataFrame, percent: int, counted: bool = True) -> DataFrame:
+    """The pairs a, b whose sizes allow the similarity and (counted) whose signatures, merged whole, collide often enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             if batch.num_rows:
                 n, m = batch["n"].to_numpy(), batch["m"].to_numpy()
-                x, y = (np.frombuffer(b"".join(batch[c].to_pylist()), np.uint8).reshape(-1, COUNTED) for c in "xy")
-                fits = (100 * np.minimum(n, m) >= percent * np.maximum(n, m)) & ((x == y).sum(-1) >= least)
+                fits = 100 * np.minimum(n, m) >= percent * np.maximum(n, m)
+                if counted:
+                    fits &= enough(*(np.frombuffer(b"".join(batch[c].to_pylist()), np.uint8).reshape(-1, COUNTED) for c in "xy"), n, m, percent)
                 yield pa.RecordBatch.from_arrays([batch["a"], batch["b"]], names=["a", "b"]).filter(pa.array(fits))
 
     left, right = (classes.select(F.col("doc_id").alias(e), F.col("n_shingles").alias(n), F.col("marks").alias(v)) for e, n, v in (("a", "n", "x"), ("b", "m", "y")))
@@ -195,9 +219,9 @@ def stars(members: DataFrame, heads: int, turn: int) -> DataFrame:
     return met.select(F.least("doc_id", "h.doc_id").alias("a"), F.greatest("doc_id", "h.doc_id").alias("b")).distinct()
 
 
-def across(members: DataFrame, percent: int, least: int) -> DataFrame:
-    """a, b: the pairs of one list and different components whose sizes allow the similarity and that collide on `least`
-    coordinates, from members (key, doc_id, component, keys, n_shingles, marks).
+def across(members: DataFrame, classes: DataFrame, percent: int, counted: bool = True) -> DataFrame:
+    """a, b: the pairs of one list and different components whose sizes allow the similarity and (counted) that collide often
+    enough, from members (key, doc_id, component) and classes (doc_id, keys, n_shingles, marks).
 
     A list's members are parted by size into bands so wide that a pair lies in one band or in two that adjoin: each member
     stands in its own and visits the next. A long band is cut into blocks by a hash; each block meets each other block in a
@@ -205,11 +229,17 @@ def across(members: DataFrame, percent: int, least: int) -> DataFrame:
     own_band = F.floor(F.log(F.col("n_shingles")) / log(100 / percent)).cast("int")
     stands = F.struct(own_band.alias("band"), F.lit(False).alias("visits"))
     visits = F.struct((own_band + 1).alias("band"), F.lit(True).alias("visits"))
-    placed = members.withColumn("at", F.explode(F.array(stands, visits))).select("*", F.concat_ws("/", "key", "at.band").alias("cell"), "at.visits")
-    sizes = placed.groupBy(F.col("cell").alias("of")).agg(F.count("*").alias("long"), F.min("component").alias("low"), F.max("component").alias("high"), F.min("visits").alias("empty")).where("low <> high and not empty").select("of", "long")
+    def placed(df: DataFrame) -> DataFrame:
+        return df.withColumn("at", F.explode(F.array(stands, visits))).select("*", F.concat_ws("/", "key", "at.band").alias("cell"), "at.visits")
+
+    narrow = placed(members.join(classes.select("doc_id", "n_shingles"), "doc_id"))
+    found = narrow.groupBy(F.col("cell").alias("of")).agg(F.count("*").alias("long"), F.min("component").alias("low"), F.max("component").alias("high"), F.min("visits").alias("empty"))
+    sizes = common.cut(found.where("low <> high and not empty").select("of", "long"))
+    most = max(BLOCK, (sizes.agg(F.sum("long")).first()[0] or 0) // HOT)
+    hot = [r["of"] for r in sizes.where(F.col("long") > most).collect()]
     blocks = F.ceil(F.col("long") / BLOCK).cast("int")
     kept = ["cell", "key", "doc_id", "component", "keys", "n_shingles", "marks", "visits"]
-    held = look_up(placed.select(*kept), "cell", sizes, "of", hot_keys(placed, "cell")).withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
+    held = look_up(placed(members.join(classes, "doc_id")).select(*kept), "cell", sizes, "of", hot).withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
     met = held.select(*kept, "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
     met = met.select(*kept, "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
 
@@ -229,7 +259,7 @@ def across(members: DataFrame, percent: int, least: int) -> DataFrame:
             if i == j:
                 near = near[near > k]
             if len(near):
-                near = near[(marks[near] == marks[k]).sum(-1) >= least]
+                near = near[enough(marks[near], marks[k], sizes[near], sizes[k], percent)] if counted else near
                 near = np.array([n for n in near if earlier[k].isdisjoint(earlier[n])], np.int64)
                 out.append(np.stack([np.minimum(ids[near], ids[k]), np.maximum(ids[near], ids[k])]))
         if out:
@@ -265,15 +295,13 @@ def members_of(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool =
     if exact:
         sets = common.cut(full_sets(docs, wanted, width))
         posted = common.cut(prefix_postings(shingle_postings(sets), sets.select("doc_id", F.ceil(F.col("n_shingles") * percent / 100).cast("int").alias("least"))))
-        threshold = 0
     else:
         posted = common.cut(prefix_postings(postings(classes), least_matches(percent / 100)))
         sets = common.cut(full_sets(docs, wanted.join(posted.select("doc_id").distinct(), "doc_id", "left_semi"), width))
-        threshold = least_matches(percent / 100, COUNTED)
     tested = sets.select("doc_id", "n_shingles", "marks")
 
     def linked(pairs: DataFrame) -> DataFrame:
-        return common.cut(confirmed(colliding(pairs, tested, percent, threshold), sets, percent))
+        return common.cut(confirmed(colliding(pairs, tested, percent, not exact), sets, percent))
 
     # Every member of a list against a few heads, in rounds: each takes up only lists whose members aren't all linked yet.
     members, labels = posted.withColumn("component", F.col("doc_id")), None
@@ -286,8 +314,7 @@ def members_of(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool =
         members = common.cut(named.join(lists, "key", "left_semi"))
     # What is left between components that share a list, all of it.
     own = posted.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
-    full = members.join(tested.join(own, "doc_id"), "doc_id")
-    crossing = common.cut(confirmed(across(full, percent, threshold), sets, percent))
+    crossing = common.cut(confirmed(across(members, tested.join(own, "doc_id"), percent, not exact), sets, percent))
     labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
     named = heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster"))
     least_of = named.groupBy("cluster").agg(F.min("rep").alias("component_id"))
