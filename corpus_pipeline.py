@@ -44,17 +44,19 @@ def encode(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def _kept(docs: DataFrame, members: DataFrame) -> DataFrame:
     """The rows of docs that members keeps, by row_key; where several rows of one group carry its doc_id, the smallest of them.
 
-    Dropped and doubled rows are the smaller side of the join."""
+    Dropped and doubled rows are the smaller side of the join. Columns of any names stay as they are."""
+    own, key, group, row = common.fresh(docs, "own_key", "of_key", "of_group", "of_row")
     # Texts without words are no group; their rows meet only where they repeat.
-    group = F.coalesce(F.col("cluster").cast("string"), F.concat(F.lit("="), "row_key")).alias("__group")
-    staying = members.where("kept and row_key <> ''").select("row_key", group)
-    doubled = staying.groupBy("__group").agg(F.count("*").alias("n")).where("n > 1").select("__group")
-    doubled = staying.join(doubled, "__group").select("row_key", "__group").distinct()
-    dropped = members.where("not kept").select("row_key", F.lit(None).cast("string").alias("__group")).distinct()
-    marked = common.cut(dropped.union(doubled).withColumnRenamed("row_key", "__key"))
-    rows = docs.withColumn("__key", near_dedup.row_key())
-    whole = rows.join(marked.select("__key"), "__key", "left_anti").select(*docs.columns)
-    one = rows.join(marked.where("__group is not null"), "__key").groupBy("__group").agg(F.min(F.struct(*docs.columns)).alias("__row")).select("__row.*")
+    cluster = F.coalesce(F.col("cluster").cast("string"), F.concat(F.lit("="), "row_key")).alias("group")
+    staying = members.where("kept and row_key <> ''").select("row_key", cluster)
+    doubled = staying.groupBy("group").agg(F.count("*").alias("n")).where("n > 1").select("group")
+    doubled = staying.join(doubled, "group").select("row_key", "group").distinct()
+    dropped = members.where("not kept").select("row_key", F.lit(None).cast("string").alias("group")).distinct()
+    marked = common.cut(dropped.union(doubled).select(F.col("row_key").alias(key), F.col("group").alias(group)))
+    rows = docs.withColumn(own, near_dedup.row_key())
+    columns = [F.col(f"`{c}`") for c in docs.columns]
+    whole = rows.join(marked.select(key), F.col(own) == F.col(key), "left_anti").select(*columns)
+    one = rows.join(marked.where(F.col(group).isNotNull()), F.col(own) == F.col(key)).groupBy(group).agg(F.min(F.struct(*columns)).alias(row)).select(f"{row}.*")
     return whole.union(one)
 
 
@@ -65,10 +67,16 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rows of the last stage; a stage's written rows are deleted as soon as the next one's are complete."""
     docs = common.table(spark, sf_dir, "documents")
     common.ready(spark)
     folder = f"{spark.sparkContext.getCheckpointDir()}/pipeline-{uuid.uuid4()}"
+    before = None
     for name, stage in STAGES[:-1]:
         stage(spark, docs, sf_dir).write.parquet(f"{folder}/{name}")
         docs = spark.read.parquet(f"{folder}/{name}")
+        if before:
+            path = spark._jvm.org.apache.hadoop.fs.Path(before)
+            path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+        before = f"{folder}/{name}"
     return STAGES[-1][1](spark, docs, sf_dir)

@@ -236,7 +236,9 @@ def test_analytics(frame):
     assert tuple(analytics.transitivity(edges).first()) == (2, 12, 0.5)  # degrees 2, 2, 3, 3, 2, 3, 1: twelve paths of two edges
 
 
-def test_components(spark):
+@pytest.mark.parametrize("each", [1 << 20, 7])
+def test_components(spark, monkeypatch, each):
+    monkeypatch.setattr("trigraph.functions.components.EACH", each)
     path = spark.createDataFrame([(k, k + 1) for k in range(40)] + [(100, 101), (None, 5), (7, 7)], "u long, v long")
     found = {r.node: r.component for r in connected_components(path).collect()}
     assert all(found[k] == 0 for k in range(41)) and found[101] == 100 and len(found) == 43
@@ -246,6 +248,7 @@ def test_components_of_a_hub(spark, monkeypatch):
     from trigraph.functions import components
 
     monkeypatch.setattr(components, "HOT", 10)
+    monkeypatch.setattr(components, "EACH", 100)
     star = spark.createDataFrame([(k, 0) for k in range(1, 2001)] + [(k, k + 1) for k in range(5000, 5050)], "u long, v long").cache()
     assert components.hot_keys(star, "v") == [0] and components.hot_keys(star, "u") == []
     found = {r.node: r.component for r in connected_components(star).collect()}

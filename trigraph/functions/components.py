@@ -1,12 +1,18 @@
-"""Connected components of an edge table by repeated minimum labels with pointer jumping."""
+"""Connected components of an edge table: stars within tasks, then repeated minimum labels with pointer jumping."""
 
 from __future__ import annotations
 
 import tempfile
+from collections.abc import Iterator
 
+import numpy as np
+import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Edges that a task makes stars of at a time.
+EACH = 1 << 20
 #: A key with more than one row in so many is hot: there are fewer than that many of them, whatever the input.
 HOT = 500
 
@@ -47,14 +53,59 @@ def look_up(rows: DataFrame, key: str, table: DataFrame, at: str, hot: list, how
     return rows.where(often).join(few, F.col(key) == F.col(at), how).unionByName(rows.where(rest).join(table.where(~F.col(at).isin(hot)), F.col(key) == F.col(at), how))
 
 
+def _stars(u: pa.Array, v: pa.Array) -> tuple[pa.Array, pa.Array]:
+    """The nodes of some edges, sorted, and the smallest node of each one's component within them."""
+    nodes = pc.unique(pa.concat_arrays([u, v]))
+    nodes = nodes.take(pc.sort_indices(nodes))
+    x, y = (pc.index_in(e, value_set=nodes).to_numpy() for e in (u, v))
+    label = np.arange(len(nodes))
+    while True:
+        p, q = label[x], label[y]
+        open_ones = p != q
+        if not open_ones.any():
+            return nodes, nodes.take(pa.array(label))
+        np.minimum.at(label, np.maximum(p, q)[open_ones], np.minimum(p, q)[open_ones])
+        while (label[label] != label).any():
+            label = label[label]
+
+
+def contracted(edges: DataFrame) -> DataFrame:
+    """node, component: the edges (a, b) of each task, EACH at a time, made stars around the smallest node of what they connect."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held, rows = [], 0
+
+        def answer() -> pa.RecordBatch:
+            whole = pa.Table.from_batches(held)
+            return pa.RecordBatch.from_arrays([*_stars(*(whole[c].combine_chunks() for c in ("a", "b")))], names=["node", "component"])
+
+        for batch in batches:
+            held.append(batch)
+            rows += batch.num_rows
+            if rows >= EACH:
+                yield answer()
+                held, rows = [], 0
+        if rows:
+            yield answer()
+
+    kind = edges.schema["a"].dataType.simpleString()
+    return edges.mapInArrow(run, f"node {kind}, component {kind}")
+
+
 def connected_components(edges: DataFrame, left: str = "u", right: str = "v") -> DataFrame:
     """node, component (its smallest node) for every node with an edge to another one.
 
-    Each round a node takes the smallest label among itself and its neighbours, then the label of its label; labels of a
-    star settle in one round, of a path in a logarithmic number. Hubs are harmless: minima combine before the shuffle, and
-    labels that many rows ask for are broadcast (look_up()). Null ends and loops are ignored."""
-    both = edges.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a <> b")
-    both = checkpointed(both.union(both.select("b", "a")).distinct())
+    Tasks first make stars of the edges that they hold, up to EACH at a time; where that is all edges, this is the answer.
+    Then, each round, a node takes the smallest label among itself and its neighbours, then the label of its label; labels
+    of a star settle in one round, of a path in a logarithmic number. Hubs are harmless: minima combine before the shuffle,
+    and labels that many rows ask for are broadcast (look_up()). Null ends and loops are ignored."""
+    given = checkpointed(edges.select(F.col(left).alias("a"), F.col(right).alias("b")).where("a <> b"))
+    tasks = max(1, -(-given.count() // EACH))
+    stars = checkpointed(contracted(given.coalesce(tasks)))
+    if tasks == 1:
+        return stars
+    arms = stars.where("node <> component").select(F.col("node").alias("a"), F.col("component").alias("b"))
+    both = checkpointed(arms.union(arms.select("b", "a")).distinct())
     hubs = hot_keys(both, "b")
     labels = checkpointed(both.groupBy("a").agg(F.min("b").alias("least")).select(F.col("a").alias("node"), F.least("a", "least").alias("component")))
     while True:
