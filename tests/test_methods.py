@@ -150,6 +150,18 @@ def test_blocks_of_keys(spark, sf_dir):
         assert kernels.kernel_counts(emitted, block=block).agg(F.sum("n")).first()[0] == len(true)
 
 
+def test_memory_overflow_stops_the_query(spark, sf_dir):
+    from trigraph.sources.graphs import edges_of
+
+    edges = edges_of(spark, sf_dir, "part_basket").cache()
+    most = edges.count() // 4
+    counts = lambda make, rho, kernel: kernels.kernel_counts(make(edges, partition.Mod(rho)), kernel, most=most).agg(F.sum("n")).first()[0]
+    for kernel in ("compact_forward", "ranked_forward"):
+        assert counts(emit.type_split_emit, 5, kernel) > 0  # 6 m / 25 edges fit, 9 m / 25 don't
+        with pytest.raises(Exception, match="choose more partitions"):
+            counts(emit.triple_emit, 5, kernel)
+
+
 def test_type_one_must_divide(spark, frame):
     edges = frame(INNER + OUTER)
     lost = emit.type_split_emit(edges, BLOCKS).where("not (u = 1 and v = 2 and key = 1)")

@@ -178,7 +178,13 @@ def _sorted(emitted: DataFrame) -> DataFrame:
     return emitted.select("key", "u", "v", "mark").repartition(F.col("key")).sortWithinPartitions("key")
 
 
-def _found(emitted: DataFrame, kernel: str, block: int, answer) -> tuple[DataFrame, object]:
+def _within(group: np.ndarray, most: int | None) -> None:
+    """Stops the query if a subgraph has more edges than a task's memory is meant for."""
+    if most is not None and (largest := int(np.diff(np.flatnonzero(np.append(np.append(True, group[1:] != group[:-1]), True))).max())) > most:
+        raise MemoryError(f"a subgraph of {largest} edges exceeds {most}: choose more partitions")
+
+
+def _found(emitted: DataFrame, kernel: str, block: int, answer, most: int | None = None) -> tuple[DataFrame, object]:
     """What mapInArrow runs over: rows sorted by key, and the function that gives answer(key, u, v, mark, places) for each chunk of triangles.
 
     For "ranked_forward" a row is two integers only, key and mark, u and v: less to shuffle, one column to sort by."""
@@ -191,6 +197,7 @@ def _found(emitted: DataFrame, kernel: str, block: int, answer) -> tuple[DataFra
             for marked, pair in _blocks(batches, block, ("key", "pair"), 2):
                 key, mark = marked >> 2, (marked & 3).astype(np.int8)
                 group = np.cumsum(np.append(False, key[1:] != key[:-1]))
+                _within(group, most)
                 yield from answer(key, pair >> 32, pair & 0xFFFFFFFF, mark, ranked_forward(group, pair))
 
         return rows, run
@@ -198,6 +205,7 @@ def _found(emitted: DataFrame, kernel: str, block: int, answer) -> tuple[DataFra
 
     def general(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for key, u, v, mark in _blocks(batches, block, ("key", "u", "v", "mark"), 0):
+            _within(key, most)
             yield from answer(key, u, v, mark, find(*_apart(key, u, v)))
 
     return _sorted(emitted), general
@@ -216,8 +224,10 @@ def kernel_triangles(emitted: DataFrame, kernel: str = "compact_forward", block:
     return rows.mapInArrow(run, "key long, a long, b long, c long, inner int, owned byte")
 
 
-def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK) -> DataFrame:
-    """solo, inner, owned, n: counts of each block of keys, apart for keys of one partition; only they leave the kernel."""
+def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward", block: int = BLOCK, most: int | None = None) -> DataFrame:
+    """solo, inner, owned, n: counts of each block of keys, apart for keys of one partition; only they leave the kernel.
+
+    most: the edges of a subgraph that a task's memory is meant for; a larger one stops the query rather than the executor."""
 
     def answer(key, u, v, mark, chunks) -> Iterator[pa.RecordBatch]:
         n = np.zeros((2, 4, 3), np.int64)
@@ -230,5 +240,5 @@ def kernel_counts(emitted: DataFrame, kernel: str = "compact_forward", block: in
         if len(i):
             yield pa.RecordBatch.from_arrays([pa.array(s > 0), pa.array(i.astype(np.int32)), pa.array(o.astype(np.int8)), pa.array(n[s, i, o])], names=["solo", "inner", "owned", "n"])
 
-    rows, run = _found(emitted, kernel, block, answer)
+    rows, run = _found(emitted, kernel, block, answer, most)
     return rows.mapInArrow(run, "solo boolean, inner int, owned byte, n long")

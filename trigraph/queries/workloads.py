@@ -16,6 +16,8 @@ SHARES = (1, 2, 4, 8, 16, 24, 32, 42)
 GAP_SHARES = (4, 16, 42)
 DENSITIES = (2, 4, 6, 8, 10, 16, 32, 64)
 MAIN = "part_basket"
+#: The partitions tried for a memory of so small a share of the edges.
+FEASIBLE, MEMORY_SHARE = (3, 4, 5, 6, 8, 10), 4
 #: Partitions of type-split and of the baseline for smaller and for larger graphs.
 PAIRS = ((15, 16), (31, 32))
 
@@ -80,6 +82,17 @@ def gap_induced(spark, d, graph=MAIN):
     return one.select(F.inline(rows))
 
 
+def feasible(spark, d):
+    """method, rho: the fewest partitions whose largest subgraph holds a MEMORY_SHARE-th of all edges at most; fewer overflow such a memory."""
+    e = canonical.checkpointed(edges_of(spark, d, MAIN))
+    most = e.count() // MEMORY_SHARE
+    out = []
+    for rho in FEASIBLE:
+        for method, make in (("type_split", emit.type_split_emit), ("triple", emit.triple_emit)):
+            out.append(make(e, partition.Mod(rho)).groupBy("key").agg(F.count("*").alias("n")).agg(F.max("n").alias("largest")).select(F.lit(method).alias("method"), F.lit(rho).alias("rho"), "largest"))
+    return union(out).where(F.col("largest") <= most).groupBy("method").agg(F.min("rho").alias("rho"))
+
+
 def density(spark, d, slots=20_000):
     """density, edges, largest degree, wedges by orientation, rows either method ships, triangles by each of the three methods."""
     out = []
@@ -115,6 +128,7 @@ def register(r) -> None:
         rows = f"(WITH {emitted(rho, method)} SELECT key, count(*) AS n FROM em GROUP BY key)"
         return f"SELECT CAST({rho} AS INT) AS rho, '{method}' AS method, (SELECT {big('sum(n)')} FROM {rows}) AS rows, (SELECT {big('max(n)')} FROM {rows}) AS largest, (SELECT {COUNT} FROM t) AS total"
     r.add("q_w2_over_rho", over_rho, given(MAIN, TRIANGLES) + " UNION ALL ".join(at_rho(x, m) for x in (3, 5, 8, 15) for m in ("type_split", "triple")))
+    r.add("q_feasible_rho", feasible, given(MAIN) + " UNION ALL ".join(f"SELECT '{m}' AS method, CAST(min(rho) AS INT) AS rho FROM (" + " UNION ALL ".join(f"SELECT {x} AS rho, (SELECT max(n) FROM (WITH {emitted(x, m)} SELECT key, count(*) AS n FROM em GROUP BY key)) AS largest" for x in FEASIBLE) + f") WHERE largest <= (SELECT count(*) // {MEMORY_SHARE} FROM e)" for m in ("type_split", "triple")))
     r.add("q_emission_gap_induced", gap_induced, given(MAIN, top) + " UNION ALL ".join(f"SELECT CAST({f} AS INT) AS share, round(CAST(count(*) AS DOUBLE) * CAST(4.2 AS DOUBLE), 4) AS gap FROM e, top WHERE v < n * {f} // 42" for f in GAP_SHARES))
     graphs = {"page_nav": 0, "order_part_ids": 0, MAIN: 0, "supp_basket": 0, "word_bigram": 1}
     def real(s, d):
