@@ -316,9 +316,9 @@ def members_of(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool =
     own = posted.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
     crossing = common.cut(confirmed(across(members, tested.join(own, "doc_id"), percent, not exact), sets, percent))
     labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
-    named = heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster"))
-    least_of = named.groupBy("cluster").agg(F.min("rep").alias("component_id"))
-    reps = common.cut(named.select(F.col("digest").alias("of"), "cluster").join(least_of, "cluster"))
+    named = common.cut(heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster")))
+    least_of = named.groupBy(F.col("cluster").alias("group")).agg(F.min("rep").alias("component_id"))
+    reps = common.cut(look_up(named, "cluster", least_of, "group", hot_keys(named, "cluster")).select(F.col("digest").alias("of"), "cluster", "component_id"))
     own_digest = F.when(F.col("doc_id").isNotNull(), F.col("digest")).alias("own_digest")
     mine = rows.select("doc_id", "row_key", "n_shingles", "digest", own_digest)
     alone = mine.where("own_digest is null").select("*", F.lit(None).cast("long").alias("cluster"), F.lit(None).cast("long").alias("component_id"))
