@@ -121,6 +121,8 @@ def test_invariance(frame, seed):
         for type1 in ("solo", "owner"):
             assert tuple(count.count_triangles(edges, "type_split", rho, p, kernel="compact_forward", type1=type1).first()) == tuple(found)
         assert rows(count.list_partitioned(edges, p, "compact_forward"), "a", "b", "c") == true
+        if rho >= 3:
+            assert rows(count.list_triangles(edges, "triple", rho, p, "compact_forward")) == true
     assert waves.count_in_waves(edges, partition.Mod(4), 3)[3] == len(true)
     assert rows(count.list_triangles(edges, "triple", 4)) == true and rows(count.list_triangles(edges, "wedge_join")) == true
     assert count.count_triangles(edges, "wedge_join", orientation="none").first()["total"] == len(true)

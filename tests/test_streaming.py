@@ -26,6 +26,8 @@ def test_windows_match_the_table(spark, sf_dir):
     drain(incremental.window_members(incremental.timed(stream)), "windows", "complete")
     table = incremental.window_members(events.withColumn("ts", F.col("ts").cast("timestamp")))
     assert sorted(map(tuple, spark.table("windows").collect())) == sorted(map(tuple, table.collect()))
+    pairs = incremental.window_pairs(events.withColumn("ts", F.col("ts").cast("timestamp")))
+    assert sorted(map(tuple, pairs.collect())) == sorted(map(tuple, incremental.member_pairs(table).collect()))
 
 
 def event_stream(spark, sf_dir, folder):

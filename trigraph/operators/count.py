@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from trigraph.functions.partition import Mod, Partitioner
 from trigraph.functions.prep import adjacency, orient
 from trigraph.operators.emit import sightings as count_sightings
-from trigraph.operators.emit import triple_emit, type_split_emit
+from trigraph.operators.emit import triple_emit, triple_key, type_split_emit
 from trigraph.operators.kernels import join_triangles, kernel_counts, kernel_triangles
 from trigraph.operators.wedge import wedge_triangles
 
@@ -80,6 +80,22 @@ def list_partitioned(edges: DataFrame, part: Partitioner, kernel: str = "join")
     return every.where("inner <> 3 or owned = 2").select("a", "b", "c", ttype().alias("ttype"))
 
 
+def owning_triple(part: Partitioner):
+    """The key of the triple of partitions that a triangle a, b, c is listed from: its own partitions and the smallest others."""
+    own = F.array_distinct(F.array(*[part.of(F.col(x)).cast("int") for x in ("a", "b", "c")]))
+    three = F.sort_array(F.slice(F.concat(own, F.array_except(F.array(F.lit(0), F.lit(1), F.lit(2)), own)), 1, 3))
+    return triple_key(three[0], three[1], three[2], part.rho)
+
+
+def list_by_triples(edges: DataFrame, part: Partitioner, kernel: str = "join") -> DataFrame:
+    """a, b, c by the baseline, each triangle once: from its owning triple, without a shuffle of sightings where the partitioner
+    is an expression of the node, else by distinct()."""
+    every = found(edges, "triple", part, kernel)
+    if type(part).of is Partitioner.of:
+        return every.select("a", "b", "c").distinct()
+    return every.where(F.col("key") == owning_triple(part)).select("a", "b", "c")
+
+
 def repeat_sightings(edges: DataFrame, method: str, part: Partitioner, kernel: str = "join") -> DataFrame:
     """a, b, c and how often the method finds the triangle."""
     return count_sightings(found(edges, method, part, kernel))
@@ -108,7 +124,7 @@ def list_triangles(edges: DataFrame, method: str = "type_split", rho: int = 8, p
     if method == "type_split":
         return list_partitioned(edges, part, kernel).select("a", "b", "c")
     if method == "triple":
-        return found(edges, "triple", part, kernel).select("a", "b", "c").distinct()
+        return list_by_triples(edges, part, kernel)
     if method == "wedge_join":
         return wedge_triangles(edges)
     return brute_force(edges)

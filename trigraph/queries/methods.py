@@ -42,6 +42,7 @@ def register(r) -> None:
     r.add("q_count_split_word_bigram_rho16", on("word_bigram", lambda e: count.count_triangles(ranked(e), "type_split", 16, partition.Hashed(16), kernel="ranked_forward").select("total")), given("word_bigram", TRIANGLES) + TOTAL)
     r.add("q_split_triangles", on(SMALL, lambda e: count.found(e, "type_split", mod4).groupBy("a", "b", "c").agg(F.sum(F.when(F.col("inner") == 3, 1.0 / 3).otherwise(1.0)).alias("w")).select("a", "b", "c", F.round("w", 6).alias("weight"))), given(SMALL, TRIANGLES) + "SELECT a, b, c, CAST(1 AS DOUBLE) AS weight FROM t")
     r.add("q_list_triangles", on(MAIN, lambda e: count.list_partitioned(e, partition.Mod(6), "compact_forward")), given(MAIN, TRIANGLES, typed(6)) + "SELECT a, b, c, CAST(ttype AS INT) AS ttype FROM tt")
+    r.add("q_list_triangles_triple", on(MAIN, lambda e: count.list_triangles(e, "triple", 6, kernel="compact_forward")), given(MAIN, TRIANGLES) + "SELECT a, b, c FROM t")
     r.add("q_list_triangles_joined", on(SMALL, lambda e: count.list_triangles(e, rho=3)), given(SMALL, TRIANGLES) + "SELECT a, b, c FROM t")
     for variant in ("solo", "owner"):
         r.add(f"q_count_split_{variant}", counted(MAIN, rho=6, type1=variant, kernel="compact_forward"), given(MAIN, TRIANGLES, typed(6)) + TYPES)

@@ -241,7 +241,7 @@ def _streams(r) -> None:
     stamp = lambda c: F.date_format(c, "yyyy-MM-dd HH:mm:ss").alias("start")
     def zoned(s, d):
         return load(s, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
-    r.add("q_event_window_edges", lambda s, d: incremental.member_pairs(incremental.window_members(zoned(s, d))).select(stamp("start"), "event_type", "src", "dst"), "SELECT strftime(make_timestamp(a.w * 600000000), '%Y-%m-%d %H:%M:%S') AS start, a.event_type, a.user_id AS src, b.user_id AS dst FROM (SELECT DISTINCT user_id, event_type, epoch_us(ts) // 600000000 AS w FROM events) a JOIN (SELECT DISTINCT user_id, event_type, epoch_us(ts) // 600000000 AS w FROM events) b ON a.event_type = b.event_type AND a.w = b.w AND a.user_id < b.user_id")
+    r.add("q_event_window_edges", lambda s, d: incremental.window_pairs(zoned(s, d)).select(stamp("start"), "event_type", "src", "dst"), "SELECT strftime(make_timestamp(a.w * 600000000), '%Y-%m-%d %H:%M:%S') AS start, a.event_type, a.user_id AS src, b.user_id AS dst FROM (SELECT DISTINCT user_id, event_type, epoch_us(ts) // 600000000 AS w FROM events) a JOIN (SELECT DISTINCT user_id, event_type, epoch_us(ts) // 600000000 AS w FROM events) b ON a.event_type = b.event_type AND a.w = b.w AND a.user_id < b.user_id")
     r.add("q_event_sliding", lambda s, d: incremental.window_members(zoned(s, d), "20 minutes", "10 minutes").select(stamp("start"), "event_type", F.size("users").cast("long").alias("users")), f"SELECT strftime(make_timestamp((epoch_us(ts) // 600000000 - k) * 600000000), '%Y-%m-%d %H:%M:%S') AS start, event_type, {big('count(DISTINCT user_id)')} AS users FROM events, (SELECT unnest([0, 1]) AS k) GROUP BY ALL")
     r.add("q_event_sessions", lambda s, d: incremental.sessions(zoned(s, d)).select("user_id", stamp("start"), "events"), f"SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, {COUNT} AS events FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS n FROM (SELECT *, CASE WHEN epoch_us(ts) - lag(epoch_us(ts)) OVER (PARTITION BY user_id ORDER BY ts, event_id) < 1800000000 THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, n")
     r.add("q_stream_join_twin", lambda s, d: sqlapi.followed_by(zoned(s, d), "click", "purchase", 300), "SELECT a.event_id AS first_id, b.event_id AS second_id FROM events a JOIN events b ON a.user_id = b.user_id AND a.event_type = 'click' AND b.event_type = 'purchase' AND epoch_us(b.ts) - epoch_us(a.ts) BETWEEN 0 AND 300000000")

@@ -23,8 +23,16 @@ def window_members(events: DataFrame, length: str = "10 minutes", slide: str | N
     return events.groupBy(span, "event_type").agg(F.sort_array(F.collect_set("user_id")).alias("users")).select(F.col("window.start").alias("start"), "event_type", "users")
 
 
+def window_pairs(events: DataFrame, length: str = "10 minutes") -> DataFrame:
+    """start, event_type, src < dst: member_pairs() of a table, as a join of distinct members: no row holds a window's users,
+    and the adaptive plan splits a window of very many."""
+    rows = events.select(F.window("ts", length)["start"].alias("start"), "event_type", "user_id").where("user_id is not null").distinct()
+    one, two = rows.withColumnRenamed("user_id", "src"), rows.withColumnRenamed("user_id", "dst")
+    return one.join(two, ["start", "event_type"]).where("src < dst").select("start", "event_type", "src", "dst")
+
+
 def member_pairs(members: DataFrame) -> DataFrame:
-    """start, event_type, src < dst: all pairs of a window's users."""
+    """start, event_type, src < dst: all pairs of a window's users; for streams, whose windows' users make one row each."""
     pairs = F.flatten(F.transform("users", lambda a: F.transform(F.filter("users", lambda b: b > a), lambda b: F.struct(a.alias("src"), b.alias("dst")))))
     return members.select("start", "event_type", F.inline(pairs))
 
