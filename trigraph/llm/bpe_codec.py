@@ -32,7 +32,7 @@ class TrieEncoder:
         ends = len(wordbpe.END)
         self.inner = {s: i for s, i in bpe.vocab.items() if not s.endswith(wordbpe.END) or len(s) == ends}
         self.final = {s[:-ends]: i for s, i in bpe.vocab.items() if s.endswith(wordbpe.END) and len(s) > ends}
-        self.longest = max(map(len, self.inner)), max(map(len, self.final))
+        self.reach = _reach(self.inner), _reach(self.final)
         self.pairs: dict[int, bool] = {}
         self.whole: dict[int, bool] = {}
 
@@ -70,9 +70,10 @@ class TrieEncoder:
             self.whole[token] = found
         return found
 
-    def last_token(self, path: str, end: int, names: dict[str, int], longest: int, last: list[int]) -> tuple[int, int]:
+    def last_token(self, path: str, end: int, names: dict[str, int], reach: dict[str, int], last: list[int]) -> tuple[int, int]:
         """The last token of path[:end] and where it starts, from the states of the shorter prefixes."""
         get, pairs = names.get, self.pairs
+        longest = reach.get(path[end - 3 : end], 2) if end > 2 else end
         for start in range(end - longest if end > longest else 0, end):
             token = get(path[start:end])
             if token is not None:
@@ -98,10 +99,10 @@ class TrieEncoder:
                 shared += 1
             del last[shared + 1 :], begin[shared + 1 :]
             for end in range(shared + 1, len(path)):
-                token, start = self.last_token(path, end, self.inner, self.longest[0], last)
+                token, start = self.last_token(path, end, self.inner, self.reach[0], last)
                 last.append(token)
                 begin.append(start)
-            token, at = self.last_token(path, len(path), self.final, self.longest[1], last)
+            token, at = self.last_token(path, len(path), self.final, self.reach[1], last)
             ids = array("I", [token])
             while at:
                 ids.append(last[at])
@@ -112,6 +113,15 @@ class TrieEncoder:
         return out
 
 
+def _reach(names: dict[str, int]) -> dict[str, int]:
+    """The length of the longest name with each ending of three letters; other names have two letters at most."""
+    out: dict[str, int] = {}
+    for name in names:
+        if len(name) > 2:
+            out[name[-3:]] = max(len(name), out.get(name[-3:], 0))
+    return out
+
+
 def _little(ids: array) -> bytes:
     if sys.byteorder == "big":
         ids.byteswap()
@@ -199,7 +209,7 @@ def encode_digests(docs: DataFrame, path: str | None = None) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 of every whole text: encodes it, decodes the ids, keeps digests.
 
     Null and empty texts have 0 tokens and the digests of nothing. Repeated rows come out repeated; an empty table gives
-    no rows; other columns are ignored."""
+    no rows; other columns are ignored. A long text goes part by part; a word of any length takes memory in proportion."""
 
     def digests(own: Codec, coded: list[bytes]) -> dict:
         return {

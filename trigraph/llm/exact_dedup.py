@@ -76,7 +76,8 @@ def membership(docs: DataFrame, salts: int = 64, digest: Callable[[Column], Colu
 
     Texts are equal when identical without ASCII white space; null counts as empty, and all empty texts are one group. The
     row with the most code points stays, then the smallest doc_id; a row without doc_id stays only among its like, keep_id being null then. Of rows that repeat in
-    doc_id too, all that carry the winning doc_id are marked kept. Other columns are ignored, an empty table gives no rows.
+    doc_id too, all that carry the winning doc_id are marked kept. Other columns are ignored, an empty table gives no rows, a
+    text of any length is compared whole.
 
     Rows find their class by digest, a second hash and the length of the content. That this key names one content is
     checked over all classes: two contents with one key stop the query rather than merge."""

@@ -90,7 +90,8 @@ def mixed(docs: DataFrame, weights: Sequence[float] = (5, 2, 1), share: float =
     of copies that brings the words so far nearest to what the rates ask (from a start offset drawn by the block). So reruns
     on the same rows agree, however they are dealt, and a retried task gives what the lost one gave; rows that repeat in
     doc_id and text are told apart by nothing, and which of them gets a copy more does not matter. Documents of size 0 are
-    never copied more than once: their rate is 1. Null texts count as empty."""
+    never copied more than once: their rate is 1. Null texts count as empty; a text of any length is
+    counted whole."""
     spark = docs.sparkSession
     common.ready(spark)
     names = dict(zip(ADDED, common.fresh(docs, *(f"mix_{x}" for x in ADDED)), strict=True))

@@ -76,7 +76,7 @@ def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048) ->
     """doc_id, n_bytes, n_tokens, over_limit of every whole text; one narrow pass, no shuffle.
 
     Null and empty texts have 0 bytes and 0 tokens. Repeated rows come out repeated; other columns are ignored. An empty
-    table gives no rows. The only broadcast is the set of whole tokens, at most the vocabulary's size."""
+    table gives no rows. A long text is counted part by part, a long word is merged but not remembered. The only broadcast is the set of whole tokens, at most the vocabulary's size."""
     path = path or wordbpe.default_path()
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))
 
