@@ -20,7 +20,7 @@ from trigraph.functions.prep import induced_subgraph, input_bytes, ranked  # noq
 from trigraph.operators.count import count_triangles  # noqa: E402
 from trigraph.operators.emit import measure_emission  # noqa: E402
 from trigraph.plans.cost import choose_rho, equal_memory_rho  # noqa: E402
-from trigraph.plans.measure import drain, shuffled_by, timed  # noqa: E402
+from trigraph.plans.measure import drain, median_of, shuffled_by  # noqa: E402
 from trigraph.session import local_session, ship  # noqa: E402
 from trigraph.sources.graphs import TABLES_OF, edges_of  # noqa: E402
 from trigraph.sources.synthetic import pref_attach  # noqa: E402
@@ -30,7 +30,7 @@ GRAPHS = ("page_nav", "order_part_ids", "part_basket", "word_bigram")
 MEMORY, ROW, LEAST = 24 << 20, 64, 6
 #: The sweeps: partitions of type-split, and densities and shares of the induced subgraphs.
 RHOS, GAMMAS, SHARES = (5, 6, 8, 15, 31), (2, 4, 6, 8, 10, 16, 32, 64), (4, 16, 42)
-BUDGET = float(os.environ.get("BENCH_BUDGET", "600"))
+BUDGET = float(os.environ.get("BENCH_BUDGET", "420"))
 
 
 def methods(edges, rho: int, other: int) -> dict:
@@ -49,12 +49,13 @@ def pair_of(m: int) -> tuple[int, int]:
 
 
 def once(spark, edges, rho: int, other: int, warm: int) -> dict[str, dict]:
-    """For each method the total, seconds cold and warm, and rows and bytes shuffled."""
+    """For each method the total, seconds of the first run and the median of the warm ones, and rows and bytes shuffled."""
     out = {}
     for name, run in methods(edges, rho, other).items():
+        start = time.perf_counter()
         row, moved = shuffled_by(spark, lambda: run().first())
-        cold, best = timed(lambda: drain(run()), warm)
-        out[name] = {"total": row["total"], "cold": round(cold, 2), "sec": round(best, 2), "rows": moved.rows, "mb": round(moved.bytes / 1e6, 1)}
+        cold = time.perf_counter() - start
+        out[name] = {"total": row["total"], "cold": round(cold, 2), "sec": round(median_of(lambda: drain(run()), warm), 2), "rows": moved.rows, "mb": round(moved.bytes / 1e6, 1)}
     if len({x["total"] for x in out.values()}) != 1:
         raise SystemExit(f"the methods disagree: {out}")
     return out
@@ -76,7 +77,9 @@ def on_cores(sf_dir: str, n: int) -> float:
     spark = ship(local_session(n, "4g", **{"spark.sql.shuffle.partitions": "32"}))
     edges = ranked(edges_of(spark, sf_dir, "part_basket")).persist()
     rho, other = pair_of(edges.count())
-    return timed(lambda: drain(methods(edges, rho, other)["type_split"]()), 2)[1]
+    run = lambda: drain(methods(edges, rho, other)["type_split"]())
+    run()
+    return median_of(run, 2)
 
 
 def main() -> None:

@@ -281,8 +281,7 @@ def test_measuring(spark, sf_dir):
     m = edges.count()
     row, moved = measure.shuffled_by(spark, lambda: count.count_triangles(prep.ranked(edges), "type_split", 5, kernel="ranked_forward").first())
     assert row["total"] == 455 and moved.rows >= 4 * m and moved.bytes > 0
-    cold, warm = measure.timed(lambda: measure.drain(edges), 1)
-    assert cold > 0 and warm > 0
+    assert measure.median_of(lambda: measure.drain(edges), 2) > 0
     assert prep.input_bytes(spark, [f"{sf_dir}/events.parquet"]) > 1000
 
 

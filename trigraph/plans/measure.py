@@ -43,11 +43,11 @@ def drain(df: DataFrame) -> None:
     df.write.format("noop").mode("overwrite").save()
 
 
-def timed(run: Callable[[], object], warm: int = 3) -> tuple[float, float]:
-    """Seconds of the first run, and the median of the warm ones after it."""
-    times = []
-    for _ in range(warm + 1):
+def median_of(run: Callable[[], object], times: int = 3) -> float:
+    """The median of the seconds that so many runs take."""
+    found = []
+    for _ in range(times):
         began = time.perf_counter()
         run()
-        times.append(time.perf_counter() - began)
-    return times[0], median(times[1:]) if warm else times[0]
+        found.append(time.perf_counter() - began)
+    return median(found)
