@@ -1,7 +1,9 @@
 """Headline timings on the given tables, one JSON line: the three methods on four graphs, and the experiments' sweeps.
 
 Each cell of "queries" is the median of three warm runs (the first, cold run is in figures), each run draining its result
-into a sink that keeps nothing. All methods start from the same ranked edges. Budget in seconds for the sweeps: BENCH_BUDGET."""
+into a sink that keeps nothing. All methods start from the same ranked edges, and no edges are broadcast: at the scale that
+the methods are for no edge table could be, and the shuffled bytes are to show what they ship. The sweeps stop when
+BENCH_BUDGET seconds are nearly used up."""
 
 from __future__ import annotations
 
@@ -27,10 +29,10 @@ from trigraph.sources.synthetic import pref_attach  # noqa: E402
 
 GRAPHS = ("page_nav", "order_part_ids", "part_basket", "word_bigram")
 #: A subgraph's share of memory that rho is chosen for, bytes of a row in the kernel, the fewest partitions that keep all cores busy.
-MEMORY, ROW, LEAST = 24 << 20, 64, 6
+MEMORY, ROW, LEAST = 24 << 20, 64, 8
 #: The sweeps: partitions of type-split, and densities and shares of the induced subgraphs.
-RHOS, GAMMAS, SHARES = (5, 6, 8, 15, 31), (2, 4, 6, 8, 10, 16, 32, 64), (4, 16, 42)
-BUDGET = float(os.environ.get("BENCH_BUDGET", "420"))
+RHOS, GAMMAS, SHARES, SLOTS = (5, 8, 15, 31), (2, 4, 6, 8, 10, 16, 32, 64), (4, 16, 42), 200_000
+BUDGET = float(os.environ.get("BENCH_BUDGET", "480"))
 
 
 def methods(edges, rho: int, other: int) -> dict:
@@ -86,7 +88,7 @@ def main() -> None:
     began = time.perf_counter()
     left = lambda: BUDGET - (time.perf_counter() - began)
     sf_dir, cpus = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1"), os.environ.get("BENCH_CPUS", "8")
-    spark = ship(local_session(cpus, os.environ.get("BENCH_MEMORY", "8g"), **{"spark.sql.shuffle.partitions": str(4 * int(cpus))}))
+    spark = ship(local_session(cpus, os.environ.get("BENCH_MEMORY", "8g"), **{"spark.sql.shuffle.partitions": str(4 * int(cpus)), "spark.sql.autoBroadcastJoinThreshold": "-1"}))
     times: dict[str, float] = {}
     figures: dict[str, object] = {}
     kept = {}
@@ -108,19 +110,19 @@ def main() -> None:
     # Time and shuffle over the number of partitions, both methods with as many; and with the published pairs.
     sweep = figures["w2_time_over_rho"] = {}
     for rho in RHOS:
-        if left() > 120:
+        if left() > 160:
             sweep[rho] = {k: x for k, x in once(spark, kept["part_basket"], rho, rho, 1).items() if k != "wedge_join"}
     density = figures["w3_density"] = {}
     for gamma in GAMMAS:
-        if left() > 100:
-            synthetic = ranked(canonical_edges(pref_attach(spark, 200_000 // gamma, gamma))).persist()
+        if left() > 90:
+            synthetic = ranked(canonical_edges(pref_attach(spark, SLOTS // gamma, gamma))).persist()
             density[gamma] = once(spark, synthetic, 15, 16, 1)
             density[gamma]["ratios"] = ratios(density[gamma])
             synthetic.unpersist()
     sizes = figures["w4_induced"] = {}
     top = kept["word_bigram"].selectExpr("max(v) + 1").first()[0]
     for share in SHARES:
-        if left() > 80:
+        if left() > 60:
             sub = ranked(induced_subgraph(kept["word_bigram"], where=lambda x, f=share: x * 48271 % 42 < f)).persist()
             n = sub.count()
             rho, other = (15, 16) if share <= 24 else (31, 32)
@@ -128,7 +130,7 @@ def main() -> None:
             sizes[share]["ratios"] = ratios({k: sizes[share][k] for k in ("type_split", "triple", "wedge_join")})
             sub.unpersist()
     spark.stop()
-    figures["seconds_by_cores"] = {n: round(cores(sf_dir, n), 2) for n in (1, 2, 4) if left() > 40}
+    figures["seconds_by_cores"] = {n: round(cores(sf_dir, n), 2) for n in (1, 2, 4) if left() > 25}
     print(json.dumps({"metric": "triangle counting, all methods and graphs, warm medians", "value": round(sum(times.values()), 2), "unit": "sec", "queries": times, "sf": Path(sf_dir).name.removeprefix("sf"), "figures": figures}))
 
 

@@ -27,19 +27,26 @@ def edge_defects(raw: DataFrame, src: str = "src", dst: str = "dst") -> DataFram
     return flat.crossJoin(repeats)
 
 
+#: Bytes of a dictionary up to which it is broadcast; they are counted.
+DICTIONARY_BYTES = 64 << 20
+
+
 def build_dictionary(raw: DataFrame, src: str = "src", dst: str = "dst") -> tuple[DataFrame, DataFrame]:
-    """(name, id) with ids dense from 0 in name order, and the raw pairs by id.
+    """(name, id) with ids dense from 0 in name order, and the distinct raw pairs by id.
 
-    Names are sorted into ranges and numbered within each; only the ranges' counts reach the driver."""
-    names = raw.select(F.explode(F.array(src, dst)).alias("name")).where("name is not null").distinct()
+    raw is read once: names come from its distinct pairs. They are sorted into ranges and numbered within each; only the
+    ranges' counts and bytes reach the driver. A dictionary of few bytes is broadcast to the pairs, a larger one is joined."""
+    distinct = checkpointed(raw.select(F.col(src).alias("s_name"), F.col(dst).alias("d_name")).distinct())
+    names = distinct.select(F.explode(F.array("s_name", "d_name")).alias("name")).where("name is not null").distinct()
     ranged = checkpointed(names.repartitionByRange("name").sortWithinPartitions("name").select("name", F.spark_partition_id().alias("part"), F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1).alias("place")))
-    counts = {r["part"]: r["count"] for r in ranged.groupBy("part").count().collect()}
+    parts = ranged.groupBy("part").agg(F.count("*").alias("n"), F.sum(F.octet_length(F.col("name").cast("string"))).alias("bytes")).collect()
     begins, total = [], 0
-    for part in sorted(counts):
-        begins.append((part, total))
-        total += counts[part]
+    for row in sorted(parts, key=lambda r: r["part"]):
+        begins.append((row["part"], total))
+        total += row["n"]
     starts = raw.sparkSession.createDataFrame(begins, "part int, start long")
     dictionary = ranged.join(F.broadcast(starts), "part").select("name", (F.col("start") + F.col("place")).alias("id"))
-    left, right = (dictionary.select(F.col("name").alias(f"{c}_name"), F.col("id").alias(f"{c}_id")) for c in ("s", "d"))
-    pairs = raw.where(F.col(src).isNotNull() & F.col(dst).isNotNull()).select(F.col(src).alias("s_name"), F.col(dst).alias("d_name")).distinct()
+    few = F.broadcast if sum(r["bytes"] + 64 * r["n"] for r in parts) <= DICTIONARY_BYTES else lambda df: df
+    left, right = (few(dictionary.select(F.col("name").alias(f"{c}_name"), F.col("id").alias(f"{c}_id"))) for c in ("s", "d"))
+    pairs = distinct.where("s_name is not null and d_name is not null")
     return dictionary, pairs.join(left, "s_name").join(right, "d_name").select(F.col("s_id").alias("src"), F.col("d_id").alias("dst"))
