@@ -186,6 +186,24 @@ def test_one_exchange_carries_the_copies(spark, sf_dir):
     assert "Python" not in plan and "Arrow" not in plan
 
 
+def test_kernels_sort_within_partitions(spark, sf_dir):
+    from trigraph.sources.graphs import edges_of
+
+    edges = edges_of(spark, sf_dir, "event_next")
+    for kernel, fields in (("compact_forward", 4), ("ranked_forward", 2)):
+        plan = kernels.kernel_counts(emit.type_split_emit(edges, partition.Mod(4)), kernel)._jdf.queryExecution().executedPlan().toString()
+        lines = [x.strip(" +-*()0123456789:") for x in plan.splitlines()]
+        assert sum(x.startswith("Sort [key") and "false" in x for x in lines) == 1 and not any("rangepartitioning" in x for x in lines)
+        exchange = next(x for x in lines if x.startswith("Exchange hashpartitioning") and "REPARTITION_BY_COL" in x)
+        assert exchange
+        assert any(x.startswith("Generate explode(") and "sequence" not in x for x in lines), lines  # the copies of an edge come from a constant array
+    spans = emit.type_split_emit(edges, partition.Mod(4)).repartition(3, "key").sortWithinPartitions("key").select(F.spark_partition_id().alias("p"), F.monotonically_increasing_id().alias("at"), "key").collect()
+    by = {}
+    for r in sorted(spans, key=lambda r: r["at"]):
+        by.setdefault(r["p"], []).append(r["key"])
+    assert all(x == sorted(x) for x in by.values())
+
+
 def test_filter_reaches_the_scan(spark, sf_dir):
     from trigraph.sources.tables import load
 

@@ -200,6 +200,8 @@ def _functions(r) -> None:
     r.add("q_type_map", on("event_next", as_map), given("event_next", TRIANGLES, typed(4)) + "SELECT 't1=' || count(*) FILTER (ttype = 1) || ',t2=' || count(*) FILTER (ttype = 2) || ',t3=' || count(*) FILTER (ttype = 3) AS types FROM tt")
     r.add("q_event_props", table("events", lambda t: t.groupBy(F.get_json_object("props", "$.k").cast("int").alias("k")).agg(F.count("*").alias("events"), F.round(F.avg("value"), 4).alias("mean"))), f"SELECT CAST(json_extract_string(props, '$.k') AS INT) AS k, {COUNT} AS events, round(avg(value), 4) AS mean FROM events GROUP BY k")
     r.add("q_turn_pairs", table("conversations", lambda t: t.select("role", F.lead("role").over(W.partitionBy("conv_id").orderBy("turn")).alias("next_role")).groupBy("role", "next_role").agg(F.count("*").alias("n"))), f"SELECT role, next_role, {COUNT} AS n FROM (SELECT role, lead(role) OVER (PARTITION BY conv_id ORDER BY turn) AS next_role FROM conversations) GROUP BY ALL")
+    bits = lambda e: e.select("u", "v", F.col("u").bitwiseXOR(F.col("v")).alias("x"), F.col("u").bitwiseAND(F.col("v")).alias("both"), F.shiftleft("u", 3).alias("left"), F.shiftright("v", 2).alias("right"), F.bit_count("v").alias("ones"), F.substring(F.sha2(F.concat_ws("-", "u", "v"), 256), 1, 16).alias("digest"), F.md5(F.col("u").cast("string")).alias("md5"))
+    r.add("q_hash_bits", on("page_nav", bits), given("page_nav") + "SELECT u, v, xor(u, v) AS x, u & v AS both, u << 3 AS left, v >> 2 AS right, CAST(bit_count(v) AS INT) AS ones, substring(sha256(u || '-' || v), 1, 16) AS digest, md5(CAST(u AS VARCHAR)) AS md5 FROM e")
     r.add("q_exact_weights", on("event_next", lambda e: count.type_counts(e, "type_split", partition.Mod(5)).agg((F.sum(F.when(F.col("ttype") == 1, F.col("seen")).otherwise(F.col("seen") * 4)).cast("decimal(38,0)")).cast("string").alias("quarters"))), given("event_next", TRIANGLES) + "SELECT CAST(count(*) * 4 AS VARCHAR) AS quarters FROM t")
 
 
