@@ -222,8 +222,9 @@ def test_near_dedup(spark, docs, empty):
     assert {r.component_id for r in odd if r.doc_id in (6, 7, 50)} == {6}
 
 
-def test_blocks_of_long_lists(spark, monkeypatch):
-    monkeypatch.setattr(near_dedup, "BLOCK", 4)
+@pytest.mark.parametrize("block", [2, 4])
+def test_blocks_of_long_lists(spark, monkeypatch, block):
+    monkeypatch.setattr(near_dedup, "BLOCK", block)
     rng = np.random.default_rng(6)
     words = [f"w{x}" for x in range(60)]
     rows = []
@@ -236,6 +237,32 @@ def test_blocks_of_long_lists(spark, monkeypatch):
     assert found == {i: c for i, (_, c) in components(rows, 3, 70).items()}
 
 
+def test_second_postings_lose_no_pair(spark, monkeypatch):
+    rng = np.random.default_rng(16)
+    words = [f"w{x}" for x in range(90)]
+    texts = []
+    for k in range(30):
+        own = words[:]
+        for at in rng.integers(0, 90, int(rng.integers(1, 7))):
+            own[at] = f"z{rng.integers(0, 40)}"
+        texts.append((k, " ".join(own)))
+    frame = spark.createDataFrame(texts, "doc_id long, text string")
+    rows = near_dedup.signatures(frame, 2).cache()
+    sets = near_dedup.full_sets(frame, rows.select("doc_id", F.col("doc_id").alias("rep"), "digest"), 2).cache()
+    posted = near_dedup.prefix_postings(near_dedup.postings(rows), near_dedup.least_matches(0.8)).cache()
+    own = posted.groupBy("doc_id").agg(F.collect_list(F.when(~F.col("extra"), F.col("key"))).alias("keys"), F.collect_list("key").alias("wide"))
+    members = posted.where("not extra").select("key", "doc_id", F.col("doc_id").alias("component"))
+    found = {}
+    for block in (2, 10**6):
+        monkeypatch.setattr(near_dedup, "BLOCK", block)
+        pairs = near_dedup.across(members, sets.select("doc_id", "n_shingles", "marks").join(own, "doc_id"), 80)
+        assert pairs.count() == pairs.distinct().count()
+        found[block] = {tuple(r) for r in near_dedup.confirmed(pairs, sets, 80).collect()}
+    own_sets = {r.doc_id: frozenset(np.frombuffer(r.shingles, np.uint64).tolist()) for r in sets.collect()}
+    every = {(a, b) for a in own_sets for b in own_sets if a < b and 100 * len(own_sets[a] & own_sets[b]) >= 80 * len(own_sets[a] | own_sets[b])}
+    assert found[2] == found[10**6] == every and len(every) > 25
+
+
 def test_exact_dedup(spark, docs, empty):
     rows = texts(docs)
     groups = defaultdict(list)

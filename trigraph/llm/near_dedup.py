@@ -13,7 +13,8 @@ each slice of its range, on which the collisions of a pair are counted. What kee
 * Skip: each posting list first sends every member to a few heads; confirmed links make components, and only members of
   different components are merged further. A group of g near copies costs about g comparisons.
 * The rest is whole: members of different components that share a list and have sizes that allow the similarity are
-  merged, all of them, in blocks.
+  merged, all of them, in blocks. Where a list joins very many components, its members must share a second posting too:
+  two classes that agree on `least` postings agree on two of the rarest n - least + 2.
 
 Chances to overlook a pair come from the two thresholds only: MISSED for the postings, five deviations (3e-7) for the count,
 both at the very similarity asked for and less above it. With exact=True the postings are the shingles themselves, the count
@@ -160,15 +161,16 @@ def shingle_postings(sets: DataFrame) -> DataFrame:
 
 
 def prefix_postings(every: DataFrame, least: DataFrame | int) -> DataFrame:
-    """doc_id, key: the postings that can bring a class a partner with `least` matches, in lists of two or more.
+    """doc_id, key, extra: the postings that can bring a class a partner with `least` matches, in lists of two or more.
 
-    Each class's shared postings, rarest first (ties by key), but for its least - 1 most frequent ones. least: one number, or
-    a table doc_id, least."""
+    Each class's shared postings, rarest first (ties by key), but for its least - 1 most frequent ones; and, marked extra, the
+    next one: two partners share one of the former, and two of all. least: one number, or a table doc_id, least."""
     shared = every.groupBy("key").agg(F.count("*").alias("often")).where("often > 1")
     own = every.join(shared, "key").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("often", "key"))).alias("lists"))
     own = own.withColumn("least", F.lit(least)) if isinstance(least, int) else own.join(least, "doc_id")
-    kept = own.where(F.size("lists") >= F.col("least")).select("doc_id", F.explode(F.slice("lists", F.lit(1), F.size("lists") - F.col("least") + 1)).alias("one"))
-    return kept.select("doc_id", "one.key")
+    count = F.size("lists") - F.col("least") + 1
+    kept = own.where(count > 0).select("doc_id", count.alias("count"), F.posexplode(F.slice("lists", F.lit(1), count + 1)).alias("place", "one"))
+    return kept.select("doc_id", "one.key", (F.col("place") >= F.col("count")).alias("extra"))
 
 
 def confirmed(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -221,38 +223,50 @@ def stars(members: DataFrame, heads: int, turn: int) -> DataFrame:
 
 def across(members: DataFrame, classes: DataFrame, percent: int, counted: bool = True) -> DataFrame:
     """a, b: the pairs of one list and different components whose sizes allow the similarity and (counted) that collide often
-    enough, from members (key, doc_id, component) and classes (doc_id, keys, n_shingles, marks).
+    enough, from members (key, doc_id, component) and classes (doc_id, keys, wide, n_shingles, marks).
 
     A list's members are parted by size into bands so wide that a pair lies in one band or in two that adjoin: each member
-    stands in its own and visits the next. A long band is cut into blocks by a hash; each block meets each other block in a
-    task of its own. A pair comes from the first list that its documents share only (keys: a document's lists)."""
+    stands in its own and visits the next. Such a cell of more than BLOCK components is parted by a second posting that a
+    pair must share (wide: a document's keys and the extra one). A long cell is cut into blocks by a hash; each block meets
+    each other block in a task of its own. A pair comes from the first list, and second posting, that its documents share
+    only (keys: a document's lists)."""
     own_band = F.floor(F.log(F.col("n_shingles")) / log(100 / percent)).cast("int")
     stands = F.struct(own_band.alias("band"), F.lit(False).alias("visits"))
     visits = F.struct((own_band + 1).alias("band"), F.lit(True).alias("visits"))
+
     def placed(df: DataFrame) -> DataFrame:
         return df.withColumn("at", F.explode(F.array(stands, visits))).select("*", F.concat_ws("/", "key", "at.band").alias("cell"), "at.visits")
 
-    narrow = placed(members.join(classes.select("doc_id", "n_shingles"), "doc_id"))
-    found = narrow.groupBy(F.col("cell").alias("of")).agg(F.count("*").alias("long"), F.min("component").alias("low"), F.max("component").alias("high"), F.min("visits").alias("empty"))
-    sizes = common.cut(found.where("low <> high and not empty").select("of", "long"))
-    most = max(BLOCK, (sizes.agg(F.sum("long")).first()[0] or 0) // HOT)
-    hot = [r["of"] for r in sizes.where(F.col("long") > most).collect()]
+    def sized(df: DataFrame) -> tuple[DataFrame, list]:
+        """of, long, kinds (about how many components) of the cells that have something to compare, and the hot ones."""
+        found = df.groupBy(F.col("cell").alias("of")).agg(F.count("*").alias("long"), F.approx_count_distinct("component").alias("kinds"), F.min("component").alias("low"), F.max("component").alias("high"), F.min("visits").alias("empty"))
+        sizes = common.cut(found.where("low <> high and not empty").select("of", "long", "kinds"))
+        most = max(BLOCK, (sizes.agg(F.sum("long")).first()[0] or 0) // HOT)
+        return sizes, [r["of"] for r in sizes.where(F.col("long") > most).collect()]
+
+    sizes, hot = sized(placed(members.join(classes.select("doc_id", "n_shingles"), "doc_id")))
+    kept = ["cell", "key", "doc_id", "component", "keys", "wide", "n_shingles", "marks", "visits"]
+    held = look_up(placed(members.join(classes, "doc_id")).select(*kept), "cell", sizes, "of", hot).withColumn("second", F.lit(None).cast("long"))
+    if percent > 50 and not sizes.where(F.col("kinds") > BLOCK).isEmpty():
+        apart = held.where(F.col("kinds") > BLOCK).select(*kept, F.explode(F.array_except("wide", F.array("key"))).alias("second")).withColumn("cell", F.concat_ws("/", "cell", "second"))
+        parted, hot = sized(apart.select("cell", "component", "visits"))
+        held = held.where(F.col("kinds") <= BLOCK).unionByName(look_up(apart, "cell", parted, "of", hot))
     blocks = F.ceil(F.col("long") / BLOCK).cast("int")
-    kept = ["cell", "key", "doc_id", "component", "keys", "n_shingles", "marks", "visits"]
-    held = look_up(placed(members.join(classes, "doc_id")).select(*kept), "cell", sizes, "of", hot).withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
-    met = held.select(*kept, "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
-    met = met.select(*kept, "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
+    held = held.withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
+    met = held.select(*kept, "second", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
+    met = met.select(*kept, "second", "own", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"))
 
     def compare(group: tuple, batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         table = pa.Table.from_batches(list(batches))
         _, i, j = (x.as_py() for x in group)
-        key = table["key"][0].as_py()
+        key, second = table["key"][0].as_py(), table["second"][0].as_py()
         ids, parts, sizes, owns = (table[c].to_numpy() for c in ("doc_id", "component", "n_shingles", "own"))
         if (parts == parts[0]).all():
             return
         guest = table["visits"].to_numpy()
         marks = np.frombuffer(b"".join(table["marks"].to_pylist()), np.uint8).reshape(-1, COUNTED)
-        earlier = [frozenset(k for k in x if k < key) for x in table["keys"].to_pylist()]
+        earlier = [{k for k in x if k < key} for x in table["keys"].to_pylist()]
+        before = None if second is None else [{k for k in x if k < second and k != key} for x in table["wide"].to_pylist()]
         out: list[np.ndarray] = []
         for k in np.flatnonzero(owns == i):
             near = np.flatnonzero((owns == j) & (parts != parts[k]) & ~(guest & guest[k]) & (100 * np.minimum(sizes, sizes[k]) >= percent * np.maximum(sizes, sizes[k])))
@@ -260,7 +274,7 @@ def across(members: DataFrame, classes: DataFrame, percent: int, counted: bool =
                 near = near[near > k]
             if len(near):
                 near = near[enough(marks[near], marks[k], sizes[near], sizes[k], percent)] if counted else near
-                near = np.array([n for n in near if earlier[k].isdisjoint(earlier[n])], np.int64)
+                near = np.array([n for n in near if earlier[k].isdisjoint(earlier[n]) and (before is None or before[k].isdisjoint(before[n]))], np.int64)
                 out.append(np.stack([np.minimum(ids[near], ids[k]), np.maximum(ids[near], ids[k])]))
         if out:
             pairs = np.concatenate(out, axis=1)
@@ -304,16 +318,17 @@ def members_of(docs: DataFrame, width: int = 5, percent: int = 80, exact: bool =
         return common.cut(confirmed(colliding(pairs, tested, percent, not exact), sets, percent))
 
     # Every member of a list against a few heads, in rounds: each takes up only lists whose members aren't all linked yet.
-    members, labels = posted.withColumn("component", F.col("doc_id")), None
+    lists_of = posted.where("not extra").select("doc_id", "key")
+    members, labels = lists_of.withColumn("component", F.col("doc_id")), None
     for turn, heads in enumerate(HEADS):
         found = linked(stars(members, heads, turn))
         known = found if labels is None else found.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b")))
         labels = connected_components(known, "a", "b")
-        named = posted.join(labels, posted["doc_id"] == labels["node"], "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
+        named = lists_of.join(labels, lists_of["doc_id"] == labels["node"], "left").select("key", "doc_id", F.coalesce("component", "doc_id").alias("component"))
         lists = named.groupBy("key").agg(F.min("component").alias("low"), F.max("component").alias("high")).where("low <> high").select("key")
         members = common.cut(named.join(lists, "key", "left_semi"))
     # What is left between components that share a list, all of it.
-    own = posted.groupBy("doc_id").agg(F.collect_list("key").alias("keys"))
+    own = posted.groupBy("doc_id").agg(F.collect_list(F.when(~F.col("extra"), F.col("key"))).alias("keys"), F.collect_list("key").alias("wide"))
     crossing = common.cut(confirmed(across(members, tested.join(own, "doc_id"), percent, not exact), sets, percent))
     labels = connected_components(crossing.union(labels.select(F.col("node").alias("a"), F.col("component").alias("b"))), "a", "b")
     named = common.cut(heads_of.join(labels, heads_of["doc_id"] == labels["node"], "left").select("digest", "rep", F.coalesce("component", "doc_id").alias("cluster")))
