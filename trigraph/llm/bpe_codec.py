@@ -139,11 +139,11 @@ class Codec:
         self.names = np.array([self.bpe.names[i] for i in range(len(self.bpe.names))], object)
 
     def learn(self, new: set[str], runs: set[str]) -> None:
-        """Adds the ids of pre-tokens, and of runs, which are those of their pre-tokens in order."""
+        """Adds the ids of pre-tokens, and in passing those of runs of several, which are theirs in order."""
         cut = {run: wordbpe.PRETOKEN.findall(run) for run in runs}
         known = self.memo.known
         self.memo.add(self.trie.encode_all([*new.union(*cut.values()).difference(known)]))
-        self.memo.add({run: b"".join(map(known.__getitem__, words)) for run, words in cut.items() if run not in known})
+        self.memo.add({run: b"".join(map(known.__getitem__, words)) for run, words in cut.items() if run not in known}, keep=False)
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text; a long one goes part by part."""

@@ -20,8 +20,8 @@ WORD = r"[^\x20\x09-\x0D]+"
 CHUNK, CHUNK_BYTES = 256, 2 << 20
 #: Bytes of an Arrow batch on its way to a worker, unless the session has its own bound.
 BATCH_BYTES = 4 << 20
-#: Bytes of words that a worker remembers; longer words than this many characters aren't remembered at all.
-MEMO_BYTES, MEMO_WORD = 40 << 20, 200
+#: Bytes, generously counted, of words that a worker remembers; longer words than this many characters aren't remembered at all.
+MEMO_BYTES, MEMO_WORD = 96 << 20, 200
 
 _MULT = np.uint64(0x9E3779B97F4A7C15)
 _MIX = (np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB))
@@ -96,28 +96,30 @@ class Memo:
     """What a worker remembers of words, bounded by bytes.
 
     Beyond the bound it goes back to the words that filled the first third, mostly frequent ones; words that were given
-    always stay. Long words are forgotten after each chunk."""
+    always stay. Long words, and what is added in passing, are forgotten after each chunk."""
 
     def __init__(self, always: dict, most: int | None = None):
         self.most = MEMO_BYTES if most is None else most
         self.always, self.first = always, None
         self.known = dict(always)
         self.spent = self.held = 0
-        self._long: list[str] = []
+        self._passing: list[str] = []
 
-    def add(self, found: dict) -> None:
+    def add(self, found: dict, keep: bool = True) -> None:
         self.known.update(found)
-        if found:
+        if not keep:
+            self._passing += found
+        elif found:
             letters = [*map(len, found)]
             self.spent += 200 * len(letters) + sum(letters)
             if max(letters) > MEMO_WORD:
-                self._long += [w for w in found if len(w) > MEMO_WORD]
+                self._passing += [w for w in found if len(w) > MEMO_WORD]
 
     def settle(self) -> None:
         """Called between chunks, when nothing that was added is needed any more."""
-        for word in self._long:
+        for word in self._passing:
             self.known.pop(word, None)
-        self._long = []
+        self._passing = []
         if self.first is None and self.spent > self.most // 3:
             self.first, self.held = dict(self.known), self.spent
         if self.spent > self.most:

@@ -30,7 +30,7 @@ def whole_tokens(path: str) -> frozenset[str]:
 class Counter:
     """Tokens of texts: whole tokens count one by a look-up, the other distinct words are merged in bulk once.
 
-    Runs between white space that were cut before are remembered with their counts too."""
+    Words are remembered, the runs between white space that hold several are cut anew in each chunk."""
 
     def __init__(self, path: str, whole: frozenset[str]):
         self.bpe = wordbpe.load(path)
@@ -45,13 +45,13 @@ class Counter:
         return dict(zip(words, counts, strict=True))
 
     def learn(self, new: set[str], runs: set[str]) -> None:
-        """Adds counts of pre-tokens and of runs, which are sums over their pre-tokens."""
+        """Adds counts of pre-tokens, and in passing those of runs of several, which are their sums."""
         cut = {run: wordbpe.PRETOKEN.findall(run) for run in runs}
         known = self.memo.known
         rest = new.union(*cut.values()).difference(known)
         if rest:
             self.memo.add(self.merged(sorted(rest)))
-        self.memo.add({run: sum(map(known.__getitem__, words)) for run, words in cut.items() if run not in known})
+        self.memo.add({run: sum(map(known.__getitem__, words)) for run, words in cut.items() if run not in known}, keep=False)
 
     def counts(self, texts: list[str]) -> list[int]:
         """The tokens of each text; a long one goes part by part."""
@@ -76,7 +76,8 @@ def count_tokens(docs: DataFrame, path: str | None = None, limit: int = 2048) ->
     """doc_id, n_bytes, n_tokens, over_limit of every whole text; one narrow pass, no shuffle.
 
     Null and empty texts have 0 bytes and 0 tokens. Repeated rows come out repeated; other columns are ignored. An empty
-    table gives no rows. A long text is counted part by part, a long word is merged but not remembered. The only broadcast is the set of whole tokens, at most the vocabulary's size."""
+    table gives no rows. A long text is counted part by part, a long word is merged but not remembered. The
+    only broadcast is the set of whole tokens, at most the vocabulary's size."""
     path = path or wordbpe.default_path()
     whole = docs.sparkSession.sparkContext.broadcast(whole_tokens(path))
 
