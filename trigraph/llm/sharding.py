@@ -11,10 +11,13 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
+from trigraph.functions.components import hot_keys
 from trigraph.llm import common
 
 #: Least and most bytes of text that a bucket holds on average, and how many buckets there are between: a bucket is shuffled in one task's memory.
 BUCKET_BYTES, BUCKETS = (1 << 20, 64 << 20), 4096
+#: Rows that repeat in doc_id and text as often as this, and more than one in components.HOT of all, are dealt to all buckets.
+REPEATED = 1000
 
 
 def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: int | None = None) -> DataFrame:
@@ -25,7 +28,8 @@ def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: in
     gives the same, shuffles it (Fisher-Yates), and numbers its rows from where the buckets before it end. Row g of the
     whole order is slot g div shards of shard g mod shards: the shards' counts differ by one at most and slots have no
     gaps. The driver holds one count for each bucket (1 to 64 MB of text), nothing of the rows. Null texts have size 1; rows
-    that repeat in doc_id and text share a bucket; an empty table gives no rows. Where docs has columns of the names size, shard
+    that repeat in doc_id and text share a bucket, but for those that are a good part of all rows: these are dealt to all buckets
+    once, in a checkpoint, so that a retry finds them where they were counted. An empty table gives no rows. Where docs has columns of the names size, shard
     or slot, the new ones get underscores before theirs: they are the last three columns in any case."""
     spark = docs.sparkSession
     common.ready(spark)
@@ -35,8 +39,12 @@ def shuffled(docs: DataFrame, shards: int = 16, seed: int = 17, bucket_bytes: in
     total = rows.agg(F.sum(size_name)).first()[0] or 0
     each = bucket_bytes or min(BUCKET_BYTES[1], max(BUCKET_BYTES[0], total // BUCKETS))
     buckets = max(1, -(-total // each))
-    key = F.pmod(F.xxhash64(F.lit(seed), F.col("doc_id"), F.crc32(common.whole_text().cast("binary"))), F.lit(buckets)).cast("int")
-    dealt = rows.withColumn(bucket_name, key)
+    code = F.xxhash64(F.lit(seed), F.col("doc_id"), F.crc32(common.whole_text().cast("binary")))
+    dealt = rows.withColumn(bucket_name, F.pmod(code, F.lit(buckets)).cast("int"))
+    often = hot_keys(docs.select(code.alias("code")), "code", REPEATED)
+    if often:
+        spread = F.pmod(F.xxhash64(F.lit(seed), F.monotonically_increasing_id()), F.lit(buckets)).cast("int")
+        dealt = dealt.where(~code.isin(often)).union(common.cut(rows.where(code.isin(often)).withColumn(bucket_name, spread)))
     counts = np.zeros(buckets + 1, np.int64)
     for row in dealt.groupBy(bucket_name).count().toLocalIterator():
         counts[row[bucket_name] + 1] = row["count"]
