@@ -182,6 +182,17 @@ def test_sharding(spark, docs, empty, sf_dir, tmp_path):
     assert written == sorted((r.shard, r.slot, r.doc_id) for r in sharding.shuffled(common.table(spark, sf_dir, "documents"), 4).collect())
 
 
+def test_sharding_of_a_row_repeated(spark, monkeypatch):
+    monkeypatch.setattr(sharding, "REPEATED", 50)
+    frame = spark.createDataFrame([(k if k % 3 else 0, f"text {k}" if k % 3 else "again and again") for k in range(900)], "doc_id long, text string").repartition(4)
+    for turn in range(2):
+        rows = sharding.shuffled(frame, 4, bucket_bytes=1 << 9).collect()
+        assert sorted((r.shard, r.slot) for r in rows) == [(k, j) for k in range(4) for j in range(225)]
+        assert Counter((r.doc_id, r.text) for r in rows) == Counter(map(tuple, frame.collect()))
+        spread = Counter(r.slot // 25 for r in rows if r.doc_id == 0)
+        assert len(spread) == 9 and max(spread.values()) < 70  # a third of all rows, everywhere
+
+
 def components(rows, width, percent):
     sets = []
     for i, t in rows:
@@ -225,6 +236,7 @@ def test_near_dedup(spark, docs, empty):
 @pytest.mark.parametrize("block", [2, 4])
 def test_blocks_of_long_lists(spark, monkeypatch, block):
     monkeypatch.setattr(near_dedup, "BLOCK", block)
+    monkeypatch.setattr(near_dedup, "MANY", block)
     rng = np.random.default_rng(6)
     words = [f"w{x}" for x in range(60)]
     rows = []
@@ -255,6 +267,7 @@ def test_second_postings_lose_no_pair(spark, monkeypatch):
     found = {}
     for block in (2, 10**6):
         monkeypatch.setattr(near_dedup, "BLOCK", block)
+        monkeypatch.setattr(near_dedup, "MANY", block)
         pairs = near_dedup.across(members, sets.select("doc_id", "n_shingles", "marks").join(own, "doc_id"), 80)
         assert pairs.count() == pairs.distinct().count()
         found[block] = {tuple(r) for r in near_dedup.confirmed(pairs, sets, 80).collect()}

@@ -36,6 +36,8 @@ from trigraph.llm import common
 
 #: Coordinates of a signature that are posted, coordinates on which collisions are counted, members of a block of a posting list.
 COORDINATES, COUNTED, BLOCK = 32, 1024, 512
+#: Components of a cell beyond which a second shared posting costs less than blocks: a member has about 17, a cell's blocks are more.
+MANY = 32 * BLOCK
 #: Heads that each posting list offers in each round of stars.
 HEADS = (3,)
 #: Chance that a pair at the very threshold agrees on fewer coordinates than asked for, at most.
@@ -226,7 +228,7 @@ def across(members: DataFrame, classes: DataFrame, percent: int, counted: bool =
     enough, from members (key, doc_id, component) and classes (doc_id, keys, wide, n_shingles, marks).
 
     A list's members are parted by size into bands so wide that a pair lies in one band or in two that adjoin: each member
-    stands in its own and visits the next. Such a cell of more than BLOCK components is parted by a second posting that a
+    stands in its own and visits the next. Such a cell of more than MANY components is parted by a second posting that a
     pair must share (wide: a document's keys and the extra one). A long cell is cut into blocks by a hash; each block meets
     each other block in a task of its own. A pair comes from the first list, and second posting, that its documents share
     only (keys: a document's lists)."""
@@ -247,10 +249,10 @@ def across(members: DataFrame, classes: DataFrame, percent: int, counted: bool =
     sizes, hot = sized(placed(members.join(classes.select("doc_id", "n_shingles"), "doc_id")))
     kept = ["cell", "key", "doc_id", "component", "keys", "wide", "n_shingles", "marks", "visits"]
     held = look_up(placed(members.join(classes, "doc_id")).select(*kept), "cell", sizes, "of", hot).withColumn("second", F.lit(None).cast("long"))
-    if percent > 50 and not sizes.where(F.col("kinds") > BLOCK).isEmpty():
-        apart = held.where(F.col("kinds") > BLOCK).select(*kept, F.explode(F.array_except("wide", F.array("key"))).alias("second")).withColumn("cell", F.concat_ws("/", "cell", "second"))
+    if percent > 50 and not sizes.where(F.col("kinds") > MANY).isEmpty():
+        apart = held.where(F.col("kinds") > MANY).select(*kept, F.explode(F.array_except("wide", F.array("key"))).alias("second")).withColumn("cell", F.concat_ws("/", "cell", "second"))
         parted, hot = sized(apart.select("cell", "component", "visits"))
-        held = held.where(F.col("kinds") <= BLOCK).unionByName(look_up(apart, "cell", parted, "of", hot))
+        held = held.where(F.col("kinds") <= MANY).unionByName(look_up(apart, "cell", parted, "of", hot))
     blocks = F.ceil(F.col("long") / BLOCK).cast("int")
     held = held.withColumn("blocks", blocks).withColumn("own", F.pmod(F.hash("doc_id"), blocks))
     met = held.select(*kept, "second", "own", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other"))
