@@ -51,13 +51,15 @@ def pair_of(m: int) -> tuple[int, int]:
 
 
 def once(spark, edges, rho: int, other: int, warm: int) -> dict[str, dict]:
-    """For each method the total, seconds of the first run and the median of the warm ones, and rows and bytes shuffled."""
+    """For each method the total, seconds of the first run and the median of the warm ones, and rows and bytes shuffled.
+
+    Of a sweep's long cells (one warm run, more than five seconds) the first run counts."""
     out = {}
     for name, run in methods(edges, rho, other).items():
         start = time.perf_counter()
         row, moved = shuffled_by(spark, lambda: run().first())
         cold = time.perf_counter() - start
-        out[name] = {"total": row["total"], "cold": round(cold, 2), "sec": round(median_of(lambda: drain(run()), warm), 2), "rows": moved.rows, "mb": round(moved.bytes / 1e6, 1)}
+        out[name] = {"total": row["total"], "cold": round(cold, 2), "sec": round(cold if warm == 1 and cold > 5 else median_of(lambda: drain(run()), warm), 2), "rows": moved.rows, "mb": round(moved.bytes / 1e6, 1)}
     if len({x["total"] for x in out.values()}) != 1:
         raise SystemExit(f"the methods disagree: {out}")
     return out
@@ -110,11 +112,11 @@ def main() -> None:
     # Time and shuffle over the number of partitions, both methods with as many; and with the published pairs.
     sweep = figures["w2_time_over_rho"] = {}
     for rho in RHOS:
-        if left() > 160:
+        if left() > 200:
             sweep[rho] = {k: x for k, x in once(spark, kept["part_basket"], rho, rho, 1).items() if k != "wedge_join"}
     density = figures["w3_density"] = {}
     for gamma in GAMMAS:
-        if left() > 90:
+        if left() > 130:
             synthetic = ranked(canonical_edges(pref_attach(spark, SLOTS // gamma, gamma))).persist()
             density[gamma] = once(spark, synthetic, 15, 16, 1)
             density[gamma]["ratios"] = ratios(density[gamma])
