@@ -11,7 +11,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trigraph.functions.components import checkpoint_folder
+from trigraph.functions.components import checkpoint_folder, checkpointed
 
 #: ASCII white space of the corpus contracts: space and the control characters tab to carriage return.
 SPACES = " \t\n\x0b\x0c\r"
@@ -48,7 +48,7 @@ def ready(spark: SparkSession) -> SparkSession:
 def cut(df: DataFrame) -> DataFrame:
     """Cuts the lineage with a reliable checkpoint in the shared folder."""
     ready(df.sparkSession)
-    return df.checkpoint()
+    return checkpointed(df)
 
 
 def fresh(df: DataFrame, *names: str) -> list[str]:
